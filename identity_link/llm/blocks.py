@@ -11,7 +11,10 @@ the same hash exchange of the texts, which Spark reuses within a plan.
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -38,9 +41,101 @@ def block_count(docs: DataFrame, text_col: str, block_bytes: int = BLOCK_BYTES)
     return max(1, math.ceil(total / block_bytes))
 
 
-def with_block(docs: DataFrame, id_col: str, n: int) -> DataFrame:
-    return docs.withColumn("block", F.pmod(F.xxhash64(id_col), F.lit(n)).cast("int"))
+def with_block(docs: DataFrame, n: int, id_col: str = "doc_id", text_col: str | None = "text") -> DataFrame:
+    """Rows without an id are dealt by their text."""
+    key = F.xxhash64(id_col) if text_col is None else F.when(F.col(id_col).isNull(), F.xxhash64(text_col)).otherwise(F.xxhash64(id_col))
+    return docs.withColumn("block", F.pmod(key, F.lit(n)).cast("int"))
 
 
 def bucket_count(spark: SparkSession) -> int:
     return max(16, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
+
+
+MESSAGE = "bucket int, block int, kind int, keys binary, numbers binary"
+
+
+def pack_numbers(a: np.ndarray) -> bytes:
+    """Unsigned numbers as byte planes, as many as the largest needs; planes compress well on disk."""
+    a = np.ascontiguousarray(a, np.uint64)
+    width = max(1, -(-int(a.max()).bit_length() // 8)) if len(a) else 1
+    return bytes([width]) + a.view(np.uint8).reshape(-1, 8).T[:width].tobytes()
+
+
+def unpack_numbers(data: bytes) -> np.ndarray:
+    width = data[0]
+    planes = np.frombuffer(data, np.uint8, offset=1).reshape(width, -1)
+    out = np.zeros((planes.shape[1], 8), np.uint8)
+    out[:, :width] = planes.T
+    return out.view(np.uint64).ravel()
+
+
+def pack_sorted(a: np.ndarray) -> bytes:
+    return pack_numbers(np.diff(a, prepend=np.uint64(0)))
+
+
+def unpack_sorted(data: bytes) -> np.ndarray:
+    return np.cumsum(unpack_numbers(data), dtype=np.uint64)
+
+
+def bucket_bounds(keys: np.ndarray, buckets: int) -> np.ndarray:
+    """Where each bucket of the (sorted, 64-bit) keys begins; buckets are ranges of the top half."""
+    at = (keys >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)
+    return np.searchsorted(at, np.arange(buckets + 1, dtype=np.uint64))
+
+
+def messages(block: int, kind: int, keys: np.ndarray, numbers: np.ndarray | None, buckets: int, bits: int = 64) -> pa.Table:
+    """One row per bucket: the block's sorted distinct keys (their top ``bits``) and a number for each."""
+    bounds = bucket_bounds(keys, buckets)
+    rows: list[tuple] = []
+    for b in np.flatnonzero(np.diff(bounds)):
+        part = slice(bounds[b], bounds[b + 1])
+        rows.append((int(b), block, kind, pack_sorted(keys[part] >> np.uint64(64 - bits)), pack_numbers(numbers[part]) if numbers is not None else None))
+    return message_table(rows)
+
+
+def message_table(rows: list[tuple]) -> pa.Table:
+    cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
+    types = (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary())
+    return pa.table([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["bucket", "block", "kind", "keys", "numbers"])
+
+
+def answered(sent: DataFrame, combine: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray], pack: Callable[[np.ndarray], bytes]) -> DataFrame:
+    """Each bucket's task combines all blocks' messages; each message is answered in its own order.
+
+    ``combine(order, starts, numbers)`` gets the sorting order of all keys, where equal keys begin in it and the
+    numbers sent; it returns one value for each distinct key. An answer holds no keys, only packed values.
+    """
+
+    def run(table: pa.Table) -> pa.Table:
+        sent_keys = [unpack_sorted(k.as_py()) for k in table["keys"]]
+        sizes = [len(k) for k in sent_keys]
+        keys = np.concatenate(sent_keys)
+        numbers = np.concatenate([unpack_numbers(v.as_py()) for v in table["numbers"]]) if table["numbers"].null_count == 0 else np.zeros(0, np.uint64)
+        order = np.argsort(keys, kind="stable")
+        keys = keys[order]
+        new = np.concatenate(([True], keys[1:] != keys[:-1]))
+        value = combine(order, np.flatnonzero(new), numbers)
+        back = np.empty(len(keys), value.dtype)
+        back[order] = value[np.cumsum(new) - 1]
+        out, at = [], 0
+        for b, blk, kind, n in zip(table["bucket"].to_pylist(), table["block"].to_pylist(), table["kind"].to_pylist(), sizes, strict=True):
+            out.append((b, blk, kind, None, pack(back[at : at + n])))
+            at += n
+        return message_table(out)
+
+    return sent.groupBy("bucket").applyInArrow(run, MESSAGE)
+
+
+def read_answers(table: pa.Table, kind: int, unpack: Callable[[bytes], np.ndarray]) -> dict[int, np.ndarray]:
+    """Answers of one kind by bucket."""
+    return {b: unpack(v) for b, k, v in zip(table["bucket"].to_pylist(), table["kind"].to_pylist(), table["numbers"].to_pylist(), strict=True) if k == kind}
+
+
+def aligned(keys: np.ndarray, answers: dict[int, np.ndarray], buckets: int, kind: type) -> np.ndarray:
+    """The answers in the order of the block's sorted distinct keys."""
+    bounds = bucket_bounds(keys, buckets)
+    out = np.zeros(len(keys), kind)
+    for b in np.flatnonzero(np.diff(bounds)):
+        n = bounds[b + 1] - bounds[b]
+        out[bounds[b] : bounds[b + 1]] = answers[int(b)][:n]
+    return out

@@ -7,13 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from identity_link.llm import byte_bpe, exact_dedup, language_id, mpeg_audio, packing, token_counts
+from identity_link.llm import byte_bpe, exact_dedup, language_id, mpeg_audio, packing, substring_dedup, token_counts
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.deduplicate(_table(spark, sf_dir, "documents"), keep_text=False)
+
+
 def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encode_table(_table(spark, sf_dir, "documents"), keep_ids=False)
 
@@ -41,7 +45,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op3_byte_bpe, op4_token_counts, op5_packing, op7_media_columns, op8_exact_dedup, op10_language_id)
+    f.__name__: f for f in (op2_substring_dedup, op3_byte_bpe, op4_token_counts, op5_packing, op7_media_columns, op8_exact_dedup, op10_language_id)
 }
 
 ORACLES: dict[str, str] = {

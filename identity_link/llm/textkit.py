@@ -116,7 +116,7 @@ def gram_hashes(hashes: np.ndarray, k: int) -> np.ndarray:
     n = len(hashes) - k + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    out = np.full(n, np.uint64(k) * _GRAM[62], np.uint64)
+    out = np.full(n, np.uint64(k * int(_GRAM[62]) % 2**64), np.uint64)
     for j in range(k):
         out += hashes[j : j + n] * _GRAM[j]
     return mix(out)
