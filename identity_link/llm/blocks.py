@@ -84,12 +84,12 @@ def bucket_bounds(keys: np.ndarray, buckets: int) -> np.ndarray:
 
 
 def messages(block: int, kind: int, keys: np.ndarray, numbers: np.ndarray | None, buckets: int, bits: int = 64) -> pa.Table:
-    """One row per bucket: the block's sorted distinct keys (their top ``bits``) and a number for each."""
+    """One row per bucket: the block's sorted distinct keys (their top ``bits``) and a number (or column of them) for each."""
     bounds = bucket_bounds(keys, buckets)
     rows: list[tuple] = []
     for b in np.flatnonzero(np.diff(bounds)):
         part = slice(bounds[b], bounds[b + 1])
-        rows.append((int(b), block, kind, pack_sorted(keys[part] >> np.uint64(64 - bits)), pack_numbers(numbers[part]) if numbers is not None else None))
+        rows.append((int(b), block, kind, pack_sorted(keys[part] >> np.uint64(64 - bits)), pack_numbers(numbers[..., part].ravel()) if numbers is not None else None))
     return message_table(rows)
 
 
@@ -99,31 +99,39 @@ def message_table(rows: list[tuple]) -> pa.Table:
     return pa.table([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["bucket", "block", "kind", "keys", "numbers"])
 
 
-def answered(sent: DataFrame, combine: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray], pack: Callable[[np.ndarray], bytes]) -> DataFrame:
-    """Each bucket's task combines all blocks' messages; each message is answered in its own order.
+Combine = Callable[[int, np.ndarray, np.ndarray, np.ndarray], np.ndarray]
 
-    ``combine(order, starts, numbers)`` gets the sorting order of all keys, where equal keys begin in it and the
-    numbers sent; it returns one value for each distinct key. An answer holds no keys, only packed values.
+
+def answered(sent: DataFrame, combine: Combine, pack: Callable[[np.ndarray], bytes] = pack_numbers, columns: int = 1, tell: Combine | None = None) -> DataFrame:
+    """Each bucket's task combines all blocks' messages of a kind; each message is answered in its own order.
+
+    ``combine(kind, order, starts, numbers)`` gets the sorting order of all keys, where equal keys begin in it and
+    the numbers sent, one row for each of ``columns``; it returns one value (or column of values) for each distinct key. An answer
+    holds no keys, only packed values. ``tell`` adds a bucket's numbers for all blocks, in a row of block -1.
     """
 
     def run(table: pa.Table) -> pa.Table:
         sent_keys = [unpack_sorted(k.as_py()) for k in table["keys"]]
         sizes = [len(k) for k in sent_keys]
         keys = np.concatenate(sent_keys)
-        numbers = np.concatenate([unpack_numbers(v.as_py()) for v in table["numbers"]]) if table["numbers"].null_count == 0 else np.zeros(0, np.uint64)
+        numbers = np.concatenate([unpack_numbers(v.as_py()).reshape(columns, -1) for v in table["numbers"]], axis=1) if table["numbers"].null_count == 0 else np.zeros((columns, 0), np.uint64)
         order = np.argsort(keys, kind="stable")
         keys = keys[order]
         new = np.concatenate(([True], keys[1:] != keys[:-1]))
-        value = combine(order, np.flatnonzero(new), numbers)
-        back = np.empty(len(keys), value.dtype)
-        back[order] = value[np.cumsum(new) - 1]
+        starts = np.flatnonzero(new)
+        kind, bucket = table["kind"][0].as_py(), table["bucket"][0].as_py()
+        value = combine(kind, order, starts, numbers)
+        back = np.empty((*value.shape[:-1], len(keys)), value.dtype)
+        back[..., order] = value[..., np.cumsum(new) - 1]
         out, at = [], 0
-        for b, blk, kind, n in zip(table["bucket"].to_pylist(), table["block"].to_pylist(), table["kind"].to_pylist(), sizes, strict=True):
-            out.append((b, blk, kind, None, pack(back[at : at + n])))
+        for blk, n in zip(table["block"].to_pylist(), sizes, strict=True):
+            out.append((bucket, blk, kind, None, pack(back[..., at : at + n].ravel())))
             at += n
+        if tell is not None:
+            out.append((bucket, -1, kind, None, pack_numbers(tell(kind, order, starts, numbers))))
         return message_table(out)
 
-    return sent.groupBy("bucket").applyInArrow(run, MESSAGE)
+    return sent.groupBy("bucket", "kind").applyInArrow(run, MESSAGE)
 
 
 def read_answers(table: pa.Table, kind: int, unpack: Callable[[bytes], np.ndarray]) -> dict[int, np.ndarray]:

@@ -151,12 +151,12 @@ class Block:
         return h[first], np.minimum.reduceat(doc, first)
 
 
-def _shared(order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+def _shared(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
     return np.diff(starts, append=len(order)) > 1
 
 
-def _smallest(order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
-    return np.minimum.reduceat(numbers[order], starts)
+def _smallest(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+    return np.minimum.reduceat(numbers[0, order], starts)
 
 
 def _pack_bits(a: np.ndarray) -> bytes:
