@@ -7,13 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from identity_link.llm import byte_bpe, exact_dedup, jaccard_join, language_id, lm_scoring, mpeg_audio, packing, substring_dedup, token_counts
+from identity_link.llm import byte_bpe, exact_dedup, html_extract, jaccard_join, language_id, lm_scoring, mpeg_audio, packing, substring_dedup, token_counts
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(_table(spark, sf_dir, "pages"))
+
+
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.deduplicate(_table(spark, sf_dir, "documents"), keep_text=False)
 
@@ -54,7 +58,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op2_substring_dedup, op3_byte_bpe, op4_token_counts, op5_packing, op6_lm_scoring, op7_media_columns, op8_exact_dedup, op9_jaccard_join, op10_language_id)
+    f.__name__: f for f in (op1_html_extract, op2_substring_dedup, op3_byte_bpe, op4_token_counts, op5_packing, op6_lm_scoring, op7_media_columns, op8_exact_dedup, op9_jaccard_join, op10_language_id)
 }
 
 ORACLES: dict[str, str] = {
