@@ -28,38 +28,56 @@ def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text.cast("string"), F.lit("")), SPACES, " ")
 
 
-def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256: one row for each input row."""
-    spark = df.sparkSession
-    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    docs = df.select(F.col(id_col).alias("doc_id"), normalised(F.col(text_col)).alias("norm"))
+def _salted(df: DataFrame, id_col: str, text_col: str, carry: Column) -> DataFrame:
+    """Rows with digest, prefix and the salt that splits a text which many rows share."""
+    partitions = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    docs = df.select(F.col(id_col).alias("doc_id"), normalised(F.col(text_col)).alias("norm"), carry.alias("carried"))
     docs = docs.withColumn("text_sha256", F.sha2("norm", 256))
-
-    digests = docs.groupBy("text_sha256").agg(F.count(F.lit(1)).alias("copies"))
     total = df.count()
     share = max(32, total // (4 * partitions))
-    hot = F.broadcast(digests.where(F.col("copies") > share).select("text_sha256", F.ceil(F.col("copies") / share).cast("int").alias("parts")))
+    copies = docs.groupBy("text_sha256").agg(F.count(F.lit(1)).alias("copies")).where(F.col("copies") > share)
+    hot = F.broadcast(copies.select("text_sha256", F.ceil(F.col("copies") / share).cast("int").alias("parts")))
+    docs = docs.join(hot, "text_sha256", "left")
+    salt = F.when(F.col("parts").isNotNull(), F.pmod(F.xxhash64("doc_id"), F.col("parts"))).otherwise(F.lit(0)).cast("int")
+    return docs.withColumns({"salt": salt, "prefix": F.substring("norm", 1, PREFIX)})
+
+
+def _equal_texts():
+    return W.partitionBy("prefix", "text_sha256", "salt", "norm")
+
 
-    docs = docs.join(hot, "text_sha256", "left").withColumn("salt", F.when(F.col("parts").isNotNull(), F.pmod(F.xxhash64("doc_id"), F.col("parts"))).otherwise(F.lit(0)).cast("int"))
-    docs = docs.withColumn("prefix", F.substring("norm", 1, PREFIX))
-    ranged = docs.repartitionByRange("prefix", "text_sha256", "salt")
-    equal = W.partitionBy("prefix", "text_sha256", "salt", "norm")
+def _by_id():
+    return _equal_texts().orderBy(F.col("doc_id").asc_nulls_last())
+
+
+def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256: one row for each input row."""
+    ranged = _salted(df, id_col, text_col, F.lit(None)).repartitionByRange("prefix", "text_sha256", "salt")
     local = ranged.select(
         "doc_id",
         "text_sha256",
-        "salt",
         "parts",
-        F.min("doc_id").over(equal).alias("low"),
-        F.count(F.lit(1)).over(equal).alias("n"),
-        F.row_number().over(equal.orderBy(F.col("doc_id").asc_nulls_last())).alias("nth"),
+        F.min("doc_id").over(_equal_texts()).alias("low"),
+        F.count(F.lit(1)).over(_equal_texts()).alias("n"),
+        F.row_number().over(_by_id()).alias("nth"),
     )
     first = F.col("nth") == 1
     cold = local.where(F.col("parts").isNull()).select("doc_id", F.col("low").alias("keep_id"), F.col("n").alias("group_size"), first.alias("kept"), "text_sha256")
-    # the parts of a hot text: all of them hold the same bytes, since each part compared them in full
-    # and a digest stands for the comparison between parts
+    # the parts of a hot text: each part compared its texts in full, and the digest
+    # stands for the comparison between parts
     parts = local.where(F.col("parts").isNotNull())
     whole = parts.where(first).groupBy("text_sha256").agg(F.min("low").alias("keep_id"), F.sum("n").alias("group_size"))
     warm = parts.join(F.broadcast(whole), "text_sha256").select(
         "doc_id", "keep_id", "group_size", (first & (F.col("doc_id").eqNullSafe(F.col("keep_id")))).alias("kept"), "text_sha256"
     )
     return cold.unionByName(warm)
+
+
+def kept_rows(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows that stay, with all their columns. Rows move once; the normalised text is made again behind the sort key."""
+    rows = _salted(df, id_col, text_col, F.struct(*(F.col(f"`{c}`") for c in df.columns))).drop("norm")
+    ranged = rows.repartitionByRange("prefix", "text_sha256", "salt").withColumn("norm", normalised(F.col("carried")[text_col]))
+    local = ranged.withColumn("nth", F.row_number().over(_by_id())).where(F.col("nth") == 1).drop("norm")
+    first = local.where(F.col("parts").isNotNull()).withColumn("part", F.row_number().over(W.partitionBy("text_sha256").orderBy(F.col("doc_id").asc_nulls_last()))).where(F.col("part") == 1)
+    kept = local.where(F.col("parts").isNull()).select("carried").unionByName(first.select("carried"))
+    return kept.select("carried.*")

@@ -167,14 +167,18 @@ def _unpack_bits(data: bytes) -> np.ndarray:
     return np.unpackbits(np.frombuffer(data, np.uint8)).astype(bool)
 
 
-def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 13, keep_text: bool = True, block_bytes: int = blocks.BLOCK_BYTES) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256 and (``keep_text``) kept_text: kept words joined by one space."""
+def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 13, keep_text: bool = True, carry: list[str] | None = None, block_bytes: int = blocks.BLOCK_BYTES) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256 and (``keep_text``) kept_text: kept words joined by one space.
+
+    ``carry`` names columns of ``df`` that come along in a struct ``carried``.
+    """
     spark = df.sparkSession
     if rounds_for(window) < 1 or window < 2 * reach(1) + 1:
         raise ValueError("the window is too short for one round")
     buckets = blocks.bucket_count(spark)
     n_blocks = blocks.block_count(df, text_col, block_bytes)
-    docs = blocks.with_block(df.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")), n_blocks)
+    extra = [F.struct(*(F.col(c) for c in carry)).alias("carried")] if carry else []
+    docs = blocks.with_block(df.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), *extra), n_blocks)
     id_type = df.schema[id_col].dataType.simpleString()
 
     def ask_anchors(table: pa.Table) -> pa.Table:
@@ -192,7 +196,7 @@ def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
         keys, doc = block.window_keys(shared_windows(block, answers))
         return blocks.messages(table["block"][0].as_py(), 1, keys, doc, buckets)
 
-    names = ["doc_id", "n_words", "n_removed", "kept_sha256"] + ["kept_text"] * keep_text
+    names = ["doc_id", "n_words", "n_removed", "kept_sha256"] + ["kept_text"] * keep_text + ["carried"] * bool(carry)
 
     def remove(table: pa.Table, answers: pa.Table) -> pa.Table:
         n_words, n_removed, digests, texts = [], [], [], []
@@ -217,11 +221,12 @@ def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
                     if keep_text:
                         texts.append(kept.decode())
         cols = [table["doc_id"], pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(digests, pa.string())]
-        return pa.table(cols + [pa.array(texts, pa.string())] * keep_text, names=names)
+        return pa.table(cols + [pa.array(texts, pa.string())] * keep_text + ([table["carried"]] if carry else []), names=names)
 
     grouped = docs.groupBy("block")
     shared = blocks.answered(grouped.applyInArrow(ask_anchors, blocks.MESSAGE), _shared, _pack_bits)
     asked = docs.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(ask_windows, blocks.MESSAGE)
     answers = shared.unionByName(blocks.answered(asked, _smallest, blocks.pack_numbers))
     schema = f"doc_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text
+    schema += f", carried {docs.schema['carried'].dataType.simpleString()}" if carry else ""
     return docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(remove, schema)
