@@ -30,35 +30,50 @@ from identity_link.llm import vocab
 
 
 class Ids:
-    """Ids as the tokenizers library gives them; special strings in a text stay special, as there."""
+    """Ids as the tokenizers library gives them; special strings in a text stay special, as there.
+
+    Where the file's merges come in the order of their ids (as byte-level vocabularies have it), merging by
+    rank gives the same ids several times faster; the library serves otherwise, and for texts that the faster way refuses.
+    """
 
     def __init__(self, name: str, folder: str | None = None):
         import json
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        import regex
         from tokenizers import Tokenizer
 
         file = vocab.path(name, folder)
         self.tokenizer = Tokenizer.from_file(file)
         with open(file, encoding="utf-8") as f:
-            added = json.load(f)["added_tokens"]
-        self.special = {t["content"]: np.uint32(t["id"]).astype("<u4").tobytes() for t in added}
-        self.split = regex.compile("(" + "|".join(regex.escape(s) for s in sorted(self.special, key=len, reverse=True)) + ")").split if added else lambda t: [t]
-        self.find = regex.compile(vocab.pattern()).findall
-        self.cache = vocab.PretokenCache(self._encode_many)
+            spec = json.load(f)
+        self.ranked = self._by_rank(spec)
+
+    @staticmethod
+    def _by_rank(spec: dict):
+        import tiktoken
+
+        from identity_link.llm.byte_bpe import ALPHABET
 
-    def _encode_many(self, pretokens: list[str]) -> list[bytes]:
-        # a pre-token that holds a special string cannot occur: texts are split at those first
-        return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch(pretokens, add_special_tokens=False)]
+        model, pre = spec["model"], spec["pre_tokenizer"] or {}
+        plain = model["type"] == "BPE" and not spec["normalizer"] and pre.get("type") == "ByteLevel" and pre.get("use_regex") and not pre.get("add_prefix_space") and not model.get("ignore_merges")
+        added = [t for t in spec["added_tokens"] if t["lstrip"] or t["rstrip"] or t["single_word"]]
+        ids = [model["vocab"].get("".join(m if isinstance(m, list) else m.split(" "))) for m in model["merges"]]
+        if not plain or added or ids != list(range(256, 256 + len(ids))):
+            return None
+        byte_of = {c: b for b, c in enumerate(ALPHABET)}
+        ranks = {bytes(map(byte_of.__getitem__, k)): v for k, v in model["vocab"].items()}
+        return tiktoken.Encoding("own", pat_str=vocab.pattern(), mergeable_ranks=ranks, special_tokens={t["content"]: t["id"] for t in spec["added_tokens"]})
 
     def encode(self, text: str | None) -> bytes:
         if not text:
             return b""
-        if not any(s in text for s in self.special):
-            return self.cache.pack(self.find(text))
-        return b"".join(self.special.get(part) or self.cache.pack(self.find(part)) for part in self.split(text) if part)
+        if self.ranked is not None:
+            try:
+                return self.ranked.encode_to_numpy(text, allowed_special="all").astype("<u4", copy=False).tobytes()
+            except ValueError:  # its pattern engine gives up on very long runs of blanks
+                pass
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
 @functools.lru_cache(maxsize=2)
