@@ -1,18 +1,22 @@
 """Operator 9: n-gram Jaccard self-join with token-combination prefixes.
 
 A document's set holds the fingerprints of its distinct word shingles. Documents with the same set form a class; its
-smallest id represents it. Tokens are ordered by document frequency, rare first, and tokens of ``frequent`` documents or more
-are dealt to classes by their fingerprint. Two sets can only reach the threshold if each misses at most
-floor(n / 4) (in general n - ceil(t n)) tokens of the other, so each indexes a prefix of its ordered tokens that no such loss
-can empty: a rare token counts one, the x tokens of a frequent class count x - 1, and the prefix is
-extended until the counts exceed the loss. Rare tokens of the prefix are indexed singly, frequent ones as pairs within their class. The
-number of classes grows with the set (``classes``), so the pairs stay linear in it; a set near a band's edge is
-indexed for both bands. Sets below the first band index single tokens only.
-
-Documents that share an index entry are candidates. Each is first verified against the smallest one of
-the entry. What that links is contracted; entries all of whose members are then in one component need nothing more.
-In the others every pair of members of different components is verified. So no link between components is lost,
-while a group of thousands of near copies costs a few verifications a member.
+smallest id represents it. Tokens are ordered by document frequency, rare first.
+
+Two sets of sizes m <= n reach the threshold t only if they share o = ceil((m + n) t / (1 + t)) tokens, so each misses at most its
+size less o of the other's. Sizes are cut into narrow bands. For each band that a smaller partner may lie in (its own
+included) a set indexes a prefix of its ordered tokens that such a loss cannot empty; entries carry the band, so only sets
+meet whose sizes allow it, and the loss is computed for that band. In the prefix a rare token counts one. Tokens of
+``frequent`` documents or more are dealt to classes by their fingerprint, of which the x tokens of one class count x - 1, and the prefix is
+extended until the counts exceed the loss. Rare tokens are indexed singly, frequent ones as pairs within their class. The number
+of classes grows with the band's sizes (``classes``), so the pairs stay linear in the set. Bands of
+short sets index single tokens only.
+
+Documents that share an entry are candidates. Each is first verified against the most central one of the entry (the one with fewest
+tokens of its own). What that links is contracted; entries all of whose members are then in one component need nothing more. In
+the others the members outside the entry's main component travel, once each, to the blocks that hold
+other members, and are verified there against those of other components. So no link between components is lost, while a group of
+thousands of near copies costs a few verifications a member and no list of its pairs.
 
 Frequencies, entries and representatives go through packed block messages (see ``blocks``). Null text, text without
 words and rows with a null id link with nothing. Empty tables are fine; extra columns are not read.
@@ -33,9 +37,11 @@ from identity_link.llm.textkit import Words, chunks, gram_hashes, mix
 
 TOKEN_BITS = 40
 SET_BITS = 48
-FIRST_BAND = 48
+FIRST_PAIRED = 48
+BAND = 108
 _P, _Q, _S = (np.uint64(x) for x in (0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5))
 _SIGN = np.uint64(2**63)
+NONE = np.uint64(2**64 - 1)
 
 
 def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
@@ -61,46 +67,68 @@ def set_digest(tokens: np.ndarray) -> np.uint64:
     return mix(total.sum(dtype=np.uint64, keepdims=True))[0]
 
 
+def _bounds() -> np.ndarray:
+    out = [1]
+    while out[-1] < 2**40:
+        out.append(max(out[-1] + 1, out[-1] * BAND // 100))
+    return np.array(out)
+
+
+#: Smallest size of each band; a band's sizes differ by at most 8 in 100.
+BOUNDS = _bounds()
+
+
 def band_of(n: int) -> int:
-    """-1 for single tokens only, else the band whose number of classes is 8 * 2**band."""
-    return (n // FIRST_BAND).bit_length() - 1
+    return int(np.searchsorted(BOUNDS, n, side="right")) - 1
 
 
 def classes(band: int) -> int:
-    return 8 << band
+    """Classes of frequent tokens among sets of a band; 0 where they are indexed singly, too."""
+    return 8 << ((int(BOUNDS[band]) // FIRST_PAIRED).bit_length() - 1) if BOUNDS[band] >= FIRST_PAIRED else 0
+
 
+def overlap(m, n, threshold: Fraction):
+    """Tokens that sets of these sizes must share."""
+    p, q = threshold.numerator, threshold.denominator
+    return -(-p * (m + n) // (p + q))
 
-def entries(tokens: np.ndarray, df: np.ndarray, threshold: Fraction, frequent: int) -> np.ndarray:
-    """Index entries of one set, whose tokens' document frequencies are given."""
+
+def entries(tokens: np.ndarray, df: np.ndarray, threshold: Fraction, frequent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Index entries of one set, whose tokens' document frequencies are given, and whether each is of the set's own band."""
     n = len(tokens)
-    need = n - -(-threshold.numerator * n // threshold.denominator) + 1
-    smallest = -(-threshold.numerator * n // threshold.denominator)
-    if int(n / threshold) <= n and smallest >= n:  # only an equal set can reach the threshold
-        return tokens[:0]
     order = np.lexsort((tokens, df))
     tokens, df = tokens[order], df[order]
     often = df >= frequent
-    out = []
+    smallest = -(-threshold.numerator * n // threshold.denominator)
+    out, own_band = [], []
     for band in range(band_of(smallest), band_of(n) + 1):
-        if band < 0:
-            out.append(tokens[:need][df[:need] > 1])
-            continue
-        group = np.where(often, (tokens % np.uint64(classes(band))).astype(np.int64), -1)
-        counts = np.ones(n, np.int64)
-        seen, first = np.unique(group, return_index=True)
-        counts[first[seen >= 0]] = 0
-        end = int(np.searchsorted(np.cumsum(counts), need)) + 1
-        single = ~often[:end] & (df[:end] > 1)
-        out.append(tokens[:end][single])
-        at = np.flatnonzero(often[:end])
-        at = at[np.argsort(group[at], kind="stable")]
-        own, g = tokens[at], group[at]
-        for step in range(1, len(own)):
-            both = g[step:] == g[:-step]
-            if not both.any():
-                break
-            out.append(mix(own[:-step][both] * _P + own[step:][both] * _Q + np.uint64((band + 1) * int(_S) % 2**64)))
-    return np.unique(np.concatenate(out)) if out else tokens[:0]
+        need = n - overlap(n, max(int(BOUNDS[band]), smallest), threshold) + 1
+        m = classes(band)
+        if not m:
+            found = [tokens[:need][df[:need] > 1]]
+        else:
+            group = np.where(often, (tokens % np.uint64(m)).astype(np.int64), -1)
+            counts = np.ones(n, np.int64)
+            seen, first = np.unique(group, return_index=True)
+            counts[first[seen >= 0]] = 0
+            end = int(np.searchsorted(np.cumsum(counts), need)) + 1
+            found = [tokens[:end][~often[:end] & (df[:end] > 1)]]
+            at = np.flatnonzero(often[:end])
+            at = at[np.argsort(group[at], kind="stable")]
+            own, g = tokens[at], group[at]
+            for step in range(1, len(own)):
+                both = g[step:] == g[:-step]
+                if not both.any():
+                    break
+                found.append(mix(own[:-step][both] * _P + own[step:][both] * _Q))
+        for e in found:
+            if len(e):
+                out.append(mix(e + np.uint64((band + 1) * int(_S) % 2**64)))
+                own_band.append(np.full(len(e), band == band_of(n)))
+    if not out:
+        return tokens[:0], np.zeros(0, bool)
+    keys, at = np.unique(np.concatenate(out), return_index=True)
+    return keys, np.concatenate(own_band)[at]
 
 
 def _rank(ids: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
@@ -126,13 +154,20 @@ def _first_answers(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np
     return (np.minimum if kind == 0 else np.add).reduceat(numbers[0, order], starts)
 
 
-def _least(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
-    return np.minimum.reduceat(numbers[0, order], starts)
+def _leader(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+    """The most central member of each entry, or NONE where no member is of the entry's own band."""
+    v = numbers[:, order]
+    group = np.repeat(np.arange(len(starts)), np.diff(starts, append=v.shape[1]))
+    best = np.lexsort((v[2], v[1], group))[starts]
+    return np.where(np.minimum.reduceat(v[0], starts) == 0, v[2, best], NONE)
 
 
-def _mixed(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
-    v = numbers[0, order]
-    return (np.minimum.reduceat(v, starts) != np.maximum.reduceat(v, starts)).astype(np.uint64)
+def _main(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+    """The label that is commonest in one block, of each entry with several labels; else NONE."""
+    v = numbers[:, order]
+    group = np.repeat(np.arange(len(starts)), np.diff(starts, append=v.shape[1]))
+    best = np.lexsort((v[2], ~v[3], group))[starts]
+    return np.where(np.minimum.reduceat(v[0], starts) != np.maximum.reduceat(v[1], starts), v[2, best], NONE)
 
 
 class _Sets:
@@ -171,9 +206,9 @@ def link(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int =
         return pa.concat_tables([blocks.messages(own.block, 0, keys, low, buckets), blocks.messages(own.block, 1, tokens, n, buckets, TOKEN_BITS)])
 
     def index(table: pa.Table, answers: pa.Table) -> pa.Table:
-        names = ["doc_id", "block", "n", "rep", "entries"]
+        names = ["doc_id", "block", "n", "rep", "single", "entries", "own_band"]
         if not table.num_rows:
-            return pa.table([pa.array([], t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())], names=names)
+            return pa.table([pa.array([], t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())], names=names)
         own = _Sets(table, k)
         keys, _ = own.digests()
         low = blocks.aligned(keys, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)
@@ -182,29 +217,29 @@ def link(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int =
         rep = own.rank.copy()
         rep[own.live] = low[np.searchsorted(keys, own.digest[own.live])]
         cut = np.uint64(64 - TOKEN_BITS)
-        packed: list[bytes | None] = []
+        packed: list[tuple] = []
         done: set[int] = set()
-        for i, s in enumerate(own.sets):
+        for i, tokens_i in enumerate(own.sets):
             if not own.live[i] or rep[i] != own.rank[i] or int(rep[i]) in done:
-                packed.append(None)
+                packed.append((None, None, None))
                 continue
             done.add(int(rep[i]))
-            e = entries(s, df_of[np.searchsorted(tokens, s >> cut << cut)], threshold, frequent)
-            packed.append(e.tobytes() if len(e) else None)
-        rep_ids = _ids(rep)
-        ids = table["doc_id"].combine_chunks()
-        return pa.table([ids, table["block"].combine_chunks(), pa.array(own.sizes, pa.int64()), rep_ids, pa.array(packed, pa.binary())], names=names)
+            own_df = df_of[np.searchsorted(tokens, tokens_i >> cut << cut)]
+            e, small = entries(tokens_i, own_df, threshold, frequent)
+            packed.append((int((own_df == 1).sum()), e.tobytes(), np.packbits(small).tobytes()) if len(e) else (None, None, None))
+        cols = [pa.array(c, t) for c, t in zip(zip(*packed, strict=True), (pa.int64(), pa.binary(), pa.binary()), strict=True)]
+        return pa.table([table["doc_id"].combine_chunks(), table["block"].combine_chunks(), pa.array(own.sizes, pa.int64()), _ids(rep), *cols], names=names)
 
     answers = blocks.answered(docs.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _first_answers)
-    base = docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(index, "doc_id long, block int, n long, rep long, entries binary").checkpoint()
-    indexed = base.where(F.col("entries").isNotNull()).select("doc_id", "block", "n", "entries")
+    base = docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(index, "doc_id long, block int, n long, rep long, single long, entries binary, own_band binary").checkpoint()
+    indexed = base.where(F.col("entries").isNotNull()).select("doc_id", "block", "n", "single", "entries", "own_band")
 
     first = _star_pairs(indexed, buckets)
     links = verified(docs, first, n_blocks, k, threshold).checkpoint()
     labels = components(links).checkpoint()
-    rest = _cross_pairs(indexed, labels, buckets, threshold).join(first.select("a", "b"), ["a", "b"], "left_anti").checkpoint()
-    if rest.limit(1).count():
-        labels = components(links.unionByName(verified(docs, rest, n_blocks, k, threshold))).checkpoint()
+    more = _crossing(docs, indexed, labels, buckets, n_blocks, k, threshold).checkpoint()
+    if more.limit(1).count():
+        labels = components(links.unionByName(more)).checkpoint()
     out = base.join(labels.withColumnRenamed("node", "rep"), "rep", "left")
     known = F.col("doc_id").isNotNull()
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(known, F.coalesce("label", "rep")).alias("component_id"))
@@ -217,57 +252,171 @@ def _members(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _star_pairs(indexed: DataFrame, buckets: int) -> DataFrame:
-    """(a, b, block of b): each indexed document with the smallest one of each of its entries."""
+    """(a, b, block of b): each indexed document with the most central one of each of its entries."""
 
-    def ask(table: pa.Table) -> pa.Table:
+    def reduced(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Sorted distinct keys, their (foreign band?, own tokens, rank) minima; all keys and their rows' ranks."""
         keys, row = _members(table)
-        keys, low = _distinct_min(keys, _rank(table["doc_id"])[0][row])
-        return blocks.messages(table["block"][0].as_py(), 0, keys, low, buckets)
+        rank, single = _rank(table["doc_id"])[0], table["single"].to_numpy().astype(np.uint64)
+        small = np.concatenate([np.unpackbits(np.frombuffer(b.as_py(), np.uint8))[: len(e.as_py()) // 8] for b, e in zip(table["own_band"], table["entries"], strict=True)])
+        order = np.lexsort((rank[row], single[row], keys))
+        sorted_keys = keys[order]
+        first = np.flatnonzero(np.concatenate(([True], sorted_keys[1:] != sorted_keys[:-1])))
+        foreign = np.minimum.reduceat(1 - small[order].astype(np.uint64), first)
+        best = row[order][first]
+        return sorted_keys[first], np.stack([foreign, single[best], rank[best]]), keys, rank[row], row
+
+    def ask(table: pa.Table) -> pa.Table:
+        own, numbers, *_ = reduced(table)
+        return blocks.messages(table["block"][0].as_py(), 0, own, numbers, buckets)
 
     def pairs(table: pa.Table, answers: pa.Table) -> pa.Table:
         names = ["a", "b", "block"]
         if not table.num_rows:
             return pa.table([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.int32())], names=names)
-        keys, row = _members(table)
-        rank = _rank(table["doc_id"])[0]
-        own, _ = _distinct_min(keys, rank[row])
-        low = blocks.aligned(own, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)[np.searchsorted(own, keys)]
-        b = rank[row]
-        found = np.unique(np.stack([low[low != b], b[low != b]]), axis=1) if (low != b).any() else np.zeros((2, 0), np.uint64)
+        own, _, keys, b, _ = reduced(table)
+        lead = blocks.aligned(own, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)[np.searchsorted(own, keys)]
+        use = (lead != b) & (lead != NONE)
+        found = np.unique(np.stack([lead[use], b[use]]), axis=1) if use.any() else np.zeros((2, 0), np.uint64)
         return pa.table([_ids(found[0]), _ids(found[1]), pa.array(np.full(found.shape[1], table["block"][0].as_py()), pa.int32())], names=names)
 
-    low = blocks.answered(indexed.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _least)
-    return indexed.groupBy("block").cogroup(low.groupBy("block")).applyInArrow(pairs, "a long, b long, block int").checkpoint()
+    lead = blocks.answered(indexed.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _leader, columns=3)
+    return indexed.groupBy("block").cogroup(lead.groupBy("block")).applyInArrow(pairs, "a long, b long, block int").checkpoint()
 
 
-def _cross_pairs(indexed: DataFrame, labels: DataFrame, buckets: int, threshold: Fraction) -> DataFrame:
-    """(a, b, block of b): pairs of different components that share an entry and whose sizes allow a link."""
-    labelled = indexed.join(labels, F.col("doc_id") == F.col("node"), "left").select("doc_id", "block", "n", "entries", F.coalesce("label", "doc_id").alias("label")).checkpoint()
+def _crossing(docs: DataFrame, indexed: DataFrame, labels: DataFrame, buckets: int, n_blocks: int, k: int, threshold: Fraction) -> DataFrame:
+    """Links (a, b) between different components: at least one for any two components that have one."""
+    labelled = indexed.join(labels, F.col("doc_id") == F.col("node"), "left").select("doc_id", "block", "n", "single", "entries", F.coalesce("label", "doc_id").alias("label")).checkpoint()
+    cut = np.uint64(64 - SET_BITS)
 
     def ask(table: pa.Table) -> pa.Table:
         keys, row = _members(table)
         label = _rank(table["label"])[0][row]
-        own, low = _distinct_min(keys, label)
-        _, high = _distinct_min(keys, ~label)
-        return blocks.messages(table["block"][0].as_py(), 0, np.repeat(own, 2), np.stack([low, ~high], axis=1).ravel(), buckets)
-
-    def open_rows(table: pa.Table, answers: pa.Table) -> pa.Table:
-        names = ["entry", "doc_id", "label", "n", "block"]
+        order = np.lexsort((label, keys))
+        keys, label = keys[order], label[order]
+        new = np.concatenate(([True], keys[1:] != keys[:-1]))
+        run = np.flatnonzero(new | np.concatenate(([True], label[1:] != label[:-1])))  # runs of one key and label
+        length = np.diff(run, append=len(keys)).astype(np.uint64)
+        first = np.flatnonzero(new)
+        own_label, own_key = label[run], np.cumsum(new)[run] - 1
+        top = np.lexsort((own_label, ~length, own_key))[np.searchsorted(own_key, np.arange(len(first)))]
+        numbers = np.stack([label[first], label[np.append(first[1:], len(keys)) - 1], own_label[top], length[top]])
+        return blocks.messages(table["block"][0].as_py(), 0, keys[first], numbers, buckets)
+
+    def travellers(table: pa.Table, answers: pa.Table) -> pa.Table:
+        """Kind 0: the block's keys of entries with several labels; kind 1: its documents outside the main one of each."""
         if not table.num_rows:
-            return pa.table([pa.array([], t) for t in (pa.int64(),) * 4 + (pa.int32(),)], names=names)
+            return blocks.message_table([])
         keys, row = _members(table)
         own = np.unique(keys)
-        mixed = blocks.aligned(np.repeat(own, 2), blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)[::2].astype(bool)
-        at = np.flatnonzero(mixed[np.searchsorted(own, keys)])
-        rows = pa.array(row[at])
-        return pa.table([pa.array(keys[at].view(np.int64)), *(table[c].combine_chunks().take(rows) for c in ("doc_id", "label", "n", "block"))], names=names)
+        main = blocks.aligned(own, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)
+        here = own[main != NONE]
+        m = main[np.searchsorted(own, keys)]
+        away = np.flatnonzero((m != NONE) & (m != _rank(table["label"])[0][row]))
+        away = away[np.argsort(keys[away], kind="stable")]
+        block = table["block"][0].as_py()
+        return pa.concat_tables([blocks.messages(block, 0, here, None, buckets), blocks.messages(block, 1, keys[away], _rank(table["doc_id"])[0][row[away]], buckets)])
+
+    def routes(table: pa.Table) -> pa.Table:
+        """Which documents must visit which block, by this bucket's entries."""
+        held: list[tuple[np.ndarray, int]] = []
+        moving: list[tuple[np.ndarray, np.ndarray]] = []
+        for kind, block, keys, numbers in zip(*(table[c].to_pylist() for c in ("kind", "block", "keys", "numbers")), strict=True):
+            if kind == 0:
+                held.append((blocks.unpack_sorted(keys), block))
+            else:
+                moving.append((blocks.unpack_sorted(keys), blocks.unpack_numbers(numbers)))
+        out = []
+        if moving:
+            k1, x = (np.concatenate(c) for c in zip(*moving, strict=True))
+            order = np.argsort(k1, kind="stable")
+            k1, x = k1[order], x[order]
+            for keys, block in held:  # one block at a time bounds the memory
+                lo, hi = np.searchsorted(k1, keys, side="left"), np.searchsorted(k1, keys, side="right")
+                n = hi - lo
+                at = np.repeat(lo - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
+                visit = np.unique(x[at])
+                if len(visit):
+                    out.append((0, block, 0, blocks.pack_sorted(visit), None))
+        return blocks.message_table(out)
+
+    def visitors(table: pa.Table) -> pa.Table:
+        ids = np.unique(np.concatenate([blocks.unpack_sorted(v.as_py()) for v in table["keys"]]))
+        return pa.table([_ids(ids), pa.array(np.full(len(ids), table["block"][0].as_py()), pa.int32())], names=["doc_id", "to"])
 
-    mixed = blocks.answered(labelled.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _mixed)
-    rows = labelled.groupBy("block").cogroup(mixed.groupBy("block")).applyInArrow(open_rows, "entry long, doc_id long, label long, n long, block int")
-    x = rows.select("entry", F.col("doc_id").alias("a"), F.col("label").alias("la"), F.col("n").alias("na"))
-    y = rows.select("entry", F.col("doc_id").alias("b"), F.col("label").alias("lb"), F.col("n").alias("nb"), "block")
-    fits = (F.least("na", "nb") * threshold.denominator) >= (F.greatest("na", "nb") * threshold.numerator)
-    return x.join(y, "entry").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & fits).select("a", "b", "block").distinct()
+    def post(table: pa.Table, asked: pa.Table) -> pa.Table:
+        """The travellers' sets, to each block they visit."""
+        out: list[tuple] = []
+        if table.num_rows and asked.num_rows:
+            to, at = _targets(asked)
+            for d, tokens in _sets_of(table, list(to), k):
+                row = at[d]
+                packed = blocks.pack_sorted(np.unique(tokens >> cut))
+                out += [(t, d, *(asked[c][row].as_py() for c in ("label", "n", "single", "entries")), packed) for t in to[d]]
+        cols = list(zip(*out, strict=True)) if out else [[]] * 7
+        types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
+        return pa.table([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["block", "doc_id", "label", "n", "single", "entries", "tokens"])
+
+    def meet(table: pa.Table, mail: pa.Table) -> pa.Table:
+        links: list[tuple[int, int]] = []
+        inside = np.asarray(mail["tokens"].is_null()) if mail.num_rows else np.zeros(0, bool)
+        if table.num_rows and inside.any() and not inside.all():
+            local, guests = mail.filter(pa.array(inside)), mail.filter(pa.array(~inside))
+            keys, row = _members(local)
+            order = np.argsort(keys, kind="stable")
+            keys, row = keys[order], row[order]
+            label, n, single, ids = (local[c].to_numpy() for c in ("label", "n", "single", "doc_id"))
+            todo: list[tuple[int, np.ndarray]] = []
+            for g in range(guests.num_rows):
+                e = np.frombuffer(guests["entries"][g].as_py(), np.uint64)
+                lo, hi = np.searchsorted(keys, e, side="left"), np.searchsorted(keys, e, side="right")
+                hit = np.unique(np.concatenate([row[a:b] for a, b in zip(lo, hi, strict=True) if b > a] or [row[:0]]))
+                size, own = guests["n"][g].as_py(), guests["single"][g].as_py()
+                most = np.minimum(n[hit] - single[hit], size - own)
+                hit = hit[(label[hit] != guests["label"][g].as_py()) & (most >= overlap(n[hit], size, threshold))]
+                if len(hit):
+                    todo.append((g, hit))
+            wanted = np.unique(np.concatenate([h for _, h in todo])) if todo else []
+            sets = {d: np.unique(t >> cut) for d, t in _sets_of(table, ids[wanted].tolist(), k)} if len(wanted) else {}
+            for g, hit in todo:
+                other, joined = blocks.unpack_sorted(guests["tokens"][g].as_py()), set()
+                for i in hit.tolist():
+                    if label[i] not in joined and _reaches(sets[int(ids[i])], other, threshold):
+                        joined.add(label[i])
+                        links.append((guests["doc_id"][g].as_py(), int(ids[i])))
+        a, b = zip(*links, strict=True) if links else ((), ())
+        return pa.table([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    main = blocks.answered(labelled.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _main, columns=4)
+    sent = labelled.groupBy("block").cogroup(main.groupBy("block")).applyInArrow(travellers, blocks.MESSAGE)
+    visits = sent.groupBy("bucket").applyInArrow(routes, blocks.MESSAGE).groupBy("block").applyInArrow(visitors, "doc_id long, to int")
+    asked = labelled.join(visits, "doc_id").select("doc_id", "block", "to", "label", "n", "single", "entries")
+    row = "block int, doc_id long, label long, n long, single long, entries binary, tokens binary"
+    mail = docs.groupBy("block").cogroup(asked.groupBy("block")).applyInArrow(post, row)
+    mail = mail.unionByName(labelled.withColumn("tokens", F.lit(None).cast("binary")))
+    return docs.groupBy("block").cogroup(mail.groupBy("block")).applyInArrow(meet, "a long, b long")
+
+
+def _targets(asked: pa.Table) -> tuple[dict[int, list[int]], dict[int, int]]:
+    """The blocks that each document goes to, and a row that holds it."""
+    to: dict[int, list[int]] = {}
+    at: dict[int, int] = {}
+    for i, (d, t) in enumerate(zip(asked["doc_id"].to_pylist(), asked["to"].to_pylist(), strict=True)):
+        to.setdefault(d, []).append(t)
+        at[d] = i
+    return to, at
+
+
+def _sets_of(table: pa.Table, ids: list[int], k: int):
+    """(id, tokens) of some documents of a block."""
+    place = {d: i for i, d in enumerate(table["doc_id"].to_pylist())}
+    texts = table["text"].combine_chunks().take(pa.array([place[d] for d in ids], pa.int64()))
+    return zip(ids, shingle_sets(texts, k), strict=True)
+
+
+def _reaches(x: np.ndarray, y: np.ndarray, threshold: Fraction) -> bool:
+    both = len(x) + len(y) - len(np.union1d(x, y))
+    return threshold.denominator * both >= threshold.numerator * (len(x) + len(y) - both)
 
 
 def verified(docs: DataFrame, pairs: DataFrame, n_blocks: int, k: int, threshold: Fraction) -> DataFrame:
@@ -278,38 +427,26 @@ def verified(docs: DataFrame, pairs: DataFrame, n_blocks: int, k: int, threshold
     def post(table: pa.Table, asked: pa.Table) -> pa.Table:
         out: list[tuple] = []
         if table.num_rows and asked.num_rows:
-            place = {d: i for i, d in enumerate(table["doc_id"].to_pylist())}
-            targets: dict[int, list[int]] = {}
-            for d, to in zip(asked["doc_id"].to_pylist(), asked["to"].to_pylist(), strict=True):
-                targets.setdefault(d, []).append(to)
-            order = list(targets)
-            texts = table["text"].combine_chunks().take(pa.array([place[d] for d in order], pa.int64()))
-            for d, s in zip(order, shingle_sets(texts, k), strict=True):
-                packed = blocks.pack_sorted(np.unique(s >> cut))
-                out += [(to, d, None, packed) for to in targets[d]]
+            to, _ = _targets(asked)
+            for d, tokens in _sets_of(table, list(to), k):
+                packed = blocks.pack_sorted(np.unique(tokens >> cut))
+                out += [(t, d, None, packed) for t in to[d]]
         cols = list(zip(*out, strict=True)) if out else [[]] * 4
         return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["block", "a", "b", "tokens"])
 
     def compare(table: pa.Table, mail: pa.Table) -> pa.Table:
-        a_out: list[int] = []
-        b_out: list[int] = []
+        links: list[tuple[int, int]] = []
         if table.num_rows and mail.num_rows:
             sent = {a: t for a, t in zip(mail["a"].to_pylist(), mail["tokens"].to_pylist(), strict=True) if t is not None}
             todo: dict[int, list[int]] = {}
             for a, b in zip(mail["a"].to_pylist(), mail["b"].to_pylist(), strict=True):
                 if b is not None:
                     todo.setdefault(b, []).append(a)
-            place = {d: i for i, d in enumerate(table["doc_id"].to_pylist())}
-            order = list(todo)
-            texts = table["text"].combine_chunks().take(pa.array([place[d] for d in order], pa.int64()))
-            for b, s in zip(order, shingle_sets(texts, k), strict=True):
-                own = np.unique(s >> cut)
-                for a in todo[b]:
-                    other = blocks.unpack_sorted(sent[a])
-                    both = len(own) + len(other) - len(np.union1d(own, other))
-                    if threshold.denominator * both >= threshold.numerator * (len(own) + len(other) - both):
-                        a_out.append(a), b_out.append(b)
-        return pa.table([pa.array(a_out, pa.int64()), pa.array(b_out, pa.int64())], names=["a", "b"])
+            for b, tokens in _sets_of(table, list(todo), k):
+                own = np.unique(tokens >> cut)
+                links += [(a, b) for a in todo[b] if _reaches(own, blocks.unpack_sorted(sent[a]), threshold)]
+        a, b = zip(*links, strict=True) if links else ((), ())
+        return pa.table([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     schema = "block int, a long, b long, tokens binary"
     mail = docs.groupBy("block").cogroup(wanted.groupBy("block")).applyInArrow(post, schema)
