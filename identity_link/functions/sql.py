@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,8 +53,6 @@ def name_grams_table(spark: SparkSession) -> None:
 
 def right_share(df: DataFrame, column: str) -> float:
     """A grouped-aggregate pandas UDF, as a cross-check of the built-in measure."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def mean(v: pd.Series) -> float:
         return float(v.mean()) if len(v) else 0.0
