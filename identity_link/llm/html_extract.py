@@ -296,7 +296,7 @@ class Model:
         return out
 
 
-def train(sources: list[str], steps: int = 150, rate: float = 0.3, decay: float = 1e-3) -> Model:
+def train(sources: list[str], steps: int = 200, rate: float = 0.3, decay: float = 1e-3) -> Model:
     """Maximum likelihood with a small ridge, by Adam; elements carry their labels in an attribute."""
     pages = [Page(s) for s in sources]
     for p in pages:
@@ -322,7 +322,7 @@ def train(sources: list[str], steps: int = 150, rate: float = 0.3, decay: float
     return Model(w, edge)
 
 
-def labelled_pages(n: int = 240, seed: int = 5) -> list[str]:
+def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
     """Pages drawn from templates; ``data-y`` labels an element and what it holds."""
     r = random.Random(seed)
     parts = "ka lo mi re su ta ven dor sil par tun gri mo ash el in or un est al".split()
@@ -360,23 +360,23 @@ def labelled_pages(n: int = 240, seed: int = 5) -> list[str]:
 
     def body() -> str:
         out = []
-        for _ in range(r.choice((1, 2, 4, 8, 14))):
+        for _ in range(r.choice((1, 2, 3, 4, 8, 14))):
             kind = r.random()
-            if kind < 0.7:
+            if kind < 0.58:
                 out.append(f"<p>{sentence(*r.choice(((1, 3), (5, 40), (30, 120))))}</p>")
-            elif kind < 0.76:
+            elif kind < 0.65:
                 out.append(f"<p><b>{sentence(1, 30)}<br><p>{sentence(3, 60)}</p>")
-            elif kind < 0.82:
+            elif kind < 0.71:
                 out.append(f"<h2>{words(1, 8)}</h2>")
-            elif kind < 0.87:
+            elif kind < 0.76:
                 out.append("<ul>" + "".join(f"<li>{sentence(2, 15)}</li>" for _ in range(r.randint(1, 5))) + "</ul>")
-            elif kind < 0.9:
+            elif kind < 0.79:
                 out.append(f"<blockquote><p>{sentence(4, 40)}</p></blockquote>")
-            elif kind < 0.93:
+            elif kind < 0.82:
                 out.append("<table>" + "".join(f"<tr><td>{words(1, 3)}</td><td>{words(1, 3)}</td></tr>" for _ in range(r.randint(1, 4))) + "</table>")
-            elif kind < 0.95:
+            elif kind < 0.84:
                 out.append(f"<figure><figcaption>{sentence(2, 12)}</figcaption></figure>")
-            elif kind < 0.97:
+            elif kind < 0.86:
                 out.append(f"<pre>{words(3, 20)}</pre>")
             else:
                 out.append(junk("advert", "side", "notice"))
@@ -401,7 +401,7 @@ def labelled_pages(n: int = 240, seed: int = 5) -> list[str]:
 
 
 @functools.lru_cache(maxsize=2)
-def default_model(n_pages: int = 240) -> Model:
+def default_model(n_pages: int = 400) -> Model:
     return train(labelled_pages(n_pages))
 
 

@@ -27,6 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from identity_link.llm import blocks
 from identity_link.llm.textkit import Words, chunks, gram_hashes, gram_starts, mix
@@ -227,6 +228,7 @@ def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     shared = blocks.answered(grouped.applyInArrow(ask_anchors, blocks.MESSAGE), _shared, _pack_bits)
     asked = docs.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(ask_windows, blocks.MESSAGE)
     answers = shared.unionByName(blocks.answered(asked, _smallest, blocks.pack_numbers))
-    schema = f"doc_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text
-    schema += f", carried {docs.schema['carried'].dataType.simpleString()}" if carry else ""
+    schema = T.StructType.fromDDL(f"doc_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text)
+    if carry:
+        schema.add("carried", docs.schema["carried"].dataType)
     return docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(remove, schema)
