@@ -48,12 +48,12 @@ class Classifier:
         return F.round(total, 9)
 
 
-def fit_classifier(x: np.ndarray, y: np.ndarray, c: float = 1.0, sweeps: int = 3000) -> tuple[np.ndarray, float]:
+def fit_classifier(x: np.ndarray, y: np.ndarray, c: float = 1.0) -> tuple[np.ndarray, float]:
     """Linear SVM with a regularised bias: the ranking solver on rows times their sign."""
-    from identity_link.operators.ranking import dual_ascent
+    from identity_link.operators.ranking import smoothed_newton
 
     rows = np.column_stack([x, np.ones(len(x))]) * np.where(y > 0, 1.0, -1.0)[:, None]
-    w, _ = dual_ascent(rows, c, sweeps, 1e-5)
+    w, _ = smoothed_newton(rows, c)
     return w[:-1], float(w[-1])
 
 

@@ -74,6 +74,46 @@ def dual_ascent(x: np.ndarray, c: float, sweeps: int = 2000, tolerance: float =
     return w, a
 
 
+def smoothed_newton(x: np.ndarray, c: float, tolerance: float = 1e-6, widths: int = 60) -> tuple[np.ndarray, np.ndarray]:
+    """The same problem by Newton steps on a hinge rounded over a width that is halved until the duality gap is small.
+
+    Steps are matrix products over all rows, so 10^5 pairs take seconds. At each width the multipliers c min(1, z / width) are
+    feasible for the dual; the best primal and dual solutions met give the gap.
+    """
+    w, width, n = np.zeros(x.shape[1]), 1.0, len(x)
+    best, bound = (np.inf, w), (-np.inf, np.zeros(n))
+
+    def value(z: np.ndarray, v: np.ndarray) -> float:
+        return float(v @ v / 2 + c * np.where(z < width, np.maximum(z, 0) ** 2 / (2 * width), z - width / 2).sum())
+
+    for _ in range(widths):
+        z = 1 - x @ w
+        now = value(z, w)
+        for _ in range(30):
+            a = c * np.clip(z / width, 0, 1)
+            grad = w - x.T @ a
+            bent = x[(z > 0) & (z < width)]
+            step = -np.linalg.solve(np.eye(len(w)) + c / width * bent.T @ bent, grad)
+            slope, down, size = float(grad @ step), x @ step, 1.0
+            while size > 1e-6 and value(z - size * down, w + size * step) > now + 1e-4 * size * slope:
+                size /= 2
+            if size <= 1e-6 or -slope <= 1e-13 * max(1.0, now):
+                break
+            w, z = w + size * step, z - size * down
+            now = value(z, w)
+        a = c * np.clip(z / width, 0, 1)
+        own = x.T @ a
+        primal, dual = objective(w, x, c), float(a.sum() - own @ own / 2)
+        if dual > bound[0]:
+            bound = (dual, a)
+        if primal < best[0]:
+            best = (primal, w)
+        if best[0] - bound[0] <= tolerance * max(1.0, best[0]):
+            break
+        width /= 2
+    return best[1], bound[1]
+
+
 def objective(w: np.ndarray, x: np.ndarray, c: float) -> float:
     return float(w @ w / 2 + c * np.maximum(0, 1 - x @ w).sum())
 
@@ -83,20 +123,21 @@ def duality_gap(w: np.ndarray, a: np.ndarray, x: np.ndarray, c: float) -> float:
     return objective(w, x, c) - (float(a.sum()) - float((x.T @ a) @ (x.T @ a)) / 2)
 
 
-def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "dual", columns: list[str] = FEATURES) -> RankModel:
+def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns: list[str] = FEATURES) -> RankModel:
     """Ranking SVM on pair differences.
 
-    ``dual`` collects the pairs, which the training cut bounds by 20 a labelled query and this by ``MOST_COLLECTED``, and solves exactly.
+    ``newton`` and ``dual`` collect the pairs, which the training cut bounds by 20 a labelled query and this by ``MOST_COLLECTED``, and solve to a
+    small gap; ``dual`` by single steps, for small sets. More pairs go to the next solver.
     ``mllib`` stays distributed: pairs are mirrored for two classes, without intercept, with a regularisation that makes the objectives equal.
     """
     pairs = pairs.select(*columns)
-    if solver == "dual":
+    if solver in ("newton", "dual"):
         rows = pairs.limit(MOST_COLLECTED + 1).toArrow()
         if rows.num_rows > MOST_COLLECTED:
             return fit_ranker(pairs, c, "mllib", columns)
         x = np.column_stack([rows[k].to_numpy() for k in columns]) if rows.num_rows else np.zeros((0, len(columns)))
         x = x[np.lexsort(x.T[::-1])]  # the result must not depend on the order of arrival
-        w, _ = dual_ascent(x, c)
+        w, _ = (smoothed_newton if solver == "newton" else dual_ascent)(x, c)
     elif solver == "mllib":
         from pyspark.ml.classification import LinearSVC
         from pyspark.ml.functions import array_to_vector
@@ -122,7 +163,7 @@ def score(features: DataFrame, weights: dict[str, float], digits: int = 9) -> Da
     return scored.withColumn("rank", F.row_number().over(w))
 
 
-def rank_learned(features: DataFrame, truth_train: DataFrame, c: float = 1.0, k: int | None = 20, solver: str = "dual", columns: list[str] = FEATURES) -> tuple[DataFrame, RankModel]:
+def rank_learned(features: DataFrame, truth_train: DataFrame, c: float = 1.0, k: int | None = 20, solver: str = "newton", columns: list[str] = FEATURES) -> tuple[DataFrame, RankModel]:
     """The proposed ranker: fit on the labelled queries, score all candidates."""
     model = fit_ranker(ranking_pairs(cut_training(features, truth_train, k), columns), c, solver, columns)
     return score(features, model.weights), model
@@ -141,4 +182,4 @@ def sweep_c(features: DataFrame, truth_train: DataFrame, values: list[float], k:
         pairs.unpersist()
 
 
-__all__ = ["RankModel", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_by_popularity", "rank_learned", "ranking_pairs", "score", "sweep_c", "training_top"]
+__all__ = ["RankModel", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_by_popularity", "rank_learned", "ranking_pairs", "score", "smoothed_newton", "sweep_c", "training_top"]

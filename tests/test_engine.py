@@ -140,6 +140,10 @@ def test_solver_reaches_the_optimum():
     x = r.normal(size=(60, 4)) + 0.3
     w, a = ranking.dual_ascent(x, 0.7)
     assert ranking.duality_gap(w, a, x, 0.7) < 1e-4
+    v, b = ranking.smoothed_newton(x, 0.7)
+    assert ranking.duality_gap(v, b, x, 0.7) < 1e-4
+    assert np.allclose(v, w, atol=1e-3)
+    assert ranking.smoothed_newton(np.zeros((0, 3)), 1.0)[0].tolist() == [0, 0, 0]
     toy = np.array([[1.0, 0.2], [2.0, -0.1]])
     w, _ = ranking.dual_ascent(toy, 100.0)
     assert (toy @ w >= 1 - 1e-6).all()
