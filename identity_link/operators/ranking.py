@@ -145,8 +145,8 @@ def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns
         n = pairs.count()
         plus = pairs.select(array_to_vector(F.array(*columns)).alias("features"), F.lit(1.0).alias("label"))
         minus = pairs.select(array_to_vector(F.array(*(-F.col(k) for k in columns))).alias("features"), F.lit(0.0).alias("label"))
-        svc = LinearSVC(fitIntercept=False, standardization=False, regParam=1.0 / (c * max(1, n)), maxIter=300, tol=1e-8)
-        w = svc.fit(plus.unionByName(minus)).coefficients.toArray()
+        svc = LinearSVC(fitIntercept=False, standardization=False, regParam=1.0 / (c * max(1, n)), maxIter=60, tol=1e-6)
+        w = svc.fit(plus.unionByName(minus).coalesce(max(1, n // 50_000))).coefficients.toArray()
     else:
         raise ValueError(solver)
     return RankModel(dict(zip(columns, map(float, w), strict=True)), c, solver)
