@@ -62,6 +62,27 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op2_substring_dedup": r"""
+        WITH words AS (SELECT doc_id, coalesce(regexp_extract_all(text, '[^\x20\x09-\x0D]+'), []) AS ws FROM documents),
+        windows AS (SELECT doc_id, ws[i:i + 12] AS g, i FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 11)) AS i FROM words)),
+        firsts AS (SELECT g, min(doc_id) AS low FROM windows GROUP BY g),
+        gone AS (SELECT doc_id, list_distinct(flatten(list(range(i, i + 13)))) AS spots FROM windows JOIN firsts USING (g) WHERE low < doc_id GROUP BY doc_id)
+        SELECT doc_id, len(ws)::BIGINT AS n_words, coalesce(len(spots), 0)::BIGINT AS n_removed,
+               sha256(coalesce(array_to_string(CASE WHEN spots IS NULL THEN ws ELSE list_filter(ws, lambda w, i: NOT list_contains(spots, i)) END, ' '), '')) AS kept_sha256
+        FROM words LEFT JOIN gone USING (doc_id)
+    """,
+    "op9_jaccard_join": r"""
+        WITH RECURSIVE words AS (SELECT doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+'), []) AS ws FROM documents),
+        shingles AS (SELECT DISTINCT doc_id, array_to_string(ws[i:i + 4], ' ') AS s FROM (SELECT doc_id, ws, unnest(range(1, greatest(len(ws) - 3, 2))) AS i FROM words WHERE len(ws) > 0)),
+        sizes AS (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id),
+        shared AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS k FROM shingles x JOIN shingles y ON x.s = y.s AND x.doc_id < y.doc_id GROUP BY 1, 2),
+        links AS (SELECT a, b FROM shared JOIN sizes m ON m.doc_id = a JOIN sizes n ON n.doc_id = b WHERE 100 * k >= 75 * (m.n + n.n - k)),
+        both_ways AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+        reached(a, b) AS (SELECT a, b FROM both_ways UNION SELECT r.a, l.b FROM reached r JOIN both_ways l ON r.b = l.a),
+        low AS (SELECT a, min(b) AS b FROM reached GROUP BY a)
+        SELECT w.doc_id, coalesce(n, 0)::BIGINT AS n_shingles, least(w.doc_id, coalesce(low.b, w.doc_id)) AS component_id
+        FROM words w LEFT JOIN sizes USING (doc_id) LEFT JOIN low ON low.a = w.doc_id
+    """,
     "op6_lm_scoring": r"""
         WITH good AS (SELECT DISTINCT doc_id FROM labels WHERE quality = 1 AND doc_id IS NOT NULL),
         words AS (SELECT doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
