@@ -13,7 +13,7 @@ from identity_link.operators import candidates, features, graphs, ranking, relat
 from identity_link.operators import confidence as conf
 from identity_link.plans import evaluation, explain, pipeline
 from identity_link.sources import tables, text_world
-from identity_link.streaming import follow
+from identity_link.streaming import follow, live
 
 SF = "/root/testdata/sf0.001"
 
@@ -261,3 +261,19 @@ def test_streams_equal_batches(spark, tmp_path):
         assert set(got) <= set(full)
         if f is follow.follow_backs:
             assert sorted(got, key=str) == full
+
+
+def test_live_scores_equal_the_batch_ranking(spark, tmp_path):
+    known = spark.createDataFrame([(1, "adastone", "Ada Stone"), (2, "x", "ada hill"), (3, "stone9", "stone ada 9"), (4, "bob", "Bob Reed")], "account_id long, handle string, display_name string")
+    q = spark.createDataFrame([(0, "ada stone"), (1, "bob reed")], "query_id long, name string")
+    e = q.withColumnRenamed("query_id", "entity_id")
+    web = graphs.symmetrise(spark.createDataFrame([(0, 1, 2)], "a long, b long, weight long"))
+    f = spark.createDataFrame([(2, 1), (4, 3), (3, 4)], "src long, dst long")
+    weights = dict(zip(features.FEATURES, range(12, 0, -1), strict=True))
+    known.repartition(3).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(known.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = live.best_so_far(live.stream_scores(stream, known, q, e, web, f, weights, str(tmp_path / "out")))
+    expected = pipeline.rank_people(q, known, e, web, f, weights)
+    columns = ["query_id", "account_id", "name_type", "indegree", "score", "rank"]
+    assert rows(got.select(columns)) == rows(expected.select(columns))
+    assert expected.count() > 2
