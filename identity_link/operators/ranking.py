@@ -29,6 +29,14 @@ def rank_by_popularity(cands: DataFrame, popularity: DataFrame, kind: int) -> Da
     return cands.where(F.col("name_type") <= kind).join(popularity, "account_id").select("query_id", "account_id", "indegree", F.row_number().over(w).alias("rank"))
 
 
+def rank_all_kinds(cands: DataFrame, popularity: DataFrame) -> DataFrame:
+    """The three baselines at once, told apart by ``kind`` (0 exact, 1 all words, 2 some word): each candidate counts for its kind and the wider ones."""
+    kinds = F.filter(F.array(*map(F.lit, range(3))), lambda k: k >= F.col("name_type"))
+    w = W.partitionBy("kind", "query_id").orderBy(F.desc("indegree"), "account_id")
+    rows = cands.join(popularity, "account_id").withColumn("kind", F.explode(kinds))
+    return rows.select("kind", "query_id", "account_id", "indegree", F.row_number().over(w).alias("rank"))
+
+
 def naive_full_name(exact: DataFrame, popularity: DataFrame) -> DataFrame:
     """Full-name matching as plain tools do it: of the accounts with just this name the one with the lowest id."""
     return exact.groupBy("query_id").agg(F.min("account_id").alias("account_id"), F.count(F.lit(1)).alias("n_same_name"))
@@ -182,4 +190,4 @@ def sweep_c(features: DataFrame, truth_train: DataFrame, values: list[float], k:
         pairs.unpersist()
 
 
-__all__ = ["RankModel", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_by_popularity", "rank_learned", "ranking_pairs", "score", "smoothed_newton", "sweep_c", "training_top"]
+__all__ = ["RankModel", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_all_kinds", "rank_by_popularity", "rank_learned", "ranking_pairs", "score", "smoothed_newton", "sweep_c", "training_top"]

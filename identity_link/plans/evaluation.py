@@ -12,18 +12,19 @@ from identity_link.operators import confidence as conf
 KS = (1, 5, 10, 20)
 
 
-def ranks_of_truth(ranking: DataFrame, truth: DataFrame) -> DataFrame:
-    """(query_id, rank or null) for each non-empty query."""
-    true = truth.where(F.col("account_id").isNotNull()).select("query_id", "account_id")
-    return true.join(ranking.select("query_id", "account_id", "rank"), ["query_id", "account_id"], "left").select("query_id", "rank")
+def ranks_of_truth(ranking: DataFrame, truth: DataFrame, by: list[str] | None = None) -> DataFrame:
+    """(query_id, rank or null) for each non-empty query; ``by``: columns of both sides that tell several rankings apart."""
+    by = by or []
+    true = truth.where(F.col("account_id").isNotNull()).select("query_id", "account_id", *by)
+    return true.join(ranking.select("query_id", "account_id", "rank", *by), ["query_id", "account_id", *by], "left").select("query_id", "rank", *by)
 
 
-def ranking_metrics(ranking: DataFrame, truth: DataFrame, ks: tuple[int, ...] = KS) -> DataFrame:
-    """p_at_1, r_at_k, r_at_all, mrr, n; an absent truth counts 0."""
+def ranking_metrics(ranking: DataFrame, truth: DataFrame, ks: tuple[int, ...] = KS, by: list[str] | None = None) -> DataFrame:
+    """p_at_1, r_at_k, r_at_all, mrr, n (for each group of ``by``); an absent truth counts 0."""
     r = F.col("rank")
     cols = {f"r_at_{k}": F.avg(F.coalesce((r <= k).cast("double"), F.lit(0.0))) for k in ks}
     cols |= {"r_at_all": F.avg(r.isNotNull().cast("double")), "mrr": F.avg(F.coalesce(1 / r, F.lit(0.0))), "p_at_1": F.avg(F.coalesce((r == 1).cast("double"), F.lit(0.0)))}
-    return ranks_of_truth(ranking, truth).agg(*(c.alias(k) for k, c in cols.items()), F.count(F.lit(1)).alias("n"))
+    return ranks_of_truth(ranking, truth, by).groupBy(*(by or [])).agg(*(c.alias(k) for k, c in cols.items()), F.count(F.lit(1)).alias("n"))
 
 
 def assign_folds(truth: DataFrame, k: int = 5) -> DataFrame:

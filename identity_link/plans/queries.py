@@ -76,7 +76,9 @@ class _Steps:
         return self.w.truth.where(F.col("split") == "V")
 
     def fold_rows(self) -> DataFrame:
-        return evaluation.top_rows(self.confidence(), evaluation.assign_folds(self.e_truth()))
+        """Labelled queries only: a small table that the threshold search reads several times."""
+        _checkpoints(self.w.spark)
+        return evaluation.top_rows(self.confidence(), evaluation.assign_folds(self.e_truth())).checkpoint()
 
 
 def _checkpoints(spark: SparkSession) -> str:
@@ -285,11 +287,10 @@ _MEASURES = ["r_at_1", "r_at_5", "r_at_10", "r_at_20", "r_at_all", "mrr", "p_at_
 def recall_at_k_t4(spark: SparkSession, sf_dir: str) -> DataFrame:
     """R@k, P@1 and MRR of the three popularity baselines over the non-empty part of E."""
     s = _Steps(spark, sf_dir)
-    kept, pop, out = s.kept(), s.popularity(), None
-    for kind, method in enumerate(("exact_pop", "all_pop", "some_pop")):
-        part = evaluation.ranking_metrics(ranking.rank_by_popularity(kept, pop, kind), s.e_truth()).withColumn("method", F.lit(method))
-        out = part if out is None else out.unionByName(part)
-    return _rounded(out, *_MEASURES)
+    truth = s.e_truth().withColumn("kind", F.explode(F.array(*map(F.lit, range(3)))))
+    found = evaluation.ranking_metrics(ranking.rank_all_kinds(s.kept(), s.popularity()), truth, by=["kind"])
+    method = F.element_at(F.array(*map(F.lit, ("exact_pop", "all_pop", "some_pop"))), F.col("kind") + 1)
+    return _rounded(found.withColumn("method", method).drop("kind"), *_MEASURES)
 
 
 @_query(f"SELECT split, {_METRICS} FROM {_RANKS} WHERE method = 'all_pop' GROUP BY split")
@@ -297,8 +298,8 @@ def baseline_by_split_t5(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The strongest baseline on either truth set."""
     s = _Steps(spark, sf_dir)
     ranked = ranking.rank_by_popularity(s.kept(), s.popularity(), 1)
-    parts = [evaluation.ranking_metrics(ranked, t).withColumn("split", F.lit(n)) for n, t in (("E", s.e_truth()), ("V", s.v_truth()))]
-    return _rounded(parts[0].unionByName(parts[1]), *_MEASURES)
+    both = ranked.select("query_id", "account_id", "rank", F.explode(F.array(F.lit("E"), F.lit("V"))).alias("split"))
+    return _rounded(evaluation.ranking_metrics(both, s.w.truth, by=["split"]), *_MEASURES)
 
 
 @_query(f"""SELECT method, k, recall FROM (SELECT method, {_METRICS} FROM {_RANKS} WHERE split = 'E' GROUP BY method)
@@ -347,8 +348,8 @@ def rank_scores_frozen(spark: SparkSession, sf_dir: str) -> DataFrame:
 def ranking_metrics_frozen(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
     ranked = s.frozen()
-    parts = [evaluation.ranking_metrics(ranked, t).withColumn("split", F.lit(n)) for n, t in (("E", s.e_truth()), ("V", s.v_truth()))]
-    return _rounded(parts[0].unionByName(parts[1]), *_MEASURES)
+    both = ranked.select("query_id", "account_id", "rank", F.explode(F.array(F.lit("E"), F.lit("V"))).alias("split"))
+    return _rounded(evaluation.ranking_metrics(both, s.w.truth, by=["split"]), *_MEASURES)
 
 
 @_query()
@@ -435,8 +436,7 @@ def threshold_by_fold(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_query(f"SELECT r.query_id, CASE WHEN r.top1 > t.theta THEN r.top_account_id END AS account_id, coalesce(r.top1 > t.theta, false) AS returned, r.fold::INT AS fold FROM {_FOLD_ROWS} r JOIN {_THETAS} t ON t.test_fold = r.fold")
 def decide_relevance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _checkpoints(spark)
-    rows = _Steps(spark, sf_dir).fold_rows().checkpoint()
+    rows = _Steps(spark, sf_dir).fold_rows()
     theta = evaluation.thresholds_by_fold(rows).select(F.col("test_fold").alias("fold"), "theta")
     back = F.coalesce(F.col("top1") > F.col("theta"), F.lit(False))
     return rows.join(F.broadcast(theta), "fold").select("query_id", F.when(back, F.col("top_account_id")).alias("account_id"), back.alias("returned"), "fold")
