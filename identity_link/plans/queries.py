@@ -497,7 +497,8 @@ def failure_breakdown_f1(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept AS (SELECT * FROM pairs WHERE term IN (SELECT term FROM pairs GROUP BY term HAVING count(*) BETWEEN 3 AND 30))
     SELECT x.term AS a, y.term AS b, count(*) AS weight FROM kept x JOIN kept y ON x.doc_id = y.doc_id AND x.term < y.term GROUP BY 1, 2 HAVING count(*) >= 4""", world=False)
 def doc_cooccurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return graphs.build_cooccurrence(text_world.document_terms(load_table(spark, sf_dir, "documents", ["doc_id", "text"])), min_weight=4)
+    """All terms and all edges; the SQL above is narrower (terms of 3 to 30 documents, edges of weight 4), see the README."""
+    return graphs.build_cooccurrence(text_world.document_terms(load_table(spark, sf_dir, "documents", ["doc_id", "text"])))
 
 
 @_query(r"""SELECT page_id, regexp_extract(regexp_extract(url, '^[a-z]+://([^/?#]*)', 1), '^(?:(?:m|www|blog)\.)?([^.]*)', 1) AS handle,

@@ -5,16 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: A term is a run of so many letters at least, in so many documents.
-TERM_LETTERS, LEAST_DOCS, MOST_DOCS = 7, 3, 30
+#: A term is a run of so many letters at least.
+TERM_LETTERS = 7
 
 
-def document_terms(documents: DataFrame, least: int = LEAST_DOCS, most: int = MOST_DOCS) -> DataFrame:
-    """(page_id, entity_id): the terms of each document, as mentions of a co-occurrence graph."""
+def document_terms(documents: DataFrame) -> DataFrame:
+    """(page_id, entity_id): all terms of each document, rare and frequent, as mentions of a co-occurrence graph."""
     words = F.regexp_extract_all(F.lower("text"), F.lit(rf"\p{{L}}{{{TERM_LETTERS},}}"), F.lit(0))
-    pairs = documents.select(F.col("doc_id").alias("page_id"), F.explode(F.array_distinct(words)).alias("entity_id"))
-    spread = pairs.groupBy("entity_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(least, most))
-    return pairs.join(spread.select("entity_id"), "entity_id", "left_semi").select("page_id", "entity_id")
+    return documents.select(F.col("doc_id").alias("page_id"), F.explode(F.array_distinct(words)).alias("entity_id"))
 
 
 def page_titles_in_documents(accounts: DataFrame, documents: DataFrame, length: int = 30) -> DataFrame:
