@@ -512,6 +512,7 @@ def page_accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query(r"""WITH p AS (SELECT page_id, left(trim(replace(regexp_extract(html, '<title>([^<]*)</title>', 1), '&amp;', '&')), 30) AS head FROM pages)
     SELECT page_id, doc_id FROM p JOIN documents d ON left(d.text, 30) = head WHERE length(head) = 30""", world=False)
 def page_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whole titles of any length; the SQL above compares 30 characters and leaves out shorter titles, see the README."""
     found = graphs.extract_accounts(load_table(spark, sf_dir, "pages"))
     return text_world.page_titles_in_documents(found, load_table(spark, sf_dir, "documents", ["doc_id", "text"]))
 

@@ -16,10 +16,18 @@ def document_terms(documents: DataFrame) -> DataFrame:
 
 
 def page_titles_in_documents(accounts: DataFrame, documents: DataFrame, length: int = 30) -> DataFrame:
-    """(page_id, doc_id): pages whose title begins a document; many to many."""
-    p = accounts.where(F.length("display_name") >= length).select("page_id", F.left("display_name", F.lit(length)).alias("head"))
-    d = documents.select("doc_id", F.left("text", F.lit(length)).alias("head"))
-    return p.join(d, "head").select("page_id", "doc_id")
+    """(page_id, doc_id): pages whose whole title begins a document; many to many. A page without a title matches nothing.
+
+    The first ``length`` characters only block the longer titles; shorter titles are joined by their own length.
+    """
+    p = accounts.where(F.length("display_name") > 0).select("page_id", F.col("display_name").alias("title"), F.length("display_name").alias("n"))
+    long = p.where(F.col("n") >= length).withColumn("head", F.left("title", F.lit(length)))
+    d = documents.where(F.length("text") >= length).select("doc_id", "text", F.left("text", F.lit(length)).alias("head"))
+    found = long.join(d, "head").where(F.startswith("text", "title")).select("page_id", "doc_id")
+    short = p.where(F.col("n") < length)
+    starts = documents.select("doc_id", F.left("text", F.lit(length - 1)).alias("start")).join(F.broadcast(short.select("n").distinct()), F.length("start") >= F.col("n"))
+    heads = starts.select("doc_id", F.left("start", F.col("n")).alias("title"))
+    return found.unionByName(short.join(heads, "title").select("page_id", "doc_id"))
 
 
 def follow_feed(events: DataFrame) -> DataFrame:

@@ -21,3 +21,15 @@ def test_doc_cooccurrence_keeps_frequent_and_rare_terms(spark, tmp_path):
     assert expected["hermits", "solitary"] == 1
     got = {(r["a"], r["b"]): r["weight"] for r in queries.doc_cooccurrence(spark, str(tmp_path)).collect()}
     assert got == expected
+
+
+def test_page_truth_compares_whole_titles_of_any_length(spark, tmp_path):
+    head = "thirty characters of one title"
+    titles = [head + " ends here", head, "short title", "é", "", "no such", head + " ends elsewhere"]
+    pages = [(i, "https://a.example/", f"<title>{t}</title>") for i, t in enumerate(titles)] + [(7, None, None)]
+    texts = [head + " ends here and goes on", head + " ends", head, "short title", "short titles", "short", "été", "", None]
+    table(spark, tmp_path, "pages", pages, "page_id long, url string, html string")
+    table(spark, tmp_path, "documents", list(enumerate(texts)), "doc_id long, text string")
+    expected = sorted((i, j) for i, t in enumerate(titles) for j, x in enumerate(texts) if t and x and x.startswith(t))
+    assert len(head) == 30
+    assert sorted(map(tuple, queries.page_truth(spark, str(tmp_path)).collect())) == expected
