@@ -119,8 +119,12 @@ def web_degree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_query("SELECT l_suppkey % 25 AS a, 25 + l_partkey % 25 AS b, count(*) AS weight FROM lineitem GROUP BY 1, 2", world=False)
 def link_relation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Suppliers and the parts they ship. The lowest bit of a node's id tells them apart: supplier s is 2s, part p is 2p + 1.
+
+    The SQL above folds both keys modulo 25, see the README.
+    """
     links = load_table(spark, sf_dir, "lineitem", ["l_suppkey", "l_partkey"])
-    return graphs.build_link_relation(links.select((F.col("l_suppkey") % 25).alias("src"), (25 + F.col("l_partkey") % 25).alias("dst")))
+    return graphs.build_link_relation(links.select((2 * F.col("l_suppkey")).alias("src"), (2 * F.col("l_partkey") + 1).alias("dst")))
 
 
 @_query("SELECT src, dst FROM follows")

@@ -33,3 +33,10 @@ def test_page_truth_compares_whole_titles_of_any_length(spark, tmp_path):
     expected = sorted((i, j) for i, t in enumerate(titles) for j, x in enumerate(texts) if t and x and x.startswith(t))
     assert len(head) == 30
     assert sorted(map(tuple, queries.page_truth(spark, str(tmp_path)).collect())) == expected
+
+
+def test_link_relation_keeps_every_supplier_and_part(spark, tmp_path):
+    links = [(1, 1), (1, 1), (26, 1), (1, 26), (51, 76), (None, 3), (3, None)]
+    table(spark, tmp_path, "lineitem", links, "l_suppkey long, l_partkey long")
+    expected = Counter((min(2 * s, 2 * p + 1), max(2 * s, 2 * p + 1)) for s, p in links if s and p)
+    assert {(r["a"], r["b"]): r["weight"] for r in queries.link_relation(spark, str(tmp_path)).collect()} == expected
