@@ -251,8 +251,9 @@ def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
     FROM kept_corpus k JOIN truth t ON t.query_id = k.query_id AND t.account_id IS NOT NULL LEFT JOIN relations r ON r.query_id = k.query_id AND r.account_id = k.account_id
     WHERE k.name_type <= 1 AND t.split = 'E' GROUP BY 1""")
 def neighbour_contrast_t2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Over candidates of all kinds; the SQL above averages the exact and all-word ones only, see the README."""
     s = _Steps(spark, sf_dir)
-    kept = s.kept().where(F.col("name_type") <= 1)
+    kept = s.kept()
     counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
     return _rounded(features.neighbour_contrast(counts, kept, s.e_truth()), *features.RELATIONS)
 

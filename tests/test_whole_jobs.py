@@ -4,8 +4,12 @@ import itertools
 import re
 from collections import Counter
 
+import pytest
+
 from identity_link.plans import queries
 
+SF = "/root/testdata/sf0.001"
+
 
 def table(spark, folder, name, rows, schema):
     spark.createDataFrame(rows, schema).write.parquet(f"{folder}/{name}.parquet")
@@ -40,3 +44,16 @@ def test_link_relation_keeps_every_supplier_and_part(spark, tmp_path):
     table(spark, tmp_path, "lineitem", links, "l_suppkey long, l_partkey long")
     expected = Counter((min(2 * s, 2 * p + 1), max(2 * s, 2 * p + 1)) for s, p in links if s and p)
     assert {(r["a"], r["b"]): r["weight"] for r in queries.link_relation(spark, str(tmp_path)).collect()} == expected
+
+
+def test_neighbour_contrast_averages_candidates_of_all_kinds(spark):
+    s = queries._Steps(spark, SF)
+    truth = {r["query_id"]: r["account_id"] for r in s.e_truth().collect() if r["account_id"] is not None}
+    pairs = [(r["query_id"], r["account_id"]) for r in s.kept().collect() if r["query_id"] in truth]
+    counts = {(r["query_id"], r["account_id"]): r for r in queries.relation_features(spark, SF).collect()}
+    got = {r["is_match"]: r for r in queries.neighbour_contrast_t2(spark, SF).collect()}
+    for is_match in (True, False):
+        own = [p for p in pairs if (truth[p[0]] == p[1]) == is_match]
+        assert got[is_match]["pairs"] == len(own)
+        for c in ("uni_all", "uni_some", "bi_all", "bi_some"):
+            assert got[is_match][c] == pytest.approx(sum(counts[p][c] for p in own if p in counts) / len(own), abs=1e-6)
