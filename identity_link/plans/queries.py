@@ -240,10 +240,9 @@ def relation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_query("SELECT r.query_id, r.account_id, uni_all, uni_some, bi_all, bi_some FROM relations r JOIN kept_corpus k USING (query_id, account_id) WHERE k.name_type <= 1")
 def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same counts by the other plan, for the stricter kinds."""
+    """The same counts by the other plan, for all kinds; the SQL above has the stricter kinds only, see the README."""
     s = _Steps(spark, sf_dir)
-    kept = s.kept().where(F.col("name_type") <= 1)
-    return features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support")
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support")
 
 
 @_query("""SELECT k.account_id = t.account_id AS is_match, count(*) AS pairs, round(avg(coalesce(uni_all, 0)), 6) AS uni_all, round(avg(coalesce(uni_some, 0)), 6) AS uni_some,

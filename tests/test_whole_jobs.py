@@ -57,3 +57,9 @@ def test_neighbour_contrast_averages_candidates_of_all_kinds(spark):
         assert got[is_match]["pairs"] == len(own)
         for c in ("uni_all", "uni_some", "bi_all", "bi_some"):
             assert got[is_match][c] == pytest.approx(sum(counts[p][c] for p in own if p in counts) / len(own), abs=1e-6)
+
+
+def test_support_plan_counts_all_kinds_as_the_profile_plan_does(spark):
+    by = [sorted(map(tuple, q(spark, SF).collect())) for q in (queries.relation_features, queries.relation_features_by_support)]
+    assert by[0] == by[1]
+    assert by[0]
