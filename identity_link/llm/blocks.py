@@ -11,6 +11,7 @@ the same hash exchange of the texts, which Spark reuses within a plan.
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Callable
 
 import numpy as np
@@ -19,6 +20,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 BLOCK_BYTES = 2_000_000
+#: Text whose keys one bucket gets; its task holds a few numbers for each key.
+BUCKET_BYTES = 8_000_000
+LEAST_BUCKETS = 16
+STEADY, MOST_GROWTH = 5_000, 16
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
@@ -36,9 +41,31 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
     sc.setCheckpointDir(folder)
 
 
-def block_count(docs: DataFrame, text_col: str, block_bytes: int = BLOCK_BYTES) -> int:
+def work_folder(spark: SparkSession, name: str) -> str:
+    """A fresh folder beside the checkpoints, which all executors share; see ``remove_folder``."""
+    ensure_checkpoint_dir(spark)
+    return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4().hex}"
+
+
+def remove_folder(spark: SparkSession, folder: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def layout(docs: DataFrame, text_col: str, block_bytes: int = BLOCK_BYTES) -> tuple[int, int]:
+    """(blocks, buckets) for these texts. Both follow the input, so neither a block nor a bucket grows with it beyond ``MOST_GROWTH`` times.
+
+    Messages number blocks x buckets (at most one for each key), so above ``STEADY`` blocks both sizes
+    rise with the input until they are ``MOST_GROWTH`` times as large.
+    """
     total = docs.agg(F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0)) + 64 * F.count(F.lit(1))).first()[0]
-    return max(1, math.ceil(total / block_bytes))
+    grown = min(MOST_GROWTH, max(1.0, total / block_bytes / STEADY))
+    return max(1, math.ceil(total / (block_bytes * grown))), share_count(total, BUCKET_BYTES * grown)
+
+
+def share_count(total: float, share: float) -> int:
+    """Shares of ``share`` that ``total`` needs, some at least."""
+    return max(LEAST_BUCKETS, math.ceil(total / share))
 
 
 def with_block(docs: DataFrame, n: int, id_col: str = "doc_id", text_col: str | None = "text") -> DataFrame:
@@ -47,10 +74,6 @@ def with_block(docs: DataFrame, n: int, id_col: str = "doc_id", text_col: str |
     return docs.withColumn("block", F.pmod(key, F.lit(n)).cast("int"))
 
 
-def bucket_count(spark: SparkSession) -> int:
-    return max(16, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
-
-
 MESSAGE = "bucket int, block int, kind int, keys binary, numbers binary"
 
 

@@ -12,18 +12,26 @@ extended until the counts exceed the loss. Rare tokens are indexed singly, frequ
 of classes grows with the band's sizes (``classes``), so the pairs stay linear in the set. Bands of
 short sets index single tokens only.
 
-Documents that share an entry are candidates. Each is first verified against the most central one of the entry (the one with fewest
+The texts are read in one exchange. Sets without an entry can reach no other set, so they end there; the others are written once,
+packed, without the tokens that no other document has, and all later steps read that table, dealt to cells by node.
+
+Sets that share an entry are candidates. Each is first verified against the most central one of the entry (the one with fewest
 tokens of its own). What that links is contracted; entries all of whose members are then in one component need nothing more. In
-the others the members outside the entry's main component travel, once each, to the blocks that hold
-other members, and are verified there against those of other components. So no link between components is lost, while a group of
+the others the members outside the entry's main component travel, once each, to the cells where a member of another component
+is large and common enough to reach them, and are verified there. So no link between components is lost, while a group of
 thousands of near copies costs a few verifications a member and no list of its pairs.
 
+A node is a set, named by a 64-bit digest, not by a row's id: rows that repeat an id with different texts are separate and each finds
+its own links. Sets whose digests agree but whose second digests differ are kept apart. Shingles are compared by 64-bit fingerprints,
+of which two in a pair of sets of 1000 collide with a chance of 5e-14.
+
 Frequencies, entries and representatives go through packed block messages (see ``blocks``). Null text, text without
 words and rows with a null id link with nothing. Empty tables are fine; extra columns are not read.
 """
 
 from __future__ import annotations
 
+import math
 from fractions import Fraction
 
 import numpy as np
@@ -36,7 +44,8 @@ from identity_link.llm.components import components
 from identity_link.llm.textkit import Words, chunks, gram_hashes, mix
 
 TOKEN_BITS = 40
-SET_BITS = 48
+CELL_BYTES = 1_500_000
+ENTRIES_A_BUCKET = 250_000
 FIRST_PAIRED = 48
 BAND = 108
 _P, _Q, _S = (np.uint64(x) for x in (0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5))
@@ -59,11 +68,11 @@ def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
     return out
 
 
-def set_digest(tokens: np.ndarray) -> np.uint64:
+def set_digest(tokens: np.ndarray, seed: np.uint64) -> np.uint64:
     """A fingerprint of a whole set; 0 for the empty set."""
     if not len(tokens):
         return np.uint64(0)
-    total = np.append(mix(tokens ^ _P), np.uint64(len(tokens) * int(_Q) % 2**64))
+    total = np.append(mix(tokens ^ seed), np.uint64(len(tokens) * int(_Q) % 2**64))
     return mix(total.sum(dtype=np.uint64, keepdims=True))[0]
 
 
@@ -136,8 +145,12 @@ def _rank(ids: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     return ids.fill_null(0).cast(pa.int64()).to_numpy(zero_copy_only=False).view(np.uint64) ^ _SIGN, ~np.asarray(ids.is_null())
 
 
-def _ids(rank: np.ndarray) -> pa.Array:
-    return pa.array((rank ^ _SIGN).view(np.int64))
+def _signed(a: np.ndarray, known: np.ndarray | None = None) -> pa.Array:
+    return pa.array(a.view(np.int64), pa.int64(), mask=None if known is None else ~known)
+
+
+def _unsigned(column: pa.ChunkedArray) -> np.ndarray:
+    return column.combine_chunks().cast(pa.int64()).to_numpy(zero_copy_only=False).view(np.uint64)
 
 
 def _distinct_min(keys: np.ndarray, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -150,8 +163,8 @@ def _distinct_min(keys: np.ndarray, numbers: np.ndarray) -> tuple[np.ndarray, np
 
 
 def _first_answers(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
-    """Kind 0: the smallest id of a set; kind 1: the document frequency of a token."""
-    return (np.minimum if kind == 0 else np.add).reduceat(numbers[0, order], starts)
+    """Kind 0: the smallest id of a set; kind 1: the document frequency of a token; kind 2: the smallest second digest of a set."""
+    return (np.add if kind == 1 else np.minimum).reduceat(numbers[0, order], starts)
 
 
 def _leader(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
@@ -163,7 +176,7 @@ def _leader(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarra
 
 
 def _main(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray) -> np.ndarray:
-    """The label that is commonest in one block, of each entry with several labels; else NONE."""
+    """The label that is commonest in one cell, of each entry with several labels; else NONE."""
     v = numbers[:, order]
     group = np.repeat(np.arange(len(starts)), np.diff(starts, append=v.shape[1]))
     best = np.lexsort((v[2], ~v[3], group))[starts]
@@ -179,10 +192,11 @@ class _Sets:
         self.sets = shingle_sets(table["text"], k)
         self.sizes = np.array([len(s) for s in self.sets])
         self.live = self.known & (self.sizes > 0)
-        self.digest = np.array([set_digest(s) for s in self.sets], np.uint64)
+        self.digest = np.array([set_digest(s, _P) for s in self.sets], np.uint64)
+        self.second = np.array([set_digest(s, _S) for s in self.sets], np.uint64)
 
-    def digests(self) -> tuple[np.ndarray, np.ndarray]:
-        return _distinct_min(self.digest[self.live], self.rank[self.live])
+    def digests(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return _distinct_min(self.digest[self.live], numbers[self.live])
 
     def tokens(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct truncated tokens and in how many documents each is."""
@@ -191,107 +205,197 @@ class _Sets:
         return np.unique(np.concatenate(own), return_counts=True) if own else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
 
 
-def link(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, threshold: Fraction = Fraction(3, 4), frequent: int = 32, block_bytes: int = blocks.BLOCK_BYTES) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest id reachable over links, itself included)."""
+def _ask(table: pa.Table, k: int, buckets: int) -> pa.Table:
+    own = _Sets(table, k)
+    tokens, n = own.tokens()
+    return pa.concat_tables(
+        [
+            blocks.messages(own.block, 0, *own.digests(own.rank), buckets),
+            blocks.messages(own.block, 1, tokens, n, buckets, TOKEN_BITS),
+            blocks.messages(own.block, 2, *own.digests(own.second), buckets),
+        ]
+    )
+
+
+BASE = "doc_id long, text_hash long, n long, node long, low long, kept int, n_entries int, entries binary, own_band binary, tokens binary"
+
+
+def _index(table: pa.Table, answers: pa.Table, k: int, threshold: Fraction, frequent: int, buckets: int) -> pa.Table:
+    """One row a document; the first row of a set's smallest id also carries the set and its entries."""
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
+    names = [x.split()[0] for x in BASE.split(", ")]
+    if not table.num_rows:
+        return pa.table([pa.array([], t) for t in kinds], names=names)
+    own = _Sets(table, k)
+    keys, _ = own.digests(own.rank)
+    got = [blocks.aligned(keys, blocks.read_answers(answers, kind, blocks.unpack_numbers), buckets, np.uint64) for kind in (0, 2)]
+    tokens, _ = own.tokens()
+    df_of = blocks.aligned(tokens, blocks.read_answers(answers, 1, blocks.unpack_numbers), buckets, np.uint64)
+    low, node = own.rank.copy(), own.digest.copy()
+    at = np.searchsorted(keys, own.digest[own.live])
+    low[own.live] = got[0][at]
+    odd = own.live.copy()
+    odd[own.live] = got[1][at] != own.second[own.live]
+    # another set has the same digest: such documents go by both digests, each for itself
+    node[odd] = mix(own.digest[odd] ^ own.second[odd])
+    low[odd] = own.rank[odd]
+    cut = np.uint64(64 - TOKEN_BITS)
+    packed: list[tuple] = []
+    done: set[int] = set()
+    for i, tokens_i in enumerate(own.sets):
+        if not own.live[i] or low[i] != own.rank[i] or int(node[i]) in done:
+            packed.append((None, None, None, None, None))
+            continue
+        done.add(int(node[i]))
+        own_df = df_of[np.searchsorted(tokens, tokens_i >> cut << cut)]
+        e, small = entries(tokens_i, own_df, threshold, frequent)
+        shared = tokens_i[own_df > 1]
+        packed.append((len(shared), len(e), e.tobytes(), np.packbits(small).tobytes(), blocks.pack_sorted(shared)) if len(e) else (None, None, None, None, None))
+    cols = [pa.array(c, t) for c, t in zip(zip(*packed, strict=True), kinds[5:], strict=True)]
+    return pa.table([table["doc_id"].combine_chunks(), table["text_hash"].combine_chunks(), pa.array(own.sizes, pa.int64()), _signed(node, own.live), _signed(low ^ _SIGN, own.live), *cols], names=names)
+
+
+def link(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, threshold: Fraction = Fraction(3, 4), frequent: int = 32, block_bytes: int = blocks.BLOCK_BYTES, cell_bytes: int = CELL_BYTES) -> DataFrame:
+    """doc_id, n_shingles, component_id (smallest id reachable over links, itself included), text_hash (of the text, to tell rows that repeat an id)."""
     spark = df.sparkSession
-    blocks.ensure_checkpoint_dir(spark)
-    buckets = blocks.bucket_count(spark)
-    n_blocks = blocks.block_count(df, text_col, block_bytes)
-    docs = blocks.with_block(df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), n_blocks)
-
-    def ask(table: pa.Table) -> pa.Table:
-        own = _Sets(table, k)
-        keys, low = own.digests()
-        tokens, n = own.tokens()
-        return pa.concat_tables([blocks.messages(own.block, 0, keys, low, buckets), blocks.messages(own.block, 1, tokens, n, buckets, TOKEN_BITS)])
-
-    def index(table: pa.Table, answers: pa.Table) -> pa.Table:
-        names = ["doc_id", "block", "n", "rep", "single", "entries", "own_band"]
-        if not table.num_rows:
-            return pa.table([pa.array([], t) for t in (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())], names=names)
-        own = _Sets(table, k)
-        keys, _ = own.digests()
-        low = blocks.aligned(keys, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)
-        tokens, _ = own.tokens()
-        df_of = blocks.aligned(tokens, blocks.read_answers(answers, 1, blocks.unpack_numbers), buckets, np.uint64)
-        rep = own.rank.copy()
-        rep[own.live] = low[np.searchsorted(keys, own.digest[own.live])]
-        cut = np.uint64(64 - TOKEN_BITS)
-        packed: list[tuple] = []
-        done: set[int] = set()
-        for i, tokens_i in enumerate(own.sets):
-            if not own.live[i] or rep[i] != own.rank[i] or int(rep[i]) in done:
-                packed.append((None, None, None))
-                continue
-            done.add(int(rep[i]))
-            own_df = df_of[np.searchsorted(tokens, tokens_i >> cut << cut)]
-            e, small = entries(tokens_i, own_df, threshold, frequent)
-            packed.append((int((own_df == 1).sum()), e.tobytes(), np.packbits(small).tobytes()) if len(e) else (None, None, None))
-        cols = [pa.array(c, t) for c, t in zip(zip(*packed, strict=True), (pa.int64(), pa.binary(), pa.binary()), strict=True)]
-        return pa.table([table["doc_id"].combine_chunks(), table["block"].combine_chunks(), pa.array(own.sizes, pa.int64()), _ids(rep), *cols], names=names)
-
-    answers = blocks.answered(docs.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _first_answers)
-    base = docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(index, "doc_id long, block int, n long, rep long, single long, entries binary, own_band binary").checkpoint()
-    indexed = base.where(F.col("entries").isNotNull()).select("doc_id", "block", "n", "single", "entries", "own_band")
-
-    first = _star_pairs(indexed, buckets)
-    links = verified(docs, first, n_blocks, k, threshold).checkpoint()
+    folder = blocks.work_folder(spark, "links")
+    n_blocks, buckets = blocks.layout(df, text_col, block_bytes)
+    text = F.col(text_col).cast("string")
+    docs = blocks.with_block(df.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("text_hash"), text.alias("text")), n_blocks)
+
+    sent = docs.groupBy("block").applyInArrow(lambda table: _ask(table, k, buckets), blocks.MESSAGE)
+    answers = blocks.answered(sent, _first_answers)
+    found = docs.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(lambda table, told: _index(table, told, k, threshold, frequent, buckets), BASE)
+    found.write.parquet(f"{folder}/base")
+    base = spark.read.parquet(f"{folder}/base")
+
+    indexed = base.where(F.col("entries").isNotNull())
+    n_tokens, n_entries = indexed.agg(F.coalesce(F.sum("kept"), F.lit(0)), F.coalesce(F.sum("n_entries"), F.lit(0))).first()
+    cells = max(1, math.ceil(8 * (n_tokens + n_entries) / cell_bytes))
+    buckets = blocks.share_count(n_entries, ENTRIES_A_BUCKET)
+    cell = F.pmod(F.xxhash64("node"), F.lit(cells)).cast("int").alias("cell")
+    sets = indexed.select("node", cell, "n", "kept", "entries", "own_band", "tokens")
+
+    first = _star_pairs(sets.select("node", "cell", "n", "kept", "entries", "own_band"), buckets).checkpoint()
+    links = verified(sets.select("node", "cell", "n", "kept", "tokens"), first, threshold).checkpoint()
     labels = components(links).checkpoint()
-    more = _crossing(docs, indexed, labels, buckets, n_blocks, k, threshold).checkpoint()
+    met = first.select(F.col("a").alias("node")).union(first.select("b")).distinct()
+    labelled = sets.drop("own_band").join(met, "node", "left_semi").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    more = _crossing(labelled, buckets, threshold).checkpoint()
     if more.limit(1).count():
         labels = components(links.unionByName(more)).checkpoint()
-    out = base.join(labels.withColumnRenamed("node", "rep"), "rep", "left")
+    lowest = indexed.select("node", "low").join(labels, "node")
+    least = lowest.groupBy("label").agg(F.min("low").alias("least"))
+    out = base.select("doc_id", "text_hash", "n", "node", "low").join(labels.join(least, "label").select("node", "least"), "node", "left")
     known = F.col("doc_id").isNotNull()
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(known, F.coalesce("label", "rep")).alias("component_id"))
+    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.when(known, F.coalesce("least", "low", "doc_id")).alias("component_id"), "text_hash").checkpoint()
+    blocks.remove_folder(spark, folder)
+    return out
 
 
 def _members(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    """All index entries of a block's rows, and the row of each."""
+    """All index entries of a cell's rows, and the row of each."""
     own = [np.frombuffer(e.as_py(), np.uint64) for e in table["entries"]]
     return np.concatenate(own), np.repeat(np.arange(len(own)), [len(e) for e in own])
 
 
 def _star_pairs(indexed: DataFrame, buckets: int) -> DataFrame:
-    """(a, b, block of b): each indexed document with the most central one of each of its entries."""
+    """(a, b, cell of b): each indexed set with the most central one of each of its entries."""
 
-    def reduced(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Sorted distinct keys, their (foreign band?, own tokens, rank) minima; all keys and their rows' ranks."""
+    def reduced(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Sorted distinct keys, their (foreign band?, own tokens, node) minima; all keys and their rows' nodes."""
         keys, row = _members(table)
-        rank, single = _rank(table["doc_id"])[0], table["single"].to_numpy().astype(np.uint64)
+        node = _unsigned(table["node"])
+        single = (table["n"].to_numpy() - table["kept"].to_numpy()).astype(np.uint64)
         small = np.concatenate([np.unpackbits(np.frombuffer(b.as_py(), np.uint8))[: len(e.as_py()) // 8] for b, e in zip(table["own_band"], table["entries"], strict=True)])
-        order = np.lexsort((rank[row], single[row], keys))
+        order = np.lexsort((node[row], single[row], keys))
         sorted_keys = keys[order]
         first = np.flatnonzero(np.concatenate(([True], sorted_keys[1:] != sorted_keys[:-1])))
         foreign = np.minimum.reduceat(1 - small[order].astype(np.uint64), first)
         best = row[order][first]
-        return sorted_keys[first], np.stack([foreign, single[best], rank[best]]), keys, rank[row], row
+        return sorted_keys[first], np.stack([foreign, single[best], node[best]]), keys, node[row]
 
     def ask(table: pa.Table) -> pa.Table:
         own, numbers, *_ = reduced(table)
-        return blocks.messages(table["block"][0].as_py(), 0, own, numbers, buckets)
+        return blocks.messages(table["cell"][0].as_py(), 0, own, numbers, buckets)
 
     def pairs(table: pa.Table, answers: pa.Table) -> pa.Table:
-        names = ["a", "b", "block"]
+        names = ["a", "b", "cell"]
         if not table.num_rows:
             return pa.table([pa.array([], t) for t in (pa.int64(), pa.int64(), pa.int32())], names=names)
-        own, _, keys, b, _ = reduced(table)
+        own, _, keys, b = reduced(table)
         lead = blocks.aligned(own, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)[np.searchsorted(own, keys)]
         use = (lead != b) & (lead != NONE)
         found = np.unique(np.stack([lead[use], b[use]]), axis=1) if use.any() else np.zeros((2, 0), np.uint64)
-        return pa.table([_ids(found[0]), _ids(found[1]), pa.array(np.full(found.shape[1], table["block"][0].as_py()), pa.int32())], names=names)
+        return pa.table([_signed(np.ascontiguousarray(found[0])), _signed(np.ascontiguousarray(found[1])), pa.array(np.full(found.shape[1], table["cell"][0].as_py()), pa.int32())], names=names)
+
+    lead = blocks.answered(indexed.groupBy("cell").applyInArrow(ask, blocks.MESSAGE), _leader, columns=3).withColumnRenamed("block", "cell")
+    return indexed.groupBy("cell").cogroup(lead.groupBy("cell")).applyInArrow(pairs, "a long, b long, cell int")
+
+
+def _feasible(n: np.ndarray, most: np.ndarray, size, most_other, threshold: Fraction) -> np.ndarray:
+    """Whether sets of these sizes, of whose tokens so many occur in other documents, can reach the threshold."""
+    return np.minimum(most, most_other) >= overlap(n.astype(np.int64), np.asarray(size, np.int64), threshold)
+
 
-    lead = blocks.answered(indexed.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _leader, columns=3)
-    return indexed.groupBy("block").cogroup(lead.groupBy("block")).applyInArrow(pairs, "a long, b long, block int").checkpoint()
+def _reaches(x: np.ndarray, y: np.ndarray, m: int, n: int, threshold: Fraction) -> bool:
+    """Sets of m and n tokens, of which x and y (sorted) are the ones that other documents have."""
+    if len(x) > len(y):
+        x, y = y, x
+    if not len(x):
+        return False
+    at = np.searchsorted(y, x)
+    at[at == len(y)] = 0
+    both = int((y[at] == x).sum())
+    return threshold.denominator * both >= threshold.numerator * (m + n - both)
 
 
-def _crossing(docs: DataFrame, indexed: DataFrame, labels: DataFrame, buckets: int, n_blocks: int, k: int, threshold: Fraction) -> DataFrame:
+def fresh(df: DataFrame) -> DataFrame:
+    """The same columns as new attributes, so that a plan can group them with the table they come from."""
+    return df.select(*(F.col(c).alias(c) for c in df.columns))
+
+
+def verified(sets: DataFrame, pairs: DataFrame, threshold: Fraction) -> DataFrame:
+    """The pairs (a, b) whose sets reach the threshold. The sets of a go to the cells of b, once each."""
+
+    def compare(table: pa.Table, mail: pa.Table) -> pa.Table:
+        links: list[tuple[int, int]] = []
+        if table.num_rows and mail.num_rows:
+            is_set = np.asarray(mail["b"].is_null())
+            posted, wanted = mail.filter(pa.array(is_set)), mail.filter(pa.array(~is_set))
+            place = {d: i for i, d in enumerate(table["node"].to_pylist())}
+            sent = {a: i for i, a in enumerate(posted["a"].to_pylist())}
+            a, b = wanted["a"].to_numpy(), wanted["b"].to_numpy()
+            at_a, at_b = np.array([sent[x] for x in a.tolist()], np.int64), np.array([place[x] for x in b.tolist()], np.int64)
+            n_a, n_b = posted["n"].to_numpy()[at_a], table["n"].to_numpy()[at_b]
+            can = np.flatnonzero(_feasible(n_a, posted["kept"].to_numpy()[at_a], n_b, table["kept"].to_numpy()[at_b], threshold))
+            can = can[np.argsort(at_b[can], kind="stable")]
+            others: dict[int, np.ndarray] = {}
+            now, own = -1, np.zeros(0, np.uint64)
+            for p in can.tolist():
+                if at_b[p] != now:
+                    now = int(at_b[p])
+                    own = blocks.unpack_sorted(table["tokens"][now].as_py())
+                x = int(at_a[p])
+                if x not in others:
+                    others[x] = blocks.unpack_sorted(posted["tokens"][x].as_py())
+                if _reaches(own, others[x], int(n_b[p]), int(n_a[p]), threshold):
+                    links.append((int(a[p]), int(b[p])))
+        left, right = zip(*links, strict=True) if links else ((), ())
+        return pa.table([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
+
+    posted = pairs.select("a", F.col("cell").alias("to")).distinct().join(sets.withColumnRenamed("node", "a"), "a")
+    mail = posted.select(F.col("to").alias("cell"), "a", F.lit(None).cast("long").alias("b"), "n", "kept", "tokens")
+    mail = fresh(mail.unionByName(pairs.select("cell", "a", "b"), allowMissingColumns=True))
+    return sets.groupBy("cell").cogroup(mail.groupBy("cell")).applyInArrow(compare, "a long, b long")
+
+
+def _crossing(labelled: DataFrame, buckets: int, threshold: Fraction) -> DataFrame:
     """Links (a, b) between different components: at least one for any two components that have one."""
-    labelled = indexed.join(labels, F.col("doc_id") == F.col("node"), "left").select("doc_id", "block", "n", "single", "entries", F.coalesce("label", "doc_id").alias("label")).checkpoint()
-    cut = np.uint64(64 - SET_BITS)
 
     def ask(table: pa.Table) -> pa.Table:
         keys, row = _members(table)
-        label = _rank(table["label"])[0][row]
+        label = _unsigned(table["label"])[row]
         order = np.lexsort((label, keys))
         keys, label = keys[order], label[order]
         new = np.concatenate(([True], keys[1:] != keys[:-1]))
@@ -301,154 +405,88 @@ def _crossing(docs: DataFrame, indexed: DataFrame, labels: DataFrame, buckets: i
         own_label, own_key = label[run], np.cumsum(new)[run] - 1
         top = np.lexsort((own_label, ~length, own_key))[np.searchsorted(own_key, np.arange(len(first)))]
         numbers = np.stack([label[first], label[np.append(first[1:], len(keys)) - 1], own_label[top], length[top]])
-        return blocks.messages(table["block"][0].as_py(), 0, keys[first], numbers, buckets)
+        return blocks.messages(table["cell"][0].as_py(), 0, keys[first], numbers, buckets)
 
     def travellers(table: pa.Table, answers: pa.Table) -> pa.Table:
-        """Kind 0: the block's keys of entries with several labels; kind 1: its documents outside the main one of each."""
+        """Kind 0: the cell's keys of entries with several labels, with what their members can share; kind 1: its sets outside the main label of each."""
         if not table.num_rows:
             return blocks.message_table([])
         keys, row = _members(table)
-        own = np.unique(keys)
+        order = np.argsort(keys, kind="stable")
+        keys, row = keys[order], row[order]
+        first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
+        own = keys[first]
         main = blocks.aligned(own, blocks.read_answers(answers, 0, blocks.unpack_numbers), buckets, np.uint64)
-        here = own[main != NONE]
+        label, node = _unsigned(table["label"])[row], _unsigned(table["node"])[row]
+        n, kept = (table[c].to_numpy()[row].astype(np.uint64) for c in ("n", "kept"))
+        low_label, top_label = np.minimum.reduceat(label, first), np.maximum.reduceat(label, first)
+        here = np.stack([np.minimum.reduceat(n, first), np.maximum.reduceat(kept, first), np.where(low_label == top_label, low_label, NONE)])
+        several = main != NONE
         m = main[np.searchsorted(own, keys)]
-        away = np.flatnonzero((m != NONE) & (m != _rank(table["label"])[0][row]))
-        away = away[np.argsort(keys[away], kind="stable")]
-        block = table["block"][0].as_py()
-        return pa.concat_tables([blocks.messages(block, 0, here, None, buckets), blocks.messages(block, 1, keys[away], _rank(table["doc_id"])[0][row[away]], buckets)])
+        away = np.flatnonzero((m != NONE) & (m != label))
+        cell = table["cell"][0].as_py()
+        return pa.concat_tables([blocks.messages(cell, 0, own[several], here[:, several], buckets), blocks.messages(cell, 1, keys[away], np.stack([n[away], kept[away], label[away], node[away]]), buckets)])
 
     def routes(table: pa.Table) -> pa.Table:
-        """Which documents must visit which block, by this bucket's entries."""
-        held: list[tuple[np.ndarray, int]] = []
+        """Which sets must visit which cell, by this bucket's entries."""
+        held: list[tuple[np.ndarray, np.ndarray, int]] = []
         moving: list[tuple[np.ndarray, np.ndarray]] = []
-        for kind, block, keys, numbers in zip(*(table[c].to_pylist() for c in ("kind", "block", "keys", "numbers")), strict=True):
+        for kind, cell, keys, numbers in zip(*(table[c].to_pylist() for c in ("kind", "block", "keys", "numbers")), strict=True):
             if kind == 0:
-                held.append((blocks.unpack_sorted(keys), block))
+                held.append((blocks.unpack_sorted(keys), blocks.unpack_numbers(numbers).reshape(3, -1), cell))
             else:
-                moving.append((blocks.unpack_sorted(keys), blocks.unpack_numbers(numbers)))
+                moving.append((blocks.unpack_sorted(keys), blocks.unpack_numbers(numbers).reshape(4, -1)))
         out = []
         if moving:
-            k1, x = (np.concatenate(c) for c in zip(*moving, strict=True))
+            k1, x = np.concatenate([m[0] for m in moving]), np.concatenate([m[1] for m in moving], axis=1)
             order = np.argsort(k1, kind="stable")
-            k1, x = k1[order], x[order]
-            for keys, block in held:  # one block at a time bounds the memory
+            k1, x = k1[order], x[:, order]
+            for keys, there, cell in held:  # one cell at a time bounds the memory
                 lo, hi = np.searchsorted(k1, keys, side="left"), np.searchsorted(k1, keys, side="right")
                 n = hi - lo
                 at = np.repeat(lo - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
-                visit = np.unique(x[at])
+                by = np.repeat(np.arange(len(keys)), n)
+                can = (x[2, at] != there[2, by]) & _feasible(there[0, by], there[1, by].astype(np.int64), x[0, at], x[1, at].astype(np.int64), threshold)
+                visit = np.unique(x[3, at[can]])
                 if len(visit):
-                    out.append((0, block, 0, blocks.pack_sorted(visit), None))
+                    out.append((0, cell, 0, blocks.pack_sorted(visit), None))
         return blocks.message_table(out)
 
     def visitors(table: pa.Table) -> pa.Table:
-        ids = np.unique(np.concatenate([blocks.unpack_sorted(v.as_py()) for v in table["keys"]]))
-        return pa.table([_ids(ids), pa.array(np.full(len(ids), table["block"][0].as_py()), pa.int32())], names=["doc_id", "to"])
-
-    def post(table: pa.Table, asked: pa.Table) -> pa.Table:
-        """The travellers' sets, to each block they visit."""
-        out: list[tuple] = []
-        if table.num_rows and asked.num_rows:
-            to, at = _targets(asked)
-            for d, tokens in _sets_of(table, list(to), k):
-                row = at[d]
-                packed = blocks.pack_sorted(np.unique(tokens >> cut))
-                out += [(t, d, *(asked[c][row].as_py() for c in ("label", "n", "single", "entries")), packed) for t in to[d]]
-        cols = list(zip(*out, strict=True)) if out else [[]] * 7
-        types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
-        return pa.table([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["block", "doc_id", "label", "n", "single", "entries", "tokens"])
-
-    def meet(table: pa.Table, mail: pa.Table) -> pa.Table:
+        nodes = np.unique(np.concatenate([blocks.unpack_sorted(v.as_py()) for v in table["keys"]]))
+        return pa.table([_signed(nodes), pa.array(np.full(len(nodes), table["block"][0].as_py()), pa.int32())], names=["node", "to"])
+
+    def meet(table: pa.Table, guests: pa.Table) -> pa.Table:
         links: list[tuple[int, int]] = []
-        inside = np.asarray(mail["tokens"].is_null()) if mail.num_rows else np.zeros(0, bool)
-        if table.num_rows and inside.any() and not inside.all():
-            local, guests = mail.filter(pa.array(inside)), mail.filter(pa.array(~inside))
-            keys, row = _members(local)
+        if table.num_rows and guests.num_rows:
+            keys, row = _members(table)
             order = np.argsort(keys, kind="stable")
             keys, row = keys[order], row[order]
-            label, n, single, ids = (local[c].to_numpy() for c in ("label", "n", "single", "doc_id"))
-            todo: list[tuple[int, np.ndarray]] = []
+            label, n, kept, nodes = (table[c].to_numpy() for c in ("label", "n", "kept", "node"))
+            sets: dict[int, np.ndarray] = {}
             for g in range(guests.num_rows):
                 e = np.frombuffer(guests["entries"][g].as_py(), np.uint64)
                 lo, hi = np.searchsorted(keys, e, side="left"), np.searchsorted(keys, e, side="right")
                 hit = np.unique(np.concatenate([row[a:b] for a, b in zip(lo, hi, strict=True) if b > a] or [row[:0]]))
-                size, own = guests["n"][g].as_py(), guests["single"][g].as_py()
-                most = np.minimum(n[hit] - single[hit], size - own)
-                hit = hit[(label[hit] != guests["label"][g].as_py()) & (most >= overlap(n[hit], size, threshold))]
-                if len(hit):
-                    todo.append((g, hit))
-            wanted = np.unique(np.concatenate([h for _, h in todo])) if todo else []
-            sets = {d: np.unique(t >> cut) for d, t in _sets_of(table, ids[wanted].tolist(), k)} if len(wanted) else {}
-            for g, hit in todo:
+                size = guests["n"][g].as_py()
+                hit = hit[(label[hit] != guests["label"][g].as_py()) & _feasible(n[hit], kept[hit], size, guests["kept"][g].as_py(), threshold)]
+                if not len(hit):
+                    continue
                 other, joined = blocks.unpack_sorted(guests["tokens"][g].as_py()), set()
                 for i in hit.tolist():
-                    if label[i] not in joined and _reaches(sets[int(ids[i])], other, threshold):
+                    if label[i] in joined:
+                        continue
+                    if i not in sets:
+                        sets[i] = blocks.unpack_sorted(table["tokens"][i].as_py())
+                    if _reaches(sets[i], other, int(n[i]), size, threshold):
                         joined.add(label[i])
-                        links.append((guests["doc_id"][g].as_py(), int(ids[i])))
-        a, b = zip(*links, strict=True) if links else ((), ())
-        return pa.table([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-    main = blocks.answered(labelled.groupBy("block").applyInArrow(ask, blocks.MESSAGE), _main, columns=4)
-    sent = labelled.groupBy("block").cogroup(main.groupBy("block")).applyInArrow(travellers, blocks.MESSAGE)
-    visits = sent.groupBy("bucket").applyInArrow(routes, blocks.MESSAGE).groupBy("block").applyInArrow(visitors, "doc_id long, to int")
-    asked = labelled.join(visits, "doc_id").select("doc_id", "block", "to", "label", "n", "single", "entries")
-    row = "block int, doc_id long, label long, n long, single long, entries binary, tokens binary"
-    mail = docs.groupBy("block").cogroup(asked.groupBy("block")).applyInArrow(post, row)
-    mail = mail.unionByName(labelled.withColumn("tokens", F.lit(None).cast("binary")))
-    return docs.groupBy("block").cogroup(mail.groupBy("block")).applyInArrow(meet, "a long, b long")
-
-
-def _targets(asked: pa.Table) -> tuple[dict[int, list[int]], dict[int, int]]:
-    """The blocks that each document goes to, and a row that holds it."""
-    to: dict[int, list[int]] = {}
-    at: dict[int, int] = {}
-    for i, (d, t) in enumerate(zip(asked["doc_id"].to_pylist(), asked["to"].to_pylist(), strict=True)):
-        to.setdefault(d, []).append(t)
-        at[d] = i
-    return to, at
-
-
-def _sets_of(table: pa.Table, ids: list[int], k: int):
-    """(id, tokens) of some documents of a block."""
-    place = {d: i for i, d in enumerate(table["doc_id"].to_pylist())}
-    texts = table["text"].combine_chunks().take(pa.array([place[d] for d in ids], pa.int64()))
-    return zip(ids, shingle_sets(texts, k), strict=True)
-
-
-def _reaches(x: np.ndarray, y: np.ndarray, threshold: Fraction) -> bool:
-    both = len(x) + len(y) - len(np.union1d(x, y))
-    return threshold.denominator * both >= threshold.numerator * (len(x) + len(y) - both)
-
-
-def verified(docs: DataFrame, pairs: DataFrame, n_blocks: int, k: int, threshold: Fraction) -> DataFrame:
-    """The pairs (a, b) whose sets reach the threshold. The sets of a go to the blocks of b, once each."""
-    wanted = blocks.with_block(pairs.select(F.col("a").alias("doc_id"), F.col("block").alias("to")).distinct(), n_blocks, "doc_id", None)
-    cut = np.uint64(64 - SET_BITS)
-
-    def post(table: pa.Table, asked: pa.Table) -> pa.Table:
-        out: list[tuple] = []
-        if table.num_rows and asked.num_rows:
-            to, _ = _targets(asked)
-            for d, tokens in _sets_of(table, list(to), k):
-                packed = blocks.pack_sorted(np.unique(tokens >> cut))
-                out += [(t, d, None, packed) for t in to[d]]
-        cols = list(zip(*out, strict=True)) if out else [[]] * 4
-        return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["block", "a", "b", "tokens"])
-
-    def compare(table: pa.Table, mail: pa.Table) -> pa.Table:
-        links: list[tuple[int, int]] = []
-        if table.num_rows and mail.num_rows:
-            sent = {a: t for a, t in zip(mail["a"].to_pylist(), mail["tokens"].to_pylist(), strict=True) if t is not None}
-            todo: dict[int, list[int]] = {}
-            for a, b in zip(mail["a"].to_pylist(), mail["b"].to_pylist(), strict=True):
-                if b is not None:
-                    todo.setdefault(b, []).append(a)
-            for b, tokens in _sets_of(table, list(todo), k):
-                own = np.unique(tokens >> cut)
-                links += [(a, b) for a in todo[b] if _reaches(own, blocks.unpack_sorted(sent[a]), threshold)]
+                        links.append((guests["node"][g].as_py(), int(nodes[i])))
         a, b = zip(*links, strict=True) if links else ((), ())
         return pa.table([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    schema = "block int, a long, b long, tokens binary"
-    mail = docs.groupBy("block").cogroup(wanted.groupBy("block")).applyInArrow(post, schema)
-    mail = mail.unionByName(pairs.select("block", "a", "b", F.lit(None).cast("binary").alias("tokens")))
-    return docs.groupBy("block").cogroup(mail.groupBy("block")).applyInArrow(compare, "a long, b long")
+    main = blocks.answered(labelled.groupBy("cell").applyInArrow(ask, blocks.MESSAGE), _main, columns=4)
+    sent = labelled.groupBy("cell").cogroup(main.withColumnRenamed("block", "cell").groupBy("cell")).applyInArrow(travellers, blocks.MESSAGE)
+    visits = sent.groupBy("bucket").applyInArrow(routes, blocks.MESSAGE).groupBy("block").applyInArrow(visitors, "node long, to int")
+    guests = labelled.drop("cell").join(visits, "node").withColumnRenamed("to", "cell")
+    guests = fresh(guests)
+    return labelled.groupBy("cell").cogroup(guests.groupBy("cell")).applyInArrow(meet, "a long, b long")

@@ -74,8 +74,7 @@ def _sums(kind: int, order: np.ndarray, starts: np.ndarray, numbers: np.ndarray)
 def score(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_id_col: str = "doc_id", good: str = "quality = 1", weight: float = 0.6, added: float = 0.1, block_bytes: int = 2 * blocks.BLOCK_BYTES) -> DataFrame:
     """doc_id, n_events, h_target, h_background, score (h_target - h_background), in nats an event."""
     spark = df.sparkSession
-    buckets = blocks.bucket_count(spark)
-    n_blocks = blocks.block_count(df, text_col, block_bytes)
+    n_blocks, buckets = blocks.layout(df, text_col, block_bytes)
     id_type = df.schema[id_col].dataType.simpleString()
     docs = blocks.with_block(df.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")), n_blocks)
     chosen = labels.where(good).select(F.col(label_id_col).cast(id_type).alias("doc_id")).where(F.col("doc_id").isNotNull()).distinct()

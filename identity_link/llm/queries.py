@@ -48,7 +48,7 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_join.link(_table(spark, sf_dir, "documents"))
+    return jaccard_join.link(_table(spark, sf_dir, "documents")).drop("text_hash")
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

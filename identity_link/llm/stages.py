@@ -34,8 +34,9 @@ def keep_first_copies(docs: DataFrame) -> DataFrame:
 def keep_one_of_near_copies(docs: DataFrame) -> DataFrame:
     """Of each group of near copies the document with the smallest id."""
     linked = jaccard_join.link(docs)
-    gone = linked.where(F.col("component_id") != F.col("doc_id")).select("doc_id")
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    gone = linked.where(F.col("component_id") != F.col("doc_id")).select(F.col("doc_id").alias("gone_id"), F.col("text_hash").alias("gone_text"))
+    same = (F.col("doc_id") == F.col("gone_id")) & (F.xxhash64("text") == F.col("gone_text"))
+    return docs.join(gone, same, "left_anti")
 
 
 def cut_repeats(docs: DataFrame) -> DataFrame:

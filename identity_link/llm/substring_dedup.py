@@ -176,8 +176,7 @@ def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
     spark = df.sparkSession
     if rounds_for(window) < 1 or window < 2 * reach(1) + 1:
         raise ValueError("the window is too short for one round")
-    buckets = blocks.bucket_count(spark)
-    n_blocks = blocks.block_count(df, text_col, block_bytes)
+    n_blocks, buckets = blocks.layout(df, text_col, block_bytes)
     extra = [F.struct(*(F.col(c) for c in carry)).alias("carried")] if carry else []
     docs = blocks.with_block(df.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), *extra), n_blocks)
     id_type = df.schema[id_col].dataType.simpleString()

@@ -392,6 +392,34 @@ def test_jaccard_join_equals_brute_force(spark, seed, frequent, block_bytes):
     assert got == linked(rows)
 
 
+def test_jaccard_join_keeps_rows_of_one_id_apart(spark):
+    """Rows that repeat an id with different texts each find their own links; a null id finds none."""
+    words = [[f"{c}{i}" for i in range(60)] for c in "abc"]
+    a, b, c = (" ".join(w) for w in words)
+    rows = [(5, a), (5, b), (7, b + " more"), (9, a + " more"), (9, a + " more"), (None, a), (11, c), (11, c + " x"), (3, c + " x y")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in jaccard_join.link(df, block_bytes=300, cell_bytes=500).collect() if r["doc_id"] is not None)
+    assert got == [(3, 58, 3), (5, 56, 5), (5, 56, 5), (7, 57, 5), (9, 57, 5), (9, 57, 5), (11, 56, 3), (11, 57, 3)]
+    near = stages.keep_one_of_near_copies(df.withColumn("n_chars", F.lit(1)))
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in near.collect()) == sorted([(0, a), (3, c + " x y"), (5, a), (5, b)])
+
+
+def test_equal_digests_of_different_sets_are_told_apart(spark, monkeypatch):
+    real = jaccard_join.set_digest
+    monkeypatch.setattr(jaccard_join, "set_digest", lambda tokens, seed: real(tokens, seed) & np.uint64(0) | np.uint64(77) if seed == jaccard_join._P and len(tokens) else real(tokens, seed))
+    texts = ["a b c d e f g", "h i j k l m n", "a b c d e f g", "o p q r s t u", None]
+    table = pa.table([pa.array(range(5), pa.int64()), pa.array([0] * 5, pa.int64()), pa.array(texts), pa.array([0] * 5, pa.int32())], names=["doc_id", "text_hash", "text", "block"])
+    own = jaccard_join._Sets(table, 5)
+    keys, low = own.digests(own.rank)
+    _, second = own.digests(own.second)
+    _, n = own.tokens()
+    told = pa.concat_tables([blocks.messages(0, kind, k, v, 16) for kind, k, v in ((0, keys, low), (1, own.tokens()[0], n), (2, keys, second))])
+    told = pa.table([told["bucket"], told["block"], told["kind"], pa.nulls(told.num_rows, pa.binary()), told["numbers"]], names=["bucket", "block", "kind", "keys", "numbers"])
+    out = jaccard_join._index(table, told, 5, jaccard_join.Fraction(3, 4), 32, 16)
+    node = out["node"].to_pylist()
+    assert node[0] == node[2] and len({node[0], node[1], node[3]}) == 3 and node[4] is None
+
+
 def test_jaccard_join_on_odd_rows(odd, nothing):
     got = jaccard_join.link(odd).collect()
     assert len(got) == len(ODD)
