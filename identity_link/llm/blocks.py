@@ -74,6 +74,8 @@ def with_block(docs: DataFrame, n: int, id_col: str = "doc_id", text_col: str |
     return docs.withColumn("block", F.pmod(key, F.lit(n)).cast("int"))
 
 
+#: The kind of a row that a block sends to itself.
+NOTE = 99
 MESSAGE = "bucket int, block int, kind int, keys binary, numbers binary"
 
 
@@ -125,22 +127,27 @@ def message_table(rows: list[tuple]) -> pa.Table:
 Combine = Callable[[int, np.ndarray, np.ndarray, np.ndarray], np.ndarray]
 
 
-def answered(sent: DataFrame, combine: Combine, pack: Callable[[np.ndarray], bytes] = pack_numbers, columns: int = 1, tell: Combine | None = None) -> DataFrame:
+def answered(sent: DataFrame, combine: Combine, pack: Callable[[np.ndarray], bytes] = pack_numbers, columns: int = 1, tell: Combine | None = None, identity: bool = False) -> DataFrame:
     """Each bucket's task combines all blocks' messages of a kind; each message is answered in its own order.
 
     ``combine(kind, order, starts, numbers)`` gets the sorting order of all keys, where equal keys begin in it and
     the numbers sent, one row for each of ``columns``; it returns one value (or column of values) for each distinct key. An answer
     holds no keys, only packed values. ``tell`` adds a bucket's numbers for all blocks, in a row of block -1.
+    With ``identity`` keys are equal only if their first numbers are, too. Rows of kind ``NOTE`` are a block's own and come back as they are.
     """
 
     def run(table: pa.Table) -> pa.Table:
+        if table["kind"][0].as_py() == NOTE:
+            return table
         sent_keys = [unpack_sorted(k.as_py()) for k in table["keys"]]
         sizes = [len(k) for k in sent_keys]
         keys = np.concatenate(sent_keys)
         numbers = np.concatenate([unpack_numbers(v.as_py()).reshape(columns, -1) for v in table["numbers"]], axis=1) if table["numbers"].null_count == 0 else np.zeros((columns, 0), np.uint64)
-        order = np.argsort(keys, kind="stable")
+        order = np.lexsort((numbers[0], keys)) if identity else np.argsort(keys, kind="stable")
         keys = keys[order]
         new = np.concatenate(([True], keys[1:] != keys[:-1]))
+        if identity:
+            new[1:] |= numbers[0][order][1:] != numbers[0][order][:-1]
         starts = np.flatnonzero(new)
         kind, bucket = table["kind"][0].as_py(), table["bucket"][0].as_py()
         value = combine(kind, order, starts, numbers)

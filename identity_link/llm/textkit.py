@@ -16,22 +16,25 @@ CHUNK_BYTES = 2_000_000
 
 _rng = np.random.Generator(np.random.PCG64(20240607))
 _BYTE = _rng.integers(1, 2**63, 256, dtype=np.uint64) | np.uint64(1)
-_GRAM = _rng.integers(1, 2**63, 64, dtype=np.uint64) | np.uint64(1)
+LONGEST_GRAM = 1024
+_GRAM = _rng.integers(1, 2**63, LONGEST_GRAM, dtype=np.uint64) | np.uint64(1)
+_LENGTH_OF_WORD, _LENGTH_OF_GRAM = _rng.integers(1, 2**63, 2, dtype=np.uint64) | np.uint64(1)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
+_BACK = np.uint64(pow(int(_BASE), -1, 2**64))
 _IS_SPACE = np.zeros(256, bool)
 _IS_SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[65:91] += 32
-_powers = np.ones(1, np.uint64)
+_powers: dict[int, np.ndarray] = {}
 
 
-def _power_table(n: int) -> np.ndarray:
-    global _powers
-    if len(_powers) < n:
-        steps = np.full(max(n, 2 * len(_powers), 4096), _BASE, np.uint64)
+def _power_table(n: int, base: np.uint64 = _BASE) -> np.ndarray:
+    have = _powers.get(int(base))
+    if have is None or len(have) < n:
+        steps = np.full(max(n, 4096, 2 * (0 if have is None else len(have))), base, np.uint64)
         steps[0] = 1
-        _powers = np.multiply.accumulate(steps)
-    return _powers
+        have = _powers[int(base)] = np.multiply.accumulate(steps)
+    return have
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -75,7 +78,7 @@ class Words:
 
     __slots__ = ("starts", "ends", "hashes", "offsets")
 
-    def __init__(self, raw: np.ndarray, offs: np.ndarray, fold: bool = False):
+    def __init__(self, raw: np.ndarray, offs: np.ndarray, fold: bool = False, hashes: bool = True):
         if not len(raw):
             self.starts = self.ends = np.zeros(0, np.int64)
             self.hashes = np.zeros(0, np.uint64)
@@ -93,7 +96,7 @@ class Words:
         self.starts = np.flatnonzero(first)
         self.ends = np.flatnonzero(last) + 1
         self.offsets = np.searchsorted(self.starts, offs)
-        if not len(self.starts):
+        if not len(self.starts) or not hashes:
             self.hashes = np.zeros(0, np.uint64)
             return
         lengths = self.ends - self.starts
@@ -105,7 +108,7 @@ class Words:
         powers = _power_table(int(until.max()) + 1)
         value = value * powers[at]
         h = np.add.reduceat(value, self.starts - self.starts[0])
-        self.hashes = mix(h + lengths.astype(np.uint64) * _GRAM[63])
+        self.hashes = mix(h + lengths.astype(np.uint64) * _LENGTH_OF_WORD)
 
     def counts(self) -> np.ndarray:
         return np.diff(self.offsets)
@@ -116,12 +119,20 @@ def gram_hashes(hashes: np.ndarray, k: int) -> np.ndarray:
     n = len(hashes) - k + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    out = np.full(n, np.uint64(k * int(_GRAM[62]) % 2**64), np.uint64)
+    out = np.full(n, np.uint64(k * int(_LENGTH_OF_GRAM) % 2**64), np.uint64)
     for j in range(k):
         out += hashes[j : j + n] * _GRAM[j]
     return mix(out)
 
 
+def range_hashes(names: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """Fingerprint of each run of symbols from ``first`` to ``last``, both included."""
+    n = len(names)
+    sums = np.zeros(n + 1, np.uint64)
+    np.cumsum(mix(names) * _power_table(n)[:n], out=sums[1:])
+    return mix((sums[last + 1] - sums[first]) * _power_table(n, _BACK)[first] + (last - first).astype(np.uint64) * _LENGTH_OF_GRAM)
+
+
 def gram_starts(offsets: np.ndarray, k: int) -> np.ndarray:
     """Global positions at which a k-gram lies within its document."""
     counts = np.maximum(np.diff(offsets) - k + 1, 0)

@@ -116,22 +116,48 @@ def test_pages_query(spark):
 # --- 2 substrings
 
 
-def test_parse_is_local():
-    """Equal windows have equal anchors, wherever they stand."""
+def test_interior_symbols_are_consistent():
+    """Equal windows have equal keys and walls of their own only, wherever they stand, whatever the names."""
     r = random.Random(4)
     for window in (5, 13, 30):
         rounds = substring_dedup.rounds_for(window)
         assert 2 * substring_dedup.reach(rounds) + 1 <= window
-        seen: dict = {}
         for _ in range(30):
             v = r.choice((1, 2, 3, 20))
             shared = " ".join(str(r.randrange(v)) for _ in range(40))
             docs = [" ".join(str(r.randrange(v)) for _ in range(r.randrange(50))) + " " + shared + " " + str(r.randrange(9)) for _ in range(6)]
-            for _, _, raw, offs in textkit.chunks(pa.array(docs)):
-                w = textkit.Words(raw, offs)
-                starts, anchor = substring_dedup.anchors(w, window, rounds)
-                for g, a in zip(textkit.gram_hashes(w.hashes, window)[starts].tolist(), anchor.tolist(), strict=True):
-                    assert seen.setdefault((window, g), a) == a
+            table = pa.table([pa.array(range(6), pa.int64()), pa.array(docs), pa.array([0] * 6, pa.int32())], names=["doc_id", "text", "block"])
+            told: list = []
+            for k in range(1, rounds):
+                keys, _ = substring_dedup.Block(table, window, 16).climb(blocks.message_table(told), k)
+                names = np.array([r.choice((0, i + 1)) for i in range(len(keys))], np.uint64)
+                bounds = blocks.bucket_bounds(keys, 16)
+                told += [(b, 0, k, None, blocks.pack_numbers(names[bounds[b] : bounds[b + 1]])) for b in range(16) if bounds[b + 1] > bounds[b]]
+            block = substring_dedup.Block(table, window, 16)
+            block.climb(blocks.message_table(told), rounds)
+            ((starts, doc, key),) = block.anchor
+            grams = textkit.gram_hashes(block.parts[0][4].hashes, window)
+            seen: dict = {}
+            found: dict = {}
+            for g, a, d in zip(grams[starts].tolist(), key.tolist(), doc.tolist(), strict=True):
+                assert seen.setdefault(g, a) == a
+                found.setdefault(g, set()).add(d)
+            for s in textkit.gram_starts(block.parts[0][4].offsets, window).tolist():
+                g, d = int(grams[s]), int(np.searchsorted(block.parts[0][4].offsets, s, side="right") - 1)
+                if d not in found.get(g, set()):  # behind a wall: no other document has this window
+                    assert all(int(grams[t]) != g or int(np.searchsorted(block.parts[0][4].offsets, t, side="right") - 1) == d for t in textkit.gram_starts(block.parts[0][4].offsets, window).tolist())
+
+
+def test_windows_of_any_length(spark):
+    r = random.Random(5)
+    texts = [" ".join(r.choices("abcdefghij" if i % 3 else "ab", k=r.randrange(200))) for i in range(30)]
+    texts += [texts[i][k:] for i, k in ((3, 10), (4, 2), (7, 30), (11, 0), (12, 6))]
+    rows = list(enumerate(texts))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for window in (5, 50, 100):
+        assert _removed(df, window=window, block_bytes=1500) == removed_words(rows, window)
+    with pytest.raises(ValueError):
+        substring_dedup.deduplicate(df, window=4)
 
 
 def _removed(df, **options):
