@@ -28,6 +28,7 @@ from itertools import compress
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -121,6 +122,8 @@ class Block:
 
     def __init__(self, table: pa.Table, window: int, buckets: int, hashes: bool = True):
         self.window, self.rounds, self.buckets = window, rounds_for(window), buckets
+        # a shuffle hands over a block's rows in any order, and starts are remembered from one pass to the next
+        self.table = table = table.take(pc.sort_indices(table, sort_keys=[("doc_id", "ascending"), ("text", "ascending")]))
         ids = table["doc_id"].combine_chunks()
         self.known = ~np.asarray(ids.is_null())
         # order-preserving map of signed ids to unsigned numbers
@@ -269,6 +272,7 @@ def deduplicate(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", w
         n_words, n_removed, digests, texts = [], [], [], []
         if table.num_rows:
             block = Block(table, window, buckets, hashes=False)
+            table = block.table
             note = answers.filter(pa.array(answers["kind"].to_numpy() == blocks.NOTE))
             start, low = np.zeros(0, np.int64), np.zeros(0, np.uint64)
             if note.num_rows:

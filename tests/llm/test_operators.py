@@ -148,6 +148,14 @@ def test_interior_symbols_are_consistent():
                     assert all(int(grams[t]) != g or int(np.searchsorted(block.parts[0][4].offsets, t, side="right") - 1) == d for t in textkit.gram_starts(block.parts[0][4].offsets, window).tolist())
 
 
+def test_rows_of_a_block_may_come_in_any_order():
+    table = pa.table([pa.array([3, None, 1, 3, None], pa.int64()), pa.array(["b c d e f", "x", None, "a b c d e", None]), pa.array([0] * 5, pa.int32())], names=["doc_id", "text", "block"])
+    want = substring_dedup.Block(table, 5, 16).table.to_pylist()
+    r = random.Random(3)
+    for _ in range(10):
+        assert substring_dedup.Block(table.take(pa.array(r.sample(range(5), 5))), 5, 16).table.to_pylist() == want
+
+
 def test_windows_of_any_length(spark):
     r = random.Random(5)
     texts = [" ".join(r.choices("abcdefghij" if i % 3 else "ab", k=r.randrange(200))) for i in range(30)]
