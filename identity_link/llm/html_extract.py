@@ -1,7 +1,8 @@
 """Operator 1: main text of web pages by a tree-structured graphical model over the DOM.
 
-Each element outside inline markup is a binary variable: content or not. A node potential scores the element by its
-own features (tag, class and id words, link density, length, depth); a potential for each parent-child edge, with a table
+Each element is a binary variable: content or not; inline markup only if it has a class, id or role, otherwise it belongs to what holds it. A node potential scores the element by its
+own features (tag, class and id words, link density, length, share of the page's words, titles and paragraphs in it, depth, whether it is
+inside of a named article or of a named other part); a potential for each parent-child edge, with a table
 for each kind of child, connects it to its parent. Sum-product messages pass upward and then downward and give each
 element's exact marginal. Text belongs to the nearest such element and is kept if its marginal is at least one half.
 
@@ -20,7 +21,7 @@ import functools
 import html
 import random
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -48,9 +49,10 @@ SIBLINGS = {
 SCOPE = frozenset("html table td th caption button object".split())
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|</([a-zA-Z][^\s/>]*)[^>]*(?:>|\Z)|<([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
+NAMED = re.compile(r"(?:^|\s)(?:class|id|role|data-y)\s*=", re.I)
 ATTR = re.compile(r"([^\s=/>\"']+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))|([^\s=/>\"']+)")
 
-TAGS = "body div section article main p h1 h2 h3 h4 ul ol li dl dd table tr td blockquote pre figure figcaption header footer nav aside form details other".split()
+TAGS = "body div section article main p h1 h2 h3 h4 ul ol li dl dd table tr td blockquote pre figure figcaption header footer nav aside form details inline other".split()
 TAG_NO = {t: i for i, t in enumerate(TAGS)}
 #: Stems of class, id and role words, by what they tell.
 STEMS = {
@@ -65,8 +67,8 @@ STEMS = {
     "content": "article content entry post story main text body articlebody post-body page".split(),
 }
 WORD_GROUP = {w: i for i, ws in reversed(list(enumerate(STEMS.values()))) for w in ws}
-EDGE_KINDS = 5
-N_FEATURES = len(TAGS) + len(STEMS) + 16
+EDGE_KINDS = 6
+N_FEATURES = len(TAGS) + len(STEMS) + 24
 
 
 class Page:
@@ -87,6 +89,7 @@ class Page:
 
     def _parse(self, source: str) -> None:
         stack: list[tuple[str, int]] = [("html", 0)]  # open elements and their variable
+        places: dict[str, list[int]] = {}  # where on the stack each name is open, and all blocks and scopes
         block = hidden = anchors = at = 0
         tags, parent, pieces = self.tags, self.parent, self.pieces
 
@@ -101,16 +104,28 @@ class Page:
             if anchors:
                 self.links[node] += n
 
+        def kinds(name: str) -> Iterator[str]:
+            yield name
+            if name not in INLINE:
+                yield "*block"
+            if name in SCOPE:
+                yield "*scope"
+
+        def nearest(names: Iterable[str]) -> int:
+            return max((places[x][-1] for x in names if places.get(x)), default=0)
+
         def pop(to: int) -> None:
             nonlocal block, hidden, anchors
-            for name, _ in stack[to:]:
+            while len(stack) > to:
+                name, _ = stack.pop()
+                for k in kinds(name):
+                    places[k].pop()
                 if name not in INLINE:
                     block += 1
                 if name in HIDDEN:
                     hidden -= 1
                 if name == "a":
                     anchors -= 1
-            del stack[to:]
 
         while True:
             m = TOKEN.search(source, at)
@@ -121,34 +136,21 @@ class Page:
             at = m.end()
             if m[1]:
                 name = m[1].lower()
+                i = nearest((name,))
                 if name == "br":
                     text(" ")
-                elif name == "p" and not any(x[0] == "p" for x in stack):
+                elif name == "p" and not i:
                     block += 1
-                else:
-                    for i in range(len(stack) - 1, 0, -1):
-                        if stack[i][0] == name:
-                            pop(i)
-                            break
-                        if name in INLINE and stack[i][0] not in INLINE:
-                            break  # a stray end of inline markup closes no block
+                elif i and not (name in INLINE and nearest(("*block",)) > i):  # a stray end of inline markup closes no block
+                    pop(i)
             elif m[2]:
                 name, rest = m[2].lower(), m[3] or ""
-                if name in CLOSES_P:
-                    for i in range(len(stack) - 1, 0, -1):
-                        if stack[i][0] == "p":
-                            pop(i)
-                            break
-                        if stack[i][0] in SCOPE:
-                            break
+                if name in CLOSES_P and (i := nearest(("p",))) > nearest(("*scope",)):
+                    pop(i)
                 if name in SIBLINGS:
                     own, stop = SIBLINGS[name]
-                    for i in range(len(stack) - 1, 0, -1):
-                        if stack[i][0] in own:
-                            pop(i)
-                            break
-                        if stack[i][0] in stop:
-                            break
+                    if (i := nearest(own)) > nearest(stop):
+                        pop(i)
                 if name == "br" or name in VOID:
                     if name in INLINE:
                         text(" ")
@@ -158,16 +160,19 @@ class Page:
                 if name in ("html", "body"):
                     continue
                 node = stack[-1][1]
-                if name not in INLINE:
-                    block += 1
-                    if name not in HIDDEN and not hidden:
-                        tags.append(name), parent.append(node), self.depth.append(self.depth[node] + 1)
-                        self.attrs.append(rest), self.words.append(0), self.links.append(0), self.labels.append(-1)
-                        node = len(tags) - 1
+                inline = name in INLINE
+                block += not inline
+                # inline markup is a variable of its own if it has a name that may tell what it is
+                if not hidden and name not in HIDDEN and (not inline or NAMED.search(rest)):
+                    tags.append(name), parent.append(node), self.depth.append(self.depth[node] + 1)
+                    self.attrs.append(rest), self.words.append(0), self.links.append(0), self.labels.append(-1)
+                    node = len(tags) - 1
                 if rest.endswith("/") and name in HIDDEN:
                     continue
                 hidden += name in HIDDEN
                 anchors += name == "a"
+                for k in kinds(name):
+                    places.setdefault(k, []).append(len(stack))
                 stack.append((name, node))
                 if name in RAW:
                     end = re.compile(rf"</{name}(?=[\s/>]|\Z)", re.I).search(source, at)
@@ -188,9 +193,14 @@ class Page:
         for i in range(n - 1, 0, -1):
             words[self.parent[i]] += words[i]
             links[self.parent[i]] += links[i]
+        plain = words - links
+        blocks, titles = np.array([t in ("p", "blockquote", "pre") for t in self.tags], float), np.array([t == "h1" for t in self.tags], float)
+        for i in range(n - 1, 0, -1):
+            blocks[self.parent[i]] += blocks[i]
+            titles[self.parent[i]] += titles[i]
         base = len(TAGS) + len(STEMS)
         for i, tag in enumerate(self.tags):
-            no = TAG_NO.get(tag, len(TAGS) - 1)
+            no = TAG_NO["inline"] if tag in INLINE else TAG_NO.get(tag, len(TAGS) - 1)
             out[i, no] = 1
             groups = set()
             if self.attrs[i]:
@@ -200,7 +210,9 @@ class Page:
                         groups.update(WORD_GROUP[w] for w in re.findall(r"[a-z]+", value.lower()) if w in WORD_GROUP)
             for g in groups:
                 out[i, len(TAGS) + g] = 1
-            if tag in ("p", "h1", "h2", "h3", "h4", "blockquote", "pre", "dd", "figcaption"):
+            if tag in INLINE:
+                kind[i] = 5
+            elif tag in ("p", "h1", "h2", "h3", "h4", "blockquote", "pre", "dd", "figcaption"):
                 kind[i] = 0
             elif tag in ("ul", "ol", "li", "dl", "table", "tr", "td", "figure"):
                 kind[i] = 1
@@ -220,6 +232,26 @@ class Page:
             out[:, base + 4 + j] = words > most
         out[:, base + 10] = np.minimum(np.array(self.depth), 10) / 10
         out[:, base + 11] = 1
+        share = plain / max(1.0, plain[0])
+        for j, most in enumerate((0.2, 0.5, 0.8)):
+            out[:, base + 12 + j] = share > most
+        out[:, base + 15] = blocks >= 2
+        out[:, base + 16] = titles > 0
+        out[:, base + 17] = (titles > 0) & (share > 0.3)
+        # does the page say where its article is, and is the element inside of that or of something else?
+        single = self.tags.count("article") == 1
+        own = np.array([t == "main" or (t == "article" and single) or g for t, g in zip(self.tags, out[:, len(TAGS) + WORD_GROUP["content"]], strict=True)], bool)
+        away = np.array([t in ("nav", "footer", "aside", "form", "header") for t in self.tags], bool) | out[:, len(TAGS) : base - 1].any(axis=1)
+        told = bool((own & ~away).any())
+        for i in range(1, n):
+            own[i] |= own[self.parent[i]]
+            away[i] |= away[self.parent[i]]
+        out[:, base + 18] = np.array([t == "article" and single for t in self.tags])
+        out[:, base + 19] = told & ~own
+        out[:, base + 20] = own & ~away
+        out[:, base + 21] = ~(told | away)
+        out[:, base + 22] = away
+        out[:, base + 23] = ~(told | away) & (share > 0.3)
         return out, kind
 
 
@@ -322,7 +354,7 @@ def train(sources: list[str], steps: int = 200, rate: float = 0.3, decay: float
     return Model(w, edge)
 
 
-def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
+def labelled_pages(n: int = 800, seed: int = 5) -> list[str]:
     """Pages drawn from templates; ``data-y`` labels an element and what it holds."""
     r = random.Random(seed)
     parts = "ka lo mi re su ta ven dor sil par tun gri mo ash el in or un est al".split()
@@ -333,6 +365,20 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
     def sentence(lo: int = 1, hi: int = 60) -> str:
         return words(lo, hi).capitalize() + r.choice(". . . ! | ?".split())
 
+    def linked(lo: int, hi: int) -> str:
+        """Article text with links, named markup and, at times, an advert within the line."""
+        out = []
+        for _ in range(r.randint(1, 4)):
+            x = r.random()
+            if x < 0.5:
+                out.append(f'<a href="/{words(1, 1)}">{words(1, 6)}</a>')
+            elif x < 0.75:
+                out.append(f'<{(t := r.choice(("span", "em", "a", "b", "code", "q")))}{attr("highlight", "ref", "term", "name", "quote", "note", "first", "x1")}>{words(1, 8)}</{t}>')
+            else:
+                out.append(f'<{(t := r.choice(("span", "a", "b", "em")))} data-y="0"{attr("ad", "ads", "advert", "sponsored", "promo", "banner")}>{words(1, 8)}</{t}>')
+            out.append(words(lo, hi))
+        return f"<p>{words(lo, hi).capitalize()} {' '.join(out)}.</p>"
+
     def links(lo: int, hi: int) -> str:
         return "".join(f'<li><a href="/{words(1, 1)}">{words(1, 3)}</a></li>' for _ in range(r.randint(lo, hi)))
 
@@ -358,11 +404,13 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
         posts = "".join(f"<{t}><p>{sentence(3, 50)}</p></{t}>" for t in r.choices(("div", "li", "article"), k=r.randint(1, 5)))
         return r.choice((f'<section data-y="0"{attr("comments", "discussion", "comment-list")}><h2>{words(1, 3)}</h2>{posts}</section>', f'<div data-y="0"{attr("comments", "disqus", "replies")}>{posts}</div>'))
 
-    def body() -> str:
+    def body() -> list[str]:
         out = []
-        for _ in range(r.choice((1, 2, 3, 4, 8, 14))):
+        for _ in range(r.choice((1, 1, 2, 3, 4, 8, 14))):
             kind = r.random()
-            if kind < 0.58:
+            if kind < 0.16:
+                out.append(linked(*r.choice(((1, 4), (5, 20)))))
+            elif kind < 0.58:
                 out.append(f"<p>{sentence(*r.choice(((1, 3), (5, 40), (30, 120))))}</p>")
             elif kind < 0.65:
                 out.append(f"<p><b>{sentence(1, 30)}<br><p>{sentence(3, 60)}</p>")
@@ -379,21 +427,34 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
             elif kind < 0.86:
                 out.append(f"<pre>{words(3, 20)}</pre>")
             else:
-                out.append(junk("advert", "side", "notice"))
-        return f"<h1>{words(2, 12)}</h1>" * (r.random() < 0.9) + "".join(out)
+                out.append(junk("advert", "side", "notice", "advert", "side", "notice", "comment", "form", "menu"))
+        return [f"<h1>{words(2, 12)}</h1>"] * (r.random() < 0.75) + out
+
+    def bare(items: list[str]) -> str:
+        """An article without an element around it: its own elements are labelled."""
+        return "".join(x if "data-y" in x[: x.index(">")] else re.sub(r"<(p|h1|h2|ul|blockquote|table|figure|pre)>", r'<\1 data-y="1">', x) for x in items)
 
     pages = []
     for _ in range(n):
+        items = body()
+        own = "".join(items)
         main = r.choice((
-            lambda: f'<article data-y="1">{body()}</article>',
-            lambda: f'<article data-y="1">{body()}</article>',
-            lambda: f'<main data-y="1">{body()}</main>',
-            lambda: f'<main data-y="1"><article>{body()}</article></main>',
-            lambda: f'<div data-y="1"{attr("content", "post", "entry", "main", "story", "article-body")}>{body()}</div>',
-            lambda: f'<div data-y="1"{attr("page", "main")}><div{attr("content", "post")}>{body()}</div></div>',
+            lambda: f'<article data-y="1">{own}</article>',
+            lambda: f'<article data-y="1">{own}</article>',
+            lambda: f'<main data-y="1">{own}</main>',
+            lambda: f'<main data-y="1"><article>{own}</article></main>',
+            lambda: f'<div data-y="1"{attr("content", "post", "entry", "main", "story", "article-body")}>{own}</div>',
+            lambda: f'<div data-y="1"{attr("page", "main")}><div{attr("content", "post")}>{own}</div></div>',
+            lambda: f'<div data-y="1">{own}</div>',
+            lambda: f'<div data-y="1"{attr("x1", "left", "col", "inner")}><div>{own}</div></div>',
+            lambda: f"<section data-y=\"1\">{own}</section>",
+            lambda: bare(items),
         ))()
-        before = "".join(junk("advert", "menu", "head", "notice", "form", "side") for _ in range(r.randint(0, 4)))
-        after = "".join(junk("advert", "menu", "foot", "side", "comment", "form", "notice") for _ in range(r.randint(0, 4)))
+        if r.random() < 0.08:  # a page without an article: some words of no interest
+            main = r.choice((f"<p>{words(1, 3)}</p>", f"<div><p>{words(1, 4)}</p></div>", f"<div>{words(1, 4)}</div>", ""))
+        alone = r.random() < 0.12
+        before = "".join(junk("advert", "menu", "head", "notice", "form", "side") for _ in range(0 if alone else r.randint(0, 4)))
+        after = "".join(junk("advert", "menu", "foot", "side", "comment", "form", "notice") for _ in range(0 if alone else r.randint(0, 4)))
         if r.random() < 0.3:
             before, main, after = f'<div data-y="0"{attr("wrapper", "container", "site")}>{before}', main, f"{after}</div>"
         pages.append(f"<html><head><title>{words(2, 6)}</title><style>p{{}}</style></head><body>{before}{main}{after}</body></html>")
@@ -401,7 +462,7 @@ def labelled_pages(n: int = 400, seed: int = 5) -> list[str]:
 
 
 @functools.lru_cache(maxsize=2)
-def default_model(n_pages: int = 400) -> Model:
+def default_model(n_pages: int = 800) -> Model:
     return train(labelled_pages(n_pages))
 
 

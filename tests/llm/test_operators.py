@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import time
 import zlib
 
 import numpy as np
@@ -97,6 +98,44 @@ def test_model_on_unseen_templates():
     assert (on == np.concatenate([np.array(p.labels) for p in pages])).mean() > 0.98
 
 
+PROSE = "This is a longer paragraph of ordinary prose about the weather in the hills, with commas and clauses, which goes on for a while."
+MORE = "Another paragraph follows here with enough words to look like prose and not like a menu or a footer at all, one hopes."
+SHORT = "Twenty two words are not many words but an article may well have no more than that and still be one."
+NAV, FOOT = '<nav><a href="/">Home</a> <a href="/b">News</a></nav>', "<footer><p>Copyright someone</p></footer>"
+
+
+@pytest.mark.parametrize(
+    ("source", "text"),
+    [
+        (f"{NAV}<div><h1>Title here</h1><p>{PROSE}</p><p>{MORE}</p></div>{FOOT}", f"Title here {PROSE} {MORE}"),
+        (f"{NAV}<h1>Title here</h1><p>{PROSE}</p><p>{MORE}</p>{FOOT}", f"Title here {PROSE} {MORE}"),
+        (f"<article><p>{SHORT}</p></article>", SHORT),
+        (f'<article><h1>T one</h1><p>{PROSE} <span class="ad">BUYNOW</span> {MORE}</p></article>', f"T one {PROSE} {MORE}"),
+        (f'<article><p>{PROSE} <span class="highlight">bright words</span> end</p></article>', f"{PROSE} bright words end"),
+        (f"<main><h1>T</h1><p>See <a href=1>one two three</a> and <a href=2>four five six</a> or <a href=3>seven eight nine</a>.</p><p>{PROSE}</p></main>", f"T See one two three and four five six or seven eight nine. {PROSE}"),
+        (f'<article><h1>T</h1><p>{PROSE}</p><div class="comments"><p>{MORE}</p></div></article>', f"T {PROSE}"),
+        (f'<div id="wrapper"><div class="header"><h1>Site</h1></div><div class="content"><h2>T</h2><p>{PROSE}</p><p>{MORE}</p></div><div class="sidebar"><p>{MORE}</p></div></div>', f"T {PROSE} {MORE}"),
+        (f"{NAV}<section><h1>T</h1><p>{PROSE}</p><p>{MORE}</p></section><aside><p>{PROSE}</p></aside>", f"T {PROSE} {MORE}"),
+        (f'<div class="cookie-banner"><p>We use cookies {PROSE}</p></div><article><p>{MORE}</p></article>', MORE),
+        ("<div>" * 50 + f"<h1>T</h1><p>{PROSE}</p><p>{MORE}</p>" + "</div>" * 50, f"T {PROSE} {MORE}"),
+    ],
+)
+def test_main_text_of_other_layouts(source, text):
+    """Pages that no template made; with and without a head around them."""
+    model = html_extract.default_model()
+    assert model.extract([source, f"<html><head><title>x</title></head><body>{source}</body></html>"]) == [text, text]
+
+
+def test_deep_nesting_takes_linear_time():
+    def seconds(n):
+        source = "<p><button>" + "<div>" * n + "x" + "</b></i>" * n + "</div>" * n
+        began = time.process_time()
+        html_extract.Page(source)
+        return time.process_time() - began
+
+    assert seconds(40_000) < 20 * max(0.05, seconds(4_000))
+
+
 def test_pages_query(spark):
     import html as h
 
@@ -358,6 +397,13 @@ def test_audio_round_trip_and_features(spark, odd, nothing):
     assert mpeg_audio.read_media(mpeg_audio.with_media(nothing)).count() == 0
 
 
+def test_audio_query_gives_durations_and_offsets(spark):
+    rows = queries.op7_media_columns(spark, SF).select("payload_bytes", "samples", "hertz", "frame_offsets", "media_bytes").collect()
+    for r in rows:
+        assert (r["samples"], len(r["frame_offsets"])) == (r["payload_bytes"], r["payload_bytes"] // 576)
+        assert r["hertz"] > 0 and r["frame_offsets"] == sorted(r["frame_offsets"]) and r["frame_offsets"][-1] < r["media_bytes"]
+
+
 def _frame(head, body=b""):
     h = mpeg_audio.parse_header(bytes(head))
     return bytes(head) + body.ljust(h.size - 4, b"\0")
