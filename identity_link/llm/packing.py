@@ -22,12 +22,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.llm import vocab
 
+SLICES_A_RUN = 4096
+
 
 class Ids:
     """Ids as the tokenizers library gives them; special strings in a text stay special, as there.
@@ -185,8 +187,13 @@ def pack(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenize
             offset += length * per
     table = spark.createDataFrame(list(places.items()), "length long, places array<struct<lo:long,number:long,per:long,offset:long>>")
 
-    before = F.coalesce(F.sum("n").over(W.partitionBy("length").orderBy("slice").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    groups = groups.select("length", "slice", before.alias("before"))
+    def before(keys: list[str], order: str) -> Column:
+        return F.coalesce(F.sum("n").over(W.partitionBy(*keys).orderBy(order).rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+
+    # running sums in two steps, so that no task holds all slices of a common length
+    groups = groups.withColumn("run", F.floor(F.col("slice") / SLICES_A_RUN))
+    runs = groups.groupBy("length", "run").agg(F.sum("n").alias("n")).select("length", "run", before(["length"], "run").alias("run_before"))
+    groups = groups.withColumn("own_before", before(["length", "run"], "slice")).join(runs, ["length", "run"]).select("length", "slice", (F.col("own_before") + F.col("run_before")).alias("before"))
     nth = F.row_number().over(W.partitionBy("length", "slice").orderBy("doc_id", "start", "ids_crc32", "doc_tokens"))
     seated = pieces.withColumn("nth", nth).join(groups, ["length", "slice"]).join(F.broadcast(table), "length")
     seated = seated.withColumn("rank", F.col("before") + F.col("nth") - 1)

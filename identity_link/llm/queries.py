@@ -40,7 +40,7 @@ def op6_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mpeg_audio.read_media(mpeg_audio.with_media(_table(spark, sf_dir, "documents")), keep=False)
+    return mpeg_audio.read_media(mpeg_audio.with_media(_table(spark, sf_dir, "documents")))
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
