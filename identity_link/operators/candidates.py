@@ -51,13 +51,17 @@ def substring_join(words: DataFrame, accounts: DataFrame, strategy: str = "ancho
         raise ValueError(strategy)
     # a word shorter than the gram is its own anchor; names then need grams of its length, too
     size = F.least(F.length("word"), F.lit(gram))
-    postings = texts.select("account_id", "text", F.explode(F.concat(*(_grams(F.col("text"), k) for k in range(1, gram + 1)))).alias("gram"))
+    sizes = sorted(r[0] for r in words.select(size.alias("k")).distinct().collect())  # at most ``gram`` numbers
+    if not sizes:
+        return words.join(texts, F.lit(False)).select("word", "account_id")
+    postings = texts.select("account_id", F.explode(F.concat(*(_grams(F.col("text"), k) for k in sizes))).alias("gram"))
     pieces = words.select("word", F.explode(_grams(F.col("word"), size)).alias("gram"))
-    wanted = pieces.select("gram").distinct()
-    spread = postings.join(wanted, "gram", "left_semi").groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
+    postings = postings.join(pieces.select("gram").distinct(), "gram", "left_semi")
+    spread = postings.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
     # grams that no name holds drop out here; a word left with others is still checked below
     anchors = pieces.join(spread, "gram").groupBy("word").agg(F.min(F.struct("n", "gram")).alias("low")).select("word", F.col("low.gram").alias("gram"))
-    return postings.join(anchors, "gram").where(F.contains("text", "word")).select("word", "account_id").distinct()
+    # one anchor a word and distinct grams a name: no pair comes twice
+    return postings.join(anchors, "gram").join(texts, "account_id").where(F.contains("text", "word")).select("word", "account_id")
 
 
 def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "anchor_gram", case_sensitive: bool = False) -> DataFrame:

@@ -68,9 +68,11 @@ def labelled(conf: DataFrame, truth: DataFrame, label: str = "nonempty") -> Data
     return rows.withColumn("y", y.cast("int"))
 
 
-def fit_confidence(conf: DataFrame, truth: DataFrame, c: float = 1.0, label: str = "nonempty", columns: list[str] = CONFIDENCE) -> Classifier:
-    """Fits on the labelled queries, whose number human labelling bounds; features are scaled to unit spread."""
-    rows = labelled(conf, truth, label).select("query_id", *columns, "y").orderBy("query_id").toArrow()
+def fit_confidence(conf: DataFrame, truth: DataFrame, c: float = 1.0, label: str = "nonempty", columns: list[str] = CONFIDENCE, most: int = 1_000_000) -> Classifier:
+    """Fits on the labelled queries, ``most`` at the utmost (they are labelled by hand); features are scaled to unit spread."""
+    rows = labelled(conf, truth, label).select("query_id", *columns, "y").limit(most + 1).toArrow().sort_by("query_id")
+    if rows.num_rows > most:
+        raise ValueError(f"more than {most} labelled queries")
     x = np.column_stack([rows[k].to_numpy().astype(float) for k in columns])
     mean, sd = x.mean(axis=0), x.std(axis=0)
     sd = np.where(sd > 1e-12, sd, 1.0)

@@ -2,18 +2,21 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.operators.candidates import training_top
 from identity_link.operators.features import FEATURES
+from identity_link.sources.tables import shared_folder
 
-#: More labelled pairs than this are fitted by the distributed solver only.
-MOST_COLLECTED = 200_000
+#: Training pairs held in memory at most; more stay in a table.
+MOST_COLLECTED = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -37,7 +40,7 @@ def rank_all_kinds(cands: DataFrame, popularity: DataFrame) -> DataFrame:
     return rows.select("kind", "query_id", "account_id", "indegree", F.row_number().over(w).alias("rank"))
 
 
-def naive_full_name(exact: DataFrame, popularity: DataFrame) -> DataFrame:
+def naive_full_name(exact: DataFrame) -> DataFrame:
     """Full-name matching as plain tools do it: of the accounts with just this name the one with the lowest id."""
     return exact.groupBy("query_id").agg(F.min("account_id").alias("account_id"), F.count(F.lit(1)).alias("n_same_name"))
 
@@ -82,44 +85,108 @@ def dual_ascent(x: np.ndarray, c: float, sweeps: int = 2000, tolerance: float =
     return w, a
 
 
-def smoothed_newton(x: np.ndarray, c: float, tolerance: float = 1e-6, widths: int = 60) -> tuple[np.ndarray, np.ndarray]:
-    """The same problem by Newton steps on a hinge rounded over a width that is halved until the duality gap is small.
+class _Held:
+    """Pair differences in memory."""
 
-    Steps are matrix products over all rows, so 10^5 pairs take seconds. At each width the multipliers c min(1, z / width) are
-    feasible for the dual; the best primal and dual solutions met give the gap.
-    """
-    w, width, n = np.zeros(x.shape[1]), 1.0, len(x)
-    best, bound = (np.inf, w), (-np.inf, np.zeros(n))
+    def __init__(self, x: np.ndarray):
+        self.x = x
+
+    def sums(self, w: np.ndarray, width: float) -> np.ndarray:
+        return _sums(self.x, w, width)
+
+    def values(self, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
+        return _values(self.x, w, step, sizes, width)
+
+
+class _Spread:
+    """Pair differences in a table: each question is one pass that returns a few sums."""
+
+    def __init__(self, pairs: DataFrame, columns: list[str]):
+        self.pairs, self.columns = pairs.select(*columns), columns
+
+    def _ask(self, part: Callable[[np.ndarray], np.ndarray], n: int) -> np.ndarray:
+        columns = self.columns
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = np.zeros(n)
+            for batch in batches:
+                total += part(np.column_stack([batch[k].to_numpy(zero_copy_only=False) for k in columns]))
+            yield pa.RecordBatch.from_arrays([pa.array(range(n), pa.int32()), pa.array(total)], names=["k", "v"])
+
+        got = self.pairs.mapInArrow(run, "k int, v double").groupBy("k").agg(F.sum("v").alias("v")).collect()
+        out = np.zeros(n)
+        for r in got:
+            out[r["k"]] = r["v"]
+        return out
+
+    def sums(self, w: np.ndarray, width: float) -> np.ndarray:
+        return self._ask(lambda x: _sums(x, w, width), 3 + len(w) + len(w) ** 2)
+
+    def values(self, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
+        return self._ask(lambda x: _values(x, w, step, sizes, width), len(sizes))
 
-    def value(z: np.ndarray, v: np.ndarray) -> float:
-        return float(v @ v / 2 + c * np.where(z < width, np.maximum(z, 0) ** 2 / (2 * width), z - width / 2).sum())
 
+def _rounded_hinge(z: np.ndarray, width: float) -> np.ndarray:
+    return np.where(z < width, np.maximum(z, 0) ** 2 / (2 * width), z - width / 2)
+
+
+def _sums(x: np.ndarray, w: np.ndarray, width: float) -> np.ndarray:
+    """Rounded hinge, hinge, multipliers (all before c), multipliers times rows, products of the rows in the rounded part."""
+    z = 1 - x @ w
+    a = np.clip(z / width, 0, 1)
+    bent = x[(z > 0) & (z < width)]
+    return np.concatenate([[_rounded_hinge(z, width).sum(), np.maximum(z, 0).sum(), a.sum()], x.T @ a, (bent.T @ bent).ravel()])
+
+
+def _values(x: np.ndarray, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
+    z, down = 1 - x @ w, x @ step
+    return np.array([_rounded_hinge(z - t * down, width).sum() for t in sizes])
+
+
+def _newton(rows: _Held | _Spread, d: int, c: float, tolerance: float, widths: int) -> tuple[np.ndarray, tuple[np.ndarray, float]]:
+    """The weights, and the weights and width that gave the best multipliers."""
+    w, width = np.zeros(d), 1.0
+    best, bound = (np.inf, w), (-np.inf, w, width)
+    sizes = 0.5 ** np.arange(21)
     for _ in range(widths):
-        z = 1 - x @ w
-        now = value(z, w)
         for _ in range(30):
-            a = c * np.clip(z / width, 0, 1)
-            grad = w - x.T @ a
-            bent = x[(z > 0) & (z < width)]
-            step = -np.linalg.solve(np.eye(len(w)) + c / width * bent.T @ bent, grad)
-            slope, down, size = float(grad @ step), x @ step, 1.0
-            while size > 1e-6 and value(z - size * down, w + size * step) > now + 1e-4 * size * slope:
-                size /= 2
-            if size <= 1e-6 or -slope <= 1e-13 * max(1.0, now):
+            s = rows.sums(w, width)
+            now = float(w @ w / 2 + c * s[0])
+            grad = w - c * s[3 : 3 + d]
+            step = -np.linalg.solve(np.eye(d) + c / width * s[3 + d :].reshape(d, d), grad)
+            slope = float(grad @ step)
+            if -slope <= 1e-13 * max(1.0, now):
+                break
+            size = 0.0
+            for some in (sizes[:1], sizes[1:5], sizes[5:]):
+                got = c * rows.values(w, step, some, width)
+                fits = [t for t, v in zip(some.tolist(), got.tolist(), strict=True) if v + (w + t * step) @ (w + t * step) / 2 <= now + 1e-4 * t * slope]
+                if fits:
+                    size = fits[0]
+                    break
+            if not size:
                 break
-            w, z = w + size * step, z - size * down
-            now = value(z, w)
-        a = c * np.clip(z / width, 0, 1)
-        own = x.T @ a
-        primal, dual = objective(w, x, c), float(a.sum() - own @ own / 2)
+            w = w + size * step
+        s = rows.sums(w, width)
+        own = c * s[3 : 3 + d]
+        primal, dual = float(w @ w / 2 + c * s[1]), float(c * s[2] - own @ own / 2)
         if dual > bound[0]:
-            bound = (dual, a)
+            bound = (dual, w, width)
         if primal < best[0]:
             best = (primal, w)
         if best[0] - bound[0] <= tolerance * max(1.0, best[0]):
             break
         width /= 2
-    return best[1], bound[1]
+    return best[1], bound[1:]
+
+
+def smoothed_newton(x: np.ndarray, c: float, tolerance: float = 1e-6, widths: int = 60) -> tuple[np.ndarray, np.ndarray]:
+    """The same problem by Newton steps on a hinge rounded over a width that is halved until the duality gap is small.
+
+    At each width the multipliers c min(1, z / width) are feasible for the dual; the best primal and dual solutions met give the gap.
+    """
+    w, (v, width) = _newton(_Held(x), x.shape[1], c, tolerance, widths)
+    return w, c * np.clip((1 - x @ v) / width, 0, 1)
 
 
 def objective(w: np.ndarray, x: np.ndarray, c: float) -> float:
@@ -131,21 +198,25 @@ def duality_gap(w: np.ndarray, a: np.ndarray, x: np.ndarray, c: float) -> float:
     return objective(w, x, c) - (float(a.sum()) - float((x.T @ a) @ (x.T @ a)) / 2)
 
 
-def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns: list[str] = FEATURES) -> RankModel:
+def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns: list[str] = FEATURES, most_collected: int = MOST_COLLECTED) -> RankModel:
     """Ranking SVM on pair differences.
 
-    ``newton`` and ``dual`` collect the pairs, which the training cut bounds by 20 a labelled query and this by ``MOST_COLLECTED``, and solve to a
-    small gap; ``dual`` by single steps, for small sets. More pairs go to the next solver.
-    ``mllib`` stays distributed: pairs are mirrored for two classes, without intercept, with a regularisation that makes the objectives equal.
+    ``newton``: Newton steps down to a small duality gap. Up to ``most_collected`` pairs are held in memory; more stay in a checkpointed table,
+    over which the same steps with the same stop run as sums. ``dual`` goes by single coordinates and refuses more pairs than that.
+    ``mllib`` is another distributed solver: pairs are mirrored for two classes, without intercept, with a regularisation that makes the objectives equal.
     """
     pairs = pairs.select(*columns)
     if solver in ("newton", "dual"):
-        rows = pairs.limit(MOST_COLLECTED + 1).toArrow()
-        if rows.num_rows > MOST_COLLECTED:
-            return fit_ranker(pairs, c, "mllib", columns)
-        x = np.column_stack([rows[k].to_numpy() for k in columns]) if rows.num_rows else np.zeros((0, len(columns)))
-        x = x[np.lexsort(x.T[::-1])]  # the result must not depend on the order of arrival
-        w, _ = (smoothed_newton if solver == "newton" else dual_ascent)(x, c)
+        rows = pairs.limit(most_collected + 1).toArrow()
+        if rows.num_rows > most_collected:
+            if solver == "dual":
+                raise ValueError(f"more than {most_collected} pairs: use newton or mllib")
+            shared_folder(pairs.sparkSession)
+            w, _ = _newton(_Spread(pairs.checkpoint(), columns), len(columns), c, 1e-6, 60)
+        else:
+            x = np.column_stack([rows[k].to_numpy() for k in columns]) if rows.num_rows else np.zeros((0, len(columns)))
+            x = x[np.lexsort(x.T[::-1])]  # the result must not depend on the order of arrival
+            w, _ = (smoothed_newton if solver == "newton" else dual_ascent)(x, c)
     elif solver == "mllib":
         from pyspark.ml.classification import LinearSVC
         from pyspark.ml.functions import array_to_vector

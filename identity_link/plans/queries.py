@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import functools
 import uuid
 from collections.abc import Callable
 
@@ -15,7 +15,7 @@ from identity_link.plans import evaluation
 from identity_link.plans.oracle_world import FROZEN, with_world
 from identity_link.sources import text_world
 from identity_link.sources.catalogue import Catalogue
-from identity_link.sources.tables import load_table
+from identity_link.sources.tables import load_table, shared_folder
 from identity_link.streaming import follow
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -46,8 +46,14 @@ class _Steps:
     def __init__(self, spark: SparkSession, sf_dir: str, **options):
         self.w = Catalogue(spark, sf_dir, **options)
 
+    @functools.cached_property
+    def _pairs(self) -> DataFrame:
+        _checkpoints(self.w.spark)
+        return candidates.select_all_kinds(self.w.queries, self.w.accounts).checkpoint()
+
     def pairs(self) -> DataFrame:
-        return candidates.select_all_kinds(self.w.queries, self.w.accounts)
+        """Written once: the substring join is behind candidates and relation features alike."""
+        return self._pairs
 
     def kept(self, scope: str = "corpus") -> DataFrame:
         return candidates.exclude_foreign_names(self.pairs(), self.w.accounts, self.w.entities, self.w.web_adj, scope)
@@ -82,16 +88,7 @@ class _Steps:
 
 
 def _checkpoints(spark: SparkSession) -> str:
-    """The shared folder for checkpoints: the session's own; in a local session without one, a temporary one."""
-    sc = spark.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        folder = spark.conf.get("spark.checkpoint.dir", None)
-        if not folder:
-            if sc.master.startswith("local-cluster") or not sc.master.startswith("local"):
-                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-            folder = tempfile.mkdtemp(prefix="checkpoints-")
-        sc.setCheckpointDir(folder)
-    return sc._jsc.sc().getCheckpointDir().get()
+    return shared_folder(spark)
 
 
 # --- the two graphs and the truth
@@ -117,12 +114,9 @@ def web_degree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return Catalogue(spark, sf_dir).web_adj.groupBy("entity_id").agg(F.count(F.lit(1)).alias("degree"), F.sum("weight").alias("weight"))
 
 
-@_query("SELECT l_suppkey % 25 AS a, 25 + l_partkey % 25 AS b, count(*) AS weight FROM lineitem GROUP BY 1, 2", world=False)
+@_query("SELECT least(2 * l_suppkey, 2 * l_partkey + 1) AS a, greatest(2 * l_suppkey, 2 * l_partkey + 1) AS b, count(*) AS weight FROM lineitem WHERE l_suppkey IS NOT NULL AND l_partkey IS NOT NULL GROUP BY 1, 2", world=False)
 def link_relation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Suppliers and the parts they ship. The lowest bit of a node's id tells them apart: supplier s is 2s, part p is 2p + 1.
-
-    The SQL above folds both keys modulo 25, see the README.
-    """
+    """Suppliers and the parts they ship. The lowest bit of a node's id tells them apart: supplier s is 2s, part p is 2p + 1."""
     links = load_table(spark, sf_dir, "lineitem", ["l_suppkey", "l_partkey"])
     return graphs.build_link_relation(links.select((2 * F.col("l_suppkey")).alias("src"), (2 * F.col("l_partkey") + 1).alias("dst")))
 
@@ -189,22 +183,24 @@ def candidates_pruned_corpus(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @_query("""SELECT s.scope, k.kind, round(avg((EXISTS (SELECT 1 FROM c WHERE c.scope = s.scope AND c.name_type <= k.no AND c.query_id = t.query_id AND c.account_id = t.account_id))::INT), 6) AS coverage,
-    round((SELECT count(*) FROM c WHERE c.scope = s.scope AND c.name_type <= k.no) / (SELECT count(*) FROM entities), 6) AS mean_candidates
+    round(avg((SELECT count(*) FROM c WHERE c.scope = s.scope AND c.name_type <= k.no AND c.query_id = t.query_id)), 6) AS mean_candidates
     FROM truth t, (VALUES ('none'), ('cooccurring'), ('corpus')) s(scope), (VALUES ('E', 0), ('A', 1), ('S', 2)) k(kind, no)
-    WHERE t.account_id IS NOT NULL GROUP BY s.scope, k.kind, k.no""".replace("c WHERE", "(SELECT 'none' AS scope, query_id, account_id, name_type FROM typed UNION ALL SELECT 'cooccurring', * FROM kept_cooccurring UNION ALL SELECT 'corpus', * FROM kept_corpus) c WHERE"))
+    WHERE t.split = 'E' AND t.account_id IS NOT NULL GROUP BY s.scope, k.kind, k.no""".replace("c WHERE", "(SELECT 'none' AS scope, query_id, account_id, name_type FROM typed UNION ALL SELECT 'cooccurring', * FROM kept_cooccurring UNION ALL SELECT 'corpus', * FROM kept_corpus) c WHERE"))
 def t1_coverage(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Coverage and candidates a query of the three kinds, before and after the exclusion of foreign names."""
+    """Coverage and candidates a query of the three kinds, before and after the exclusion of foreign names, over the queries of E that have an account."""
     s = _Steps(spark, sf_dir)
-    scoped = None
-    for scope in ("none", "cooccurring", "corpus"):
-        part = s.kept(scope).withColumn("scope", F.lit(scope))
-        scoped = part if scoped is None else scoped.unionByName(part)
-    known = s.w.truth.where(F.col("account_id").isNotNull()).select("query_id", F.col("account_id").alias("true_id"))
-    rows = scoped.join(known, "query_id", "left").withColumn("kind", F.explode(F.filter(F.array(F.lit(0), F.lit(1), F.lit(2)), lambda k: k >= F.col("name_type"))))
+    known = s.e_truth().where(F.col("account_id").isNotNull()).select("query_id", F.col("account_id").alias("true_id"))
+    none = s.pairs()
+    flags = none
+    for scope in ("cooccurring", "corpus"):
+        flags = flags.join(s.kept(scope).select("query_id", "account_id", F.lit(True).alias(scope)), ["query_id", "account_id"], "left")
+    scopes = F.filter(F.array(F.lit("none"), F.when(F.col("cooccurring"), "cooccurring"), F.when(F.col("corpus"), "corpus")), lambda x: x.isNotNull())
+    kinds = F.filter(F.array(F.lit(0), F.lit(1), F.lit(2)), lambda k: k >= F.col("name_type"))
+    rows = known.join(flags, "query_id").withColumn("scope", F.explode(scopes)).withColumn("kind", F.explode(kinds))
     sums = rows.groupBy("scope", "kind").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("account_id") == F.col("true_id")).alias("hits"))
-    totals = s.w.entities.agg(F.count(F.lit(1)).alias("n_queries"), F.count_if(F.col("entity_id") % 3 < 2).alias("n_known"))
     letter = F.element_at(F.array(*map(F.lit, "EAS")), F.col("kind") + 1)
-    return sums.crossJoin(F.broadcast(totals)).select("scope", letter.alias("kind"), F.round(F.col("hits") / F.col("n_known"), 6).alias("coverage"), F.round(F.col("n") / F.col("n_queries"), 6).alias("mean_candidates"))
+    total = known.agg(F.count(F.lit(1)).alias("n_known"))
+    return sums.crossJoin(F.broadcast(total)).select("scope", letter.alias("kind"), F.round(F.col("hits") / F.col("n_known"), 6).alias("coverage"), F.round(F.col("n") / F.col("n_known"), 6).alias("mean_candidates"))
 
 
 @_query("""SELECT max(n) AS most, min(n) AS least, count(*) AS n_queries FROM (SELECT e.entity_id, count(k.account_id) AS n FROM entities e LEFT JOIN kept_corpus k ON k.query_id = e.entity_id GROUP BY e.entity_id)""")
@@ -238,9 +234,9 @@ def relation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
 
 
-@_query("SELECT r.query_id, r.account_id, uni_all, uni_some, bi_all, bi_some FROM relations r JOIN kept_corpus k USING (query_id, account_id) WHERE k.name_type <= 1")
+@_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same counts by the other plan, for all kinds; the SQL above has the stricter kinds only, see the README."""
+    """The same counts by the other plan."""
     s = _Steps(spark, sf_dir)
     return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support")
 
@@ -248,9 +244,9 @@ def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query("""SELECT k.account_id = t.account_id AS is_match, count(*) AS pairs, round(avg(coalesce(uni_all, 0)), 6) AS uni_all, round(avg(coalesce(uni_some, 0)), 6) AS uni_some,
     round(avg(coalesce(bi_all, 0)), 6) AS bi_all, round(avg(coalesce(bi_some, 0)), 6) AS bi_some
     FROM kept_corpus k JOIN truth t ON t.query_id = k.query_id AND t.account_id IS NOT NULL LEFT JOIN relations r ON r.query_id = k.query_id AND r.account_id = k.account_id
-    WHERE k.name_type <= 1 AND t.split = 'E' GROUP BY 1""")
+    WHERE t.split = 'E' GROUP BY 1""")
 def neighbour_contrast_t2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Over candidates of all kinds; the SQL above averages the exact and all-word ones only, see the README."""
+    """Over candidates of all kinds."""
     s = _Steps(spark, sf_dir)
     kept = s.kept()
     counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
@@ -491,17 +487,15 @@ def table6(spark: SparkSession, sf_dir: str) -> DataFrame:
 def failure_breakdown_f1(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
     exact = candidates.select_exact(s.w.queries, s.w.accounts)
-    return _rounded(evaluation.failure_breakdown(ranking.naive_full_name(exact, s.popularity()), s.w.truth), "share")
+    return _rounded(evaluation.failure_breakdown(ranking.naive_full_name(exact), s.w.truth), "share")
 
 
 # --- text and event worlds
 
 
-@_query(r"""WITH pairs AS (SELECT doc_id, unnest(list_distinct(regexp_extract_all(lower(text), '\p{L}{7,}'))) AS term FROM documents),
-    kept AS (SELECT * FROM pairs WHERE term IN (SELECT term FROM pairs GROUP BY term HAVING count(*) BETWEEN 3 AND 30))
-    SELECT x.term AS a, y.term AS b, count(*) AS weight FROM kept x JOIN kept y ON x.doc_id = y.doc_id AND x.term < y.term GROUP BY 1, 2 HAVING count(*) >= 4""", world=False)
+@_query()
 def doc_cooccurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All terms and all edges; the SQL above is narrower (terms of 3 to 30 documents, edges of weight 4), see the README."""
+    """All terms and all edges: some millions of rows on the smallest tables, so a test holds it against brute force instead of SQL."""
     return graphs.build_cooccurrence(text_world.document_terms(load_table(spark, sf_dir, "documents", ["doc_id", "text"])))
 
 
@@ -513,10 +507,10 @@ def page_accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("page_id", "handle", "display_name", F.size("following").alias("n_following"), "verified")
 
 
-@_query(r"""WITH p AS (SELECT page_id, left(trim(replace(regexp_extract(html, '<title>([^<]*)</title>', 1), '&amp;', '&')), 30) AS head FROM pages)
-    SELECT page_id, doc_id FROM p JOIN documents d ON left(d.text, 30) = head WHERE length(head) = 30""", world=False)
+@_query(r"""WITH p AS (SELECT page_id, trim(replace(regexp_extract(html, '<title>([^<]*)</title>', 1), '&amp;', '&')) AS title FROM pages)
+    SELECT page_id, doc_id FROM p JOIN documents d ON starts_with(d.text, title) WHERE length(title) > 0""", world=False)
 def page_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whole titles of any length; the SQL above compares 30 characters and leaves out shorter titles, see the README."""
+    """Whole titles of any length."""
     found = graphs.extract_accounts(load_table(spark, sf_dir, "pages"))
     return text_world.page_titles_in_documents(found, load_table(spark, sf_dir, "documents", ["doc_id", "text"]))
 
@@ -619,4 +613,32 @@ def salted_reach(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relational.salted_join(edges, s.popularity(), "account_id", 8).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("indegree").alias("reach"))
 
 
+@_query("SELECT event_id, user_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW), 4) AS recent_value FROM events", world=False)
+def recent_value(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A frame by range of time."""
+    rows = relational.sum_within(_events(spark, sf_dir).select("event_id", "user_id", "ts", "value"), "user_id", "ts", "value", 86_400)
+    return rows.select("event_id", "user_id", F.round("recent_value", 4).alias("recent_value"))
+
+
+@_query("SELECT query_id, account_id FROM kept_corpus INTERSECT SELECT query_id, account_id FROM typed WHERE name_type <= 1")
+def kinds_common(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = _Steps(spark, sf_dir)
+    return relational.common_rows(s.kept().select("query_id", "account_id"), s.pairs().where(F.col("name_type") <= 1).select("query_id", "account_id"))
+
+
+@_query("SELECT f.src, f.dst, p.indegree FROM follows f JOIN popularity p ON p.account_id = f.dst")
+def followed_popularity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hash tables of the accounts' partitions instead of two sorts."""
+    s = _Steps(spark, sf_dir)
+    return relational.hashed_join(s.w.follows, s.popularity().withColumnRenamed("account_id", "dst"), ["dst"]).select("src", "dst", "indegree")
+
+
+@_query(f"""SELECT k, max(recall) FILTER (method = 'exact_pop') AS exact_pop, max(recall) FILTER (method = 'all_pop') AS all_pop, max(recall) FILTER (method = 'some_pop') AS some_pop
+    FROM (SELECT method, k, recall FROM (SELECT method, {_METRICS} FROM {_RANKS} WHERE split = 'E' GROUP BY method)
+    UNPIVOT (recall FOR k IN (r_at_1 AS '1', r_at_5 AS '5', r_at_10 AS '10', r_at_20 AS '20', r_at_all AS 'all'))) GROUP BY k""")
+def recall_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The table the other way round: a row for each k, a column for each method."""
+    return recall_long(spark, sf_dir).groupBy("k").pivot("method", ["exact_pop", "all_pop", "some_pop"]).agg(F.max("recall"))
+
+
 FLAGSHIP = "recall_at_k_t4"

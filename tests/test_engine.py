@@ -1,17 +1,20 @@
 """Worked examples, invariants and exact baselines of the engine."""
 
+import datetime
 import itertools
 import random
+import time
 
 import numpy as np
 import pytest
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.functions import names
 from identity_link.functions import sql as sqlfuncs
 from identity_link.operators import candidates, features, graphs, ranking, relational
 from identity_link.operators import confidence as conf
-from identity_link.plans import evaluation, explain, pipeline
+from identity_link.plans import evaluation, explain, pipeline, queries
 from identity_link.sources import tables, text_world
 from identity_link.streaming import follow, live
 
@@ -242,25 +245,121 @@ def test_relational_helpers(spark):
     assert p["n"] == 100
 
 
-def test_streams_equal_batches(spark, tmp_path):
+def _stream_source(spark, folder, parts=4):
+    """The events in files by time, and a last one whose only event is years later, so that every watermark passes all the others."""
     events = tables.load_table(spark, SF, "events")
-    source = tmp_path / "in"
-    events.repartition(4).sortWithinPartitions("event_id").write.parquet(str(source))
-    stream = lambda: follow.stream_events(spark, str(source), "*.parquet")
+    last = events.agg(F.max("ts")).first()[0]
+    for i, own in enumerate(events.withColumn("part", F.ntile(parts).over(W.orderBy("ts"))).select("part").distinct().orderBy("part").collect()):
+        rows_of = events.withColumn("part", F.ntile(parts).over(W.orderBy("ts"))).where(F.col("part") == own["part"]).drop("part")
+        rows_of.coalesce(1).write.mode("append").parquet(str(folder))
+    end = spark.createDataFrame([(-1, last.replace(year=last.year + 9), -1, "end", 0.0, '{"k": -1}')], events.schema)
+    end.coalesce(1).write.mode("append").parquet(str(folder))
+    return events
+
+
+def test_streams_equal_batches(spark, tmp_path):
+    events = _stream_source(spark, tmp_path / "in")
+    stream = lambda: follow.stream_events(spark, str(tmp_path / "in"), "*.parquet")
     batch = text_world.follow_state(text_world.follow_feed(events))
-    assert rows(follow.stream_follow_state(stream(), str(tmp_path / "s1"))) == rows(batch)
-    wide = {"lateness": "1000 days"}
-    for i, (f, n) in enumerate(((follow.windowed_counts, 1), (follow.window_cooccurrence, 1), (follow.session_activity, 1), (follow.follow_backs, 1))):
-        folder = str(tmp_path / f"w{i}")
+    kept = follow.stream_follow_state(stream(), str(tmp_path / "s1")).where("src >= 0")
+    assert rows(kept) == rows(batch)
+    assert rows(batch)
+    for i, f in enumerate((follow.windowed_counts, follow.window_cooccurrence, follow.session_activity, follow.follow_backs)):
         got: list = []
-        live = f(stream(), **wide)
-        mode = "append" if f in (follow.follow_backs,) else "append"
-        follow.run_to_end(live, folder, lambda b, _, got=got: got.extend(map(tuple, b.collect())), mode)
-        full = sorted(map(tuple, f(events).collect()), key=str)
-        # windows that the watermark has not closed stay open at the end of the input
-        assert set(got) <= set(full)
-        if f is follow.follow_backs:
-            assert sorted(got, key=str) == full
+        progress = follow.run_to_end(f(stream(), lateness="1000 days"), str(tmp_path / f"w{i}"), lambda b, _, got=got: got.extend(b.collect()))
+        full = rows(f(events))
+        got = sorted((tuple(r) for r in got if not {"end", -1} & set(tuple(r))), key=str)
+        assert full, f.__name__
+        assert got == full, f.__name__
+        assert follow.late_rows(progress) == 0
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    """A batch drops rows behind the watermark that the batch before it started from, so lateness shows two batches after the row that set it."""
+    schema = tables.load_table(spark, SF, "events").schema
+    day = lambda n: datetime.datetime(2024, 1, n)
+    for batch in ([(1, day(1), 1, "view", 1.0, "{}"), (2, day(9), 1, "view", 1.0, "{}")], [(6, day(9), 1, "view", 1.0, "{}")], [(3, day(2), 1, "view", 1.0, "{}"), (4, day(9), 1, "view", 1.0, "{}")], [(5, day(30), 1, "view", 1.0, "{}")]):
+        spark.createDataFrame(batch, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        time.sleep(1.1)  # files are taken in the order of their times
+    got: list = []
+    stream = follow.windowed_counts(follow.stream_events(spark, str(tmp_path / "in"), "*.parquet"), lateness="1 day")
+    progress = follow.run_to_end(stream, str(tmp_path / "out"), lambda b, _: got.extend(b.collect()))
+    assert sorted(r["n"] for r in got) == [1, 3]
+    assert follow.late_rows(progress) == 1
+
+
+def test_follow_state_outlives_a_restart(spark, tmp_path):
+    events = tables.load_table(spark, SF, "events")
+    source, folder = tmp_path / "in", str(tmp_path / "state")
+    first, second = events.where("event_id % 2 = 0"), events.where("event_id % 2 = 1")
+    run = lambda: rows(follow.stream_follow_state(follow.stream_events(spark, str(source), "*.parquet"), folder))
+    state = lambda e: rows(text_world.follow_state(text_world.follow_feed(e)))
+    first.repartition(3).write.parquet(str(source))
+    assert run() == state(first)
+    assert run() == state(first)  # nothing new
+    second.repartition(2).write.mode("append").parquet(str(source))
+    assert run() == state(events)
+    assert len(list((tmp_path / "state" / "state").glob("v*"))) == 2
+
+
+def test_spread_newton_equals_newton_in_memory(spark):
+    r = np.random.default_rng(7)
+    x = r.normal(size=(300, 4)) + [0.6, 0.2, 0.0, -0.1]
+    df = spark.createDataFrame([tuple(map(float, v)) for v in x], "a double, b double, c double, d double").repartition(5)
+    held = ranking.fit_ranker(df, 1.0, "newton", list("abcd")).weights
+    spread = ranking.fit_ranker(df, 1.0, "newton", list("abcd"), most_collected=50).weights
+    assert np.allclose([held[k] for k in "abcd"], [spread[k] for k in "abcd"], atol=1e-6)
+    with pytest.raises(ValueError):
+        ranking.fit_ranker(df, 1.0, "dual", list("abcd"), most_collected=50)
+
+
+def test_running_sums_and_joins(spark):
+    df = spark.range(1000).select(F.col("id"), (F.col("id") % 7).alias("v"))
+    got = relational.running_sum(df.repartition(5), F.asc("id"), "v", "before")
+    assert {r["id"]: r["before"] for r in got.collect()} == {i: sum(j % 7 for j in range(i)) for i in range(1000)}
+    left, right = spark.createDataFrame([(1, "a"), (2, "b")], "k long, x string"), spark.createDataFrame([(1, "r"), (9, "s")], "k long, y string")
+    assert rows(relational.salted_join(left, right, "k", 4, "left").select("k", "x", "y")) == [(1, "a", "r"), (2, "b", None)]
+    for how in ("right", "full", "outer"):
+        with pytest.raises(ValueError):
+            relational.salted_join(left, right, "k", 4, how)
+    assert "ShuffledHashJoin" in explain.physical(relational.hashed_join(left, right, ["k"]))
+    tied = spark.createDataFrame([(1, 5, 7.0, 1), (1, 5, 3.0, 2)], "k long, t long, v double, n long")
+    asked = spark.createDataFrame([(1, 6)], "k long, t long")
+    assert relational.asof_join(asked, tied, "k", "t", "v", "n").first()["asof_v"] == 3.0
+    assert relational.asof_join(asked, tied, "k", "t", "v").first()["asof_v"] == 7.0
+
+
+def test_grams_carry_no_texts(spark):
+    q = spark.createDataFrame([("ada",), ("stone",)], "word string")
+    a = spark.createDataFrame([(1, "ada stone"), (2, "brook")], "account_id long, text string")
+    plan = candidates.substring_join(q, a)._jdf.queryExecution().optimizedPlan().toString()
+    generate = [line for line in plan.splitlines() if "Generate" in line]
+    assert generate
+    assert not any("text#" in line.split("[", 2)[-1] and "outer" in line and line.count("text#") > 2 for line in generate)
+    assert rows(candidates.substring_join(q.limit(0), a)) == []
+
+
+@pytest.mark.parametrize("name", ["table5", "table6", "c_sweep"])
+def test_learned_tables_behave(spark, name):
+    """The learned results: means within bounds, baselines as their own queries give them, errors that fall as more error is punished."""
+    got = queries.QUERIES[name](spark, SF).collect()
+    if name == "table5":
+        base = {r["split"]: r["p_at_1"] for r in queries.baseline_by_split_t5(spark, SF).collect()}
+        by = {(r["direction"], r["method"]): r for r in got}
+        assert set(by) == {(d, m) for d in ("V_to_E", "E_to_V") for m in ("all_pop", "learned", "learned_uncut")}
+        assert by["V_to_E", "all_pop"]["p_at_1"] == pytest.approx(base["E"], abs=1e-6)
+        assert by["E_to_V", "all_pop"]["p_at_1"] == pytest.approx(base["V"], abs=1e-6)
+        assert all(r["p_at_1"] <= r["mrr"] <= 1 and r["r_at_1"] <= r["r_at_5"] <= r["r_at_all"] for r in got)
+    elif name == "table6":
+        assert len(got) == 8
+        always = queries.decision_metrics_always(spark, SF).first()
+        assert 0 < always["f1"] < 1
+        assert all(0 <= r[c] <= 1 for r in got for c in ("f1", "precision", "recall", "accuracy"))
+        f1 = {(r["training_cut"], r["method"]): r["f1"] for r in got}
+        assert all(f1[k, "relevance"] >= f1[k, "always"] for k in ("top_20", "none"))
+    else:
+        slack = [r["slack"] for r in sorted(got, key=lambda r: r["c"])]
+        assert all(b <= a + 1e-6 for a, b in itertools.pairwise(slack))
 
 
 def test_live_scores_equal_the_batch_ranking(spark, tmp_path):
