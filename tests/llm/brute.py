@@ -2,7 +2,8 @@
 
 import hashlib
 import re
-from collections import defaultdict
+import zlib
+from collections import Counter, defaultdict
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -75,3 +76,37 @@ def near_copies(r, groups, size, words=(3, 120)):
     texts += [None, "", " \t\n", "one", "one", "one two three", "one two three four", "a b c d e", "a b c d e f", "x " * 400, "x " * 300]
     r.shuffle(texts)
     return list(enumerate(texts))
+
+
+def language_grams(text, sizes=(3, 4)):
+    """Counts of the n-grams whose inner characters are letters; all that is no letter counts as a blank."""
+    t = [c if c.isalpha() else " " for c in f" {(text or '').lower()} "]
+    return Counter("".join(t[i : i + n]) for n in sizes for i in range(len(t) - n + 1) if all(c != " " for c in t[i + 1 : i + n - 1]))
+
+
+def languages(rows, ratio=0.4, least=3):
+    """doc_id to (language, score) by plain sets of n-grams, learned from (doc_id, text, lang) rows that are not held out."""
+    learn = [(t, lang) for d, t, lang in rows if d is not None and lang is not None and zlib.crc32(str(d).encode()) % 4 != 2]
+    have = Counter(lang for _, lang in learn)
+    counts = defaultdict(Counter)
+    for t, lang in learn:
+        counts[lang].update(language_grams(t))
+    total = {lang: sum(c.values()) for lang, c in counts.items()}
+    top = defaultdict(float)
+    for lang, c in counts.items():
+        for g, n in c.items():
+            top[g] = max(top[g], n / total[lang])
+    least = min(least, max(1, min(have.values()) // 4))
+    kept = {lang: {g for g, n in c.items() if n >= least and n / total[lang] >= ratio * top[g]} for lang, c in counts.items()}
+    out = {}
+    for d, t, _ in rows:
+        own = language_grams(t)
+        hits = {lang: sum(n for g, n in own.items() if g in kept[lang]) for lang in sorted(have)}
+        best = max(hits, key=hits.get)
+        if not any(c.isalpha() for c in (t or "").lower()):
+            out[d] = ("und", 0.0)
+        elif not sum(hits.values()):
+            out[d] = (min(have, key=lambda x: (-have[x], x)), 0.0)
+        else:
+            out[d] = (best, hits[best] / sum(hits.values()))
+    return out

@@ -11,7 +11,7 @@ import pytest
 import regex
 import sentencepiece
 import tiktoken
-from brute import WORD, linked, near_copies, removed_words
+from brute import WORD, languages, linked, near_copies, removed_words
 from conftest import ODD
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
@@ -257,6 +257,14 @@ def test_byte_bpe_equals_tiktoken(spark, odd, nothing):
     assert byte_bpe.encode_table(nothing).count() == 0
 
 
+def test_token_counts_of_documents(spark):
+    model = sentencepiece.SentencePieceProcessor(model_file=vocab.path("piece_bpe_32k.model"))
+    texts = {r["doc_id"]: r["text"] or "" for r in documents(spark).collect()}
+    got = {r["doc_id"]: (r["n_bytes"], r["n_tokens"], r["over_limit"]) for r in queries.op4_token_counts(spark, SF).collect()}
+    counts = {d: len(model.encode(t)) for d, t in texts.items()}
+    assert got == {d: (len(t.encode()), counts[d], counts[d] > 4096) for d, t in texts.items()}
+
+
 def test_cache_bound_changes_nothing():
     codec = byte_bpe.Codec("byte_bpe_50k.tiktoken")
     small = byte_bpe.Codec("byte_bpe_50k.tiktoken")
@@ -543,6 +551,18 @@ def test_language_id(spark, odd, nothing):
     assert {r["lang_pred"] for r in language_id.predict(odd, empty).collect()} == {"und"}
 
 
+def test_language_id_equals_plain_sets(spark):
+    """The filters' corrected counts decide as plain sets of the same n-grams do, but for near ties."""
+    rows = [(r["doc_id"], r["text"], r["lang"]) for r in documents(spark).collect()]
+    want = languages(rows)
+    got = {r["doc_id"]: r for r in queries.op10_language_id(spark, SF).collect()}
+    assert set(got) == set(want)
+    assert {d for d, (lang, _) in want.items() if lang == "und"} == {d for d, r in got.items() if r["lang_pred"] == "und"}
+    assert all(r["held_out"] == (zlib.crc32(str(d).encode()) % 4 == 2) for d, r in got.items())
+    assert all(abs(got[d]["score"] - score) < 0.05 for d, (_, score) in want.items())
+    assert all(got[d]["lang_pred"] == lang for d, (lang, score) in want.items() if score > 0.6)
+
+
 def test_filters_hold_their_members():
     keys = np.random.default_rng(4).integers(0, 2**63, (3, 500), dtype=np.uint64)
     names = ["a", "b", "c"]
