@@ -5,13 +5,11 @@ Each stage's result is written as Parquet and read again as the next one's docum
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from identity_link.llm import stages
-from identity_link.llm.blocks import ensure_checkpoint_dir
+from identity_link.llm import blocks, stages
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +45,14 @@ ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ensure_checkpoint_dir(spark)
-    folder = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/pipeline-{uuid.uuid4().hex}"
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """A stage's folder goes once its successor is written; the last stage stores its pieces itself."""
+    folder = blocks.work_folder(spark, "pipeline")
+    docs, last = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
-        docs = spark.read.parquet(f"{folder}/{name}")
-    return STAGES[-1][1](spark, docs, sf_dir)
+        if last:
+            blocks.remove_folder(spark, f"{folder}/{last}")
+        docs, last = spark.read.parquet(f"{folder}/{name}"), name
+    out = STAGES[-1][1](spark, docs, sf_dir)
+    blocks.remove_folder(spark, folder)
+    return out
