@@ -65,14 +65,20 @@ def substring_join(words: DataFrame, accounts: DataFrame, strategy: str = "ancho
 
 
 def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "anchor_gram", case_sensitive: bool = False) -> DataFrame:
-    """(query_id, account_id, name_type) for every pair of type E (0), A (1) or S (2); one substring join."""
+    """(query_id, account_id, name_type) for every pair of type E (0), A (1) or S (2); one substring join.
+
+    Types depend on the name alone, so each distinct name is compared once: its lowest account stands for it until the end.
+    """
     words = query_words(queries, case_sensitive)
-    texts = accounts.select("account_id", names.normalise(F.col("display_name"), case_sensitive).alias("text"))
-    hits = substring_join(words, texts, strategy)
-    pairs = words.join(hits, "word").groupBy("query_id", "account_id").agg(F.count(F.lit(1)).alias("matched"), F.first("n_words").alias("n_words"), F.first("query_name").alias("query_name"))
-    exact = words.select("query_id", F.col("query_name").alias("text")).distinct().join(texts, "text").select("query_id", "account_id", F.lit(True).alias("exact"))
+    texts = accounts.select("account_id", names.normalise(F.col("display_name"), case_sensitive).alias("text")).where(F.col("text").isNotNull())
+    distinct = texts.groupBy("text").agg(F.min("account_id").alias("account_id"))
+    hits = substring_join(words, distinct, strategy)
+    pairs = words.join(hits, "word").groupBy("query_id", "account_id").agg(F.count(F.lit(1)).alias("matched"), F.first("n_words").alias("n_words"))
+    exact = words.select("query_id", F.col("query_name").alias("text")).distinct().join(distinct, "text").select("query_id", "account_id", F.lit(True).alias("exact"))
     kind = F.when(F.coalesce("exact", F.lit(False)), names.EXACT).when(F.col("matched") == F.col("n_words"), names.ALL).otherwise(names.SOME)
-    return pairs.join(exact, ["query_id", "account_id"], "left").select("query_id", "account_id", kind.cast("int").alias("name_type"))
+    typed = pairs.join(exact, ["query_id", "account_id"], "left").select("query_id", F.col("account_id").alias("first_id"), kind.cast("int").alias("name_type"))
+    namesakes = texts.join(distinct.withColumnRenamed("account_id", "first_id"), "text").select("first_id", "account_id")
+    return typed.join(namesakes, "first_id").select("query_id", "account_id", "name_type")
 
 
 def select_exact(queries: DataFrame, accounts: DataFrame, case_sensitive: bool = False) -> DataFrame:

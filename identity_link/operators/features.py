@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from identity_link.functions import names
 from identity_link.operators import graphs
 from identity_link.operators.candidates import select_all_kinds
+from identity_link.operators.relational import hot_join
 
 #: Feature columns in the published order.
 FEATURES = ["name_exact", "name_all", "name_some", "id_exact", "id_all", "id_some", "id_none", "uni_all", "uni_some", "bi_all", "bi_some", "popularity"]
@@ -41,7 +42,7 @@ def id_type_features(cands: DataFrame, queries: DataFrame, accounts: DataFrame,
     return kinds.select("query_id", "account_id", *(c.alias(k) for k, c in _flags(F.col("id_type"), FEATURES[3:7], encoding, 3).items()))
 
 
-def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, plan: str = "profile") -> DataFrame:
+def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, plan: str = "auto", salted: bool = False) -> DataFrame:
     """(query_id, account_id and four counts of common neighbours: one-way and mutual, all-word and some-word matches).
 
     A web neighbour counts once for a feature, whatever number of the account's neighbours match it. ``type_pairs`` holds
@@ -49,6 +50,8 @@ def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, t
 
     Plan ``profile`` first gathers, for each account, the entities that its neighbours match: queries share that work, and one
     aggregate of flags stands for four distinct counts. Plan ``support`` starts from each query's web neighbours and their matches.
+    ``auto`` counts the rows that either would make, takes the smaller, and turns ``salted`` on where one hub would make more than a task's
+    even share of them: its edges are then dealt over several tasks.
     """
     matches = type_pairs.select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
     every = F.col("name_type") <= names.SOME
@@ -58,19 +61,38 @@ def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, t
         return [F.bool_or(side & level).alias(label) for label, side, level in zip(RELATIONS, (F.col("is_uni"),) * 2 + (F.col("is_mutual"),) * 2, (strict, every) * 2, strict=True)]
 
     adjacent = web_adj.select(F.col("entity_id").alias("query_id"), F.col("neighbour_id").alias("entity_id"))
+    if plan == "auto":
+        work = {r["plan"]: r for r in relation_work(cands, adjacent, directed, matches).collect()}  # two rows
+        plan = min(work, key=lambda p: (work[p]["made"], p))
+        partitions = int(cands.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        salted = salted or work[plan]["most"] * partitions > work[plan]["made"]
+    join = hot_join if salted else DataFrame.join
     if plan == "profile":
         wanted = directed.join(cands.select("account_id").distinct(), "account_id", "left_semi")
-        profile = wanted.join(matches, "neighbour_id").groupBy("account_id", "entity_id").agg(*flags())
+        profile = join(wanted, matches, "neighbour_id").groupBy("account_id", "entity_id").agg(*flags())
         met = cands.select("query_id", "account_id").join(adjacent, "query_id").join(profile, ["account_id", "entity_id"])
     elif plan == "support":
         near = adjacent.join(matches, "entity_id")
-        pairs = cands.select("query_id", "account_id").join(directed, "account_id")
+        pairs = join(cands.select("query_id", "account_id"), directed, "account_id")
         met = pairs.join(near, ["query_id", "neighbour_id"]).groupBy("query_id", "account_id", "entity_id").agg(*flags())
     else:
         raise ValueError(plan)
     return met.groupBy("query_id", "account_id").agg(*(F.count_if(label).alias(label) for label in RELATIONS))
 
 
+def relation_work(cands: DataFrame, adjacent: DataFrame, directed: DataFrame, matches: DataFrame) -> DataFrame:
+    """(plan, made, most): the rows that the first joins of the two plans make, in all and for one key, from counts by key."""
+
+    def products(plan: str, left: DataFrame, right: DataFrame, key: str) -> DataFrame:
+        a, b = (df.groupBy(key).agg(F.count(F.lit(1)).cast("double").alias(n)) for df, n in ((left, "m"), (right, "n")))
+        return a.join(b, key).select(F.lit(plan).alias("plan"), (F.col("m") * F.col("n")).alias("made"))
+
+    joins = products("profile", directed, matches, "neighbour_id").unionByName(products("support", cands, directed, "account_id"))
+    joins = joins.unionByName(products("support", adjacent, matches, "entity_id"))
+    none = cands.sparkSession.createDataFrame([("profile", 0.0), ("support", 0.0)], "plan string, made double")
+    return joins.unionByName(none).groupBy("plan").agg(F.sum("made").alias("made"), F.max("made").alias("most"))
+
+
 def neighbour_witnesses(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, mutual_once: bool = False) -> DataFrame:
     """The matching pairs behind the counts: one account for each web neighbour, the strictest type, then the lowest id.
 
@@ -87,7 +109,7 @@ def neighbour_witnesses(cands: DataFrame, web_adj: DataFrame, directed: DataFram
     return met.select("query_id", "account_id", "is_mutual", "entity_id", "neighbour_id", "name_type")
 
 
-def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "profile") -> DataFrame:
+def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "auto") -> DataFrame:
     """query_id, account_id, name_type, indegree and the twelve features; 0 where there is no evidence.
 
     ``type_pairs`` default to all queries against all accounts, before any exclusion.

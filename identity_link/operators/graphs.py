@@ -79,6 +79,13 @@ def sample_neighbourhood(web_adj: DataFrame, seeds: DataFrame, max_hops: int = 2
     return found.orderBy(F.md5(F.col("entity_id").cast("string")), "entity_id").limit(n)
 
 
+def sampled_truth(truth: DataFrame, web_adj: DataFrame, seeds: DataFrame, max_hops: int = 2, n: int = 627) -> DataFrame:
+    """(query_id, account_id or null, split, hops): the published set E, names sampled around seeds; verified pairs stay out of it, for training."""
+    rest = truth.where(F.col("split") != "V").select("query_id", "account_id")
+    found = sample_neighbourhood(web_adj, seeds, max_hops, n).withColumnRenamed("entity_id", "query_id")
+    return found.join(rest, "query_id").select("query_id", "account_id", F.lit("E").alias("split"), "hops")
+
+
 def build_truth(entities: DataFrame) -> DataFrame:
     """(query_id, account_id or null, split): verified pairs V, and E with its non-empty and empty part."""
     third = F.col("entity_id") % 3

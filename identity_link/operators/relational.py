@@ -52,6 +52,22 @@ def salted_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16, ho
     return a.join(b, [key, "_salt"], how).drop("_salt")
 
 
+def hot_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16) -> DataFrame:
+    """An inner equi-join that deals the left rows of hot keys over ``parts`` tasks; the right side is repeated for those keys alone.
+
+    A key is hot if it holds over a quarter of a partition's even share of the left rows, so there are fewer than four a partition and their list is broadcast.
+    """
+    partitions = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    counts = left.groupBy(key).agg(F.count(F.lit(1)).alias("_n"))
+    total = F.broadcast(counts.agg(F.sum("_n").alias("_total")))
+    hot = F.broadcast(counts.crossJoin(total).where(F.col("_n") * 4 * partitions > F.col("_total")).select(key, F.lit(True).alias("_hot")))
+    salt = F.when(F.col("_hot"), F.pmod(F.xxhash64(*left.columns), F.lit(parts))).otherwise(F.lit(0)).cast("int")
+    salts = F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(parts - 1))).otherwise(F.array(F.lit(0)))
+    a = left.join(hot, key, "left").withColumn("_salt", salt).drop("_hot")
+    b = right.join(hot, key, "left").withColumn("_salt", F.explode(salts)).drop("_hot")
+    return a.join(b, [key, "_salt"]).drop("_salt")
+
+
 def range_join(values: DataFrame, value: str, grid: DataFrame, bound: str) -> DataFrame:
     """(bound, n): how many values exceed each bound, by one sort of both instead of a theta join."""
     both = values.select(F.col(value).alias("v"), F.lit(0).alias("is_bound")).unionByName(grid.select(F.col(bound).alias("v"), F.lit(1).alias("is_bound")))

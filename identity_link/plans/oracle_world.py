@@ -39,6 +39,10 @@ CTES: dict[str, str] = {
         WHERE x.l_partkey <> y.l_partkey AND (d.is_authentic OR (x.l_partkey * 31 + y.l_partkey * 17) % 3 = 0)""",
     "popularity": "SELECT a.account_id, count(f.src) AS indegree FROM accounts a LEFT JOIN follows f ON f.dst = a.account_id GROUP BY a.account_id",
     "truth": "SELECT entity_id AS query_id, CASE WHEN entity_id % 3 < 2 THEN authentic END AS account_id, CASE WHEN entity_id % 3 = 0 THEN 'V' ELSE 'E' END AS split FROM entities",
+    "seeded": """SELECT t.query_id, t.account_id, 'E' AS split, n.hops FROM truth t JOIN (SELECT entity_id, min(hops)::INT AS hops FROM (
+        SELECT neighbour_id AS entity_id, 1 AS hops FROM web_adj WHERE entity_id % 19 = 3
+        UNION ALL SELECT y.neighbour_id, 2 FROM web_adj x JOIN web_adj y ON x.neighbour_id = y.entity_id WHERE x.entity_id % 19 = 3)
+        WHERE entity_id % 19 <> 3 GROUP BY entity_id ORDER BY md5(entity_id::VARCHAR), entity_id LIMIT 627) n ON n.entity_id = t.query_id WHERE t.split <> 'V'""",
     "directions": """SELECT account_id, neighbour_id, bool_or(outward) AND bool_or(NOT outward) AS is_mutual FROM (
         SELECT src AS account_id, dst AS neighbour_id, true AS outward FROM follows UNION ALL SELECT dst, src, false FROM follows) GROUP BY account_id, neighbour_id""",
     "query_words": "SELECT DISTINCT entity_id AS query_id, name, unnest(string_split(name, ' ')) AS word FROM entities",

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from identity_link.operators import candidates, features, graphs, ranking, relational
+from identity_link.functions import names
 from identity_link.operators import confidence as conf
 from identity_link.plans import evaluation
 from identity_link.plans.oracle_world import FROZEN, with_world
@@ -44,7 +45,8 @@ class _Steps:
     """The steps that several queries share, over one world."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, **options):
-        self.w = Catalogue(spark, sf_dir, **options)
+        self.w = Catalogue(spark, sf_dir, stored=True, **options)
+        self._kept: dict[str, DataFrame] = {}
 
     @functools.cached_property
     def _pairs(self) -> DataFrame:
@@ -56,7 +58,9 @@ class _Steps:
         return self._pairs
 
     def kept(self, scope: str = "corpus") -> DataFrame:
-        return candidates.exclude_foreign_names(self.pairs(), self.w.accounts, self.w.entities, self.w.web_adj, scope)
+        if scope not in self._kept:
+            self._kept[scope] = candidates.exclude_foreign_names(self.pairs(), self.w.accounts, self.w.entities, self.w.web_adj, scope).checkpoint()
+        return self._kept[scope]
 
     def popularity(self) -> DataFrame:
         return graphs.popularity(self.w.accounts, self.w.follows)
@@ -81,6 +85,9 @@ class _Steps:
     def v_truth(self) -> DataFrame:
         return self.w.truth.where(F.col("split") == "V")
 
+    def seeded(self) -> DataFrame:
+        return graphs.sampled_truth(self.w.truth, self.w.web_adj, self.w.entities.where(F.col("entity_id") % 19 == 3))
+
     def fold_rows(self) -> DataFrame:
         """Labelled queries only: a small table that the threshold search reads several times."""
         _checkpoints(self.w.spark)
@@ -141,6 +148,12 @@ def truth_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return Catalogue(spark, sf_dir).truth
 
 
+@_query("SELECT query_id, account_id, split, hops FROM seeded")
+def truth_seeded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Set E as published: names within two hops of the seeds."""
+    return _Steps(spark, sf_dir).seeded()
+
+
 @_query("""SELECT entity_id, min(hops)::INT AS hops FROM (
     SELECT neighbour_id AS entity_id, 1 AS hops FROM web_adj WHERE entity_id % 19 = 3
     UNION ALL SELECT y.neighbour_id, 2 FROM web_adj x JOIN web_adj y ON x.neighbour_id = y.entity_id WHERE x.entity_id % 19 = 3)
@@ -203,6 +216,18 @@ def t1_coverage(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sums.crossJoin(F.broadcast(total)).select("scope", letter.alias("kind"), F.round(F.col("hits") / F.col("n_known"), 6).alias("coverage"), F.round(F.col("n") / F.col("n_known"), 6).alias("mean_candidates"))
 
 
+@_query("""SELECT k.kind, round(avg((EXISTS (SELECT 1 FROM kept_corpus c WHERE c.name_type <= k.no AND c.query_id = t.query_id AND c.account_id = t.account_id))::INT), 6) AS coverage, count(*) AS n
+    FROM seeded t, (VALUES ('E', 0), ('A', 1), ('S', 2)) k(kind, no) WHERE t.account_id IS NOT NULL GROUP BY k.kind, k.no""")
+def coverage_seeded_t1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Coverage of the three kinds, without foreign names, over the sampled names that have an account."""
+    s, out = _Steps(spark, sf_dir), None
+    truth = s.seeded().checkpoint()
+    for kind, no in names.KINDS.items():
+        part = candidates.coverage(s.kept().where(F.col("name_type") <= no), truth).select(F.lit(kind).alias("kind"), F.round("coverage", 6).alias("coverage"), "n")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 @_query("""SELECT max(n) AS most, min(n) AS least, count(*) AS n_queries FROM (SELECT e.entity_id, count(k.account_id) AS n FROM entities e LEFT JOIN kept_corpus k ON k.query_id = e.entity_id GROUP BY e.entity_id)""")
 def candidate_range(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
@@ -234,11 +259,17 @@ def relation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
 
 
+@_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
+def relation_features_by_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = _Steps(spark, sf_dir)
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "profile")
+
+
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same counts by the other plan."""
+    """The same counts by the other plan, hubs dealt over several tasks."""
     s = _Steps(spark, sf_dir)
-    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support")
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support", salted=True)
 
 
 @_query("""SELECT k.account_id = t.account_id AS is_match, count(*) AS pairs, round(avg(coalesce(uni_all, 0)), 6) AS uni_all, round(avg(coalesce(uni_some, 0)), 6) AS uni_some,
@@ -287,12 +318,23 @@ _MEASURES = ["r_at_1", "r_at_5", "r_at_10", "r_at_20", "r_at_all", "mrr", "p_at_
 def recall_at_k_t4(spark: SparkSession, sf_dir: str) -> DataFrame:
     """R@k, P@1 and MRR of the three popularity baselines over the non-empty part of E."""
     s = _Steps(spark, sf_dir)
-    truth = s.e_truth().withColumn("kind", F.explode(F.array(*map(F.lit, range(3)))))
+    return _baseline_recall(s, s.e_truth())
+
+
+def _baseline_recall(s: _Steps, truth: DataFrame) -> DataFrame:
+    truth = truth.withColumn("kind", F.explode(F.array(*map(F.lit, range(3)))))
     found = evaluation.ranking_metrics(ranking.rank_all_kinds(s.kept(), s.popularity()), truth, by=["kind"])
     method = F.element_at(F.array(*map(F.lit, ("exact_pop", "all_pop", "some_pop"))), F.col("kind") + 1)
     return _rounded(found.withColumn("method", method).drop("kind"), *_MEASURES)
 
 
+@_query(f"SELECT method, {_METRICS} FROM {_RANKS.replace('FROM truth t', 'FROM seeded t')} GROUP BY method")
+def recall_seeded_t4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three baselines over the names sampled around the seeds."""
+    s = _Steps(spark, sf_dir)
+    return _baseline_recall(s, s.seeded())
+
+
 @_query(f"SELECT split, {_METRICS} FROM {_RANKS} WHERE method = 'all_pop' GROUP BY split")
 def baseline_by_split_t5(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The strongest baseline on either truth set."""
@@ -470,6 +512,14 @@ def decide_learned(spark: SparkSession, sf_dir: str) -> DataFrame:
     return conf.decide(found, conf.fit_confidence(found, truth).column(), 0.0)
 
 
+@_query()
+def threshold_spread_learned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The spread of the tuned thresholds over the folds, on scores of the learned ranker."""
+    found, truth = _learned_features(_Steps(spark, sf_dir))
+    rows = evaluation.top_rows(found, evaluation.assign_folds(truth)).checkpoint()
+    return evaluation.threshold_spread(evaluation.thresholds_by_fold(rows))
+
+
 @_query()
 def table6(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The four decision schemes, means over five folds, behind the ranker trained with and without the cut."""

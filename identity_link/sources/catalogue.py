@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from identity_link.functions.names import squash
 from identity_link.operators import graphs
-from identity_link.sources.tables import load_table
+from identity_link.sources.tables import load_table, shared_folder
 
 
 @dataclass(frozen=True)
@@ -23,6 +23,14 @@ class Catalogue:
     spark: SparkSession
     sf_dir: str
     thin: bool = True
+    stored: bool = False
+
+    def _kept(self, df: DataFrame) -> DataFrame:
+        """With ``stored`` a table of the world is written once, as a user's tables would be, instead of planted again wherever it is read."""
+        if not self.stored:
+            return df
+        shared_folder(self.spark)
+        return df.checkpoint()
 
     def _lines(self, statuses: tuple[str, ...], *columns: str) -> DataFrame:
         orders = load_table(self.spark, self.sf_dir, "orders", ["o_orderkey", "o_orderstatus"]).where(F.col("o_orderstatus").isin(*statuses))
@@ -41,7 +49,7 @@ class Catalogue:
         n_lines = self._lines(("O", "F"), "l_partkey").groupBy(F.col("l_partkey").alias("account_id")).agg(F.count(F.lit(1)).alias("n_lines"))
         best = self._named.join(n_lines, "account_id", "left").groupBy("name").agg(F.max(F.struct(F.coalesce("n_lines", F.lit(0)).alias("n"), (-F.col("account_id")).alias("low"))).alias("top"))
         # one row per name: the numbering sorts the catalogue's few names, not its parts
-        return best.select((F.dense_rank().over(W.orderBy("name")) - 1).cast("long").alias("entity_id"), "name", (-F.col("top.low")).alias("authentic"))
+        return self._kept(best.select((F.dense_rank().over(W.orderBy("name")) - 1).cast("long").alias("entity_id"), "name", (-F.col("top.low")).alias("authentic")))
 
     @functools.cached_property
     def accounts(self) -> DataFrame:
@@ -52,7 +60,7 @@ class Catalogue:
         name = F.when(v < 79, F.col("name")).when(v < 83, F.concat("kind", F.lit(", "), "p_name")).when(v < 87, flat).when(v < 91, F.concat(flat, "p_size")).when(v < 97, F.concat(F.left("p_name", F.lit(1)), noun)).otherwise(F.col("alias"))
         handle = F.when(u < 30, flat).when(u < 50, F.concat(flat, "p_size")).when(u < 85, F.concat(noun, "p_size")).otherwise(F.col("alias"))
         authentic = F.col("account_id") == F.col("authentic")
-        return own.select("account_id", handle.alias("handle"), name.alias("display_name"), (authentic & (F.col("entity_id") % 3 == 0)).alias("verified"), authentic.alias("is_authentic"))
+        return self._kept(own.select("account_id", handle.alias("handle"), name.alias("display_name"), (authentic & (F.col("entity_id") % 3 == 0)).alias("verified"), authentic.alias("is_authentic")))
 
     @functools.cached_property
     def queries(self) -> DataFrame:
@@ -65,7 +73,7 @@ class Catalogue:
 
     @functools.cached_property
     def web_edges(self) -> DataFrame:
-        return graphs.build_cooccurrence(self.mentions)
+        return self._kept(graphs.build_cooccurrence(self.mentions))
 
     @functools.cached_property
     def web_adj(self) -> DataFrame:
@@ -80,7 +88,7 @@ class Catalogue:
         x = lines.select("l_orderkey", F.col("l_partkey").alias("src"), F.col("l_linenumber").alias("i"))
         y = lines.select("l_orderkey", F.col("l_partkey").alias("dst"), F.col("l_linenumber").alias("j"), "is_authentic")
         kept = (F.col("i") < F.col("j")) & ((F.col("is_authentic") | ((F.col("src") * 31 + F.col("dst") * 17) % 3 == 0)) if self.thin else F.lit(True))
-        return graphs.build_follows(x.join(y, "l_orderkey").where(kept), "src", "dst")
+        return self._kept(graphs.build_follows(x.join(y, "l_orderkey").where(kept), "src", "dst"))
 
     @functools.cached_property
     def truth(self) -> DataFrame:

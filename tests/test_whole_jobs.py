@@ -60,6 +60,6 @@ def test_neighbour_contrast_averages_candidates_of_all_kinds(spark):
 
 
 def test_support_plan_counts_all_kinds_as_the_profile_plan_does(spark):
-    by = [sorted(map(tuple, q(spark, SF).collect())) for q in (queries.relation_features, queries.relation_features_by_support)]
-    assert by[0] == by[1]
+    by = [sorted(map(tuple, q(spark, SF).collect())) for q in (queries.relation_features_by_profile, queries.relation_features_by_support, queries.relation_features)]
+    assert by[0] == by[1] == by[2]
     assert by[0]
