@@ -12,6 +12,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.functions import names
+from identity_link.operators.relational import spread
 
 GRAM = 3
 #: Up to so many distinct words the vocabulary is compared directly; above that by anchors.
@@ -56,10 +57,10 @@ def substring_join(words: DataFrame, accounts: DataFrame, strategy: str = "ancho
         return words.join(texts, F.lit(False)).select("word", "account_id")
     postings = texts.select("account_id", F.explode(F.concat(*(_grams(F.col("text"), k) for k in sizes))).alias("gram"))
     pieces = words.select("word", F.explode(_grams(F.col("word"), size)).alias("gram"))
-    postings = postings.join(pieces.select("gram").distinct(), "gram", "left_semi")
-    spread = postings.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
+    postings = spread(postings.join(pieces.select("gram").distinct(), "gram", "left_semi"), "gram")
+    counts = postings.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
     # grams that no name holds drop out here; a word left with others is still checked below
-    anchors = pieces.join(spread, "gram").groupBy("word").agg(F.min(F.struct("n", "gram")).alias("low")).select("word", F.col("low.gram").alias("gram"))
+    anchors = pieces.join(counts, "gram").groupBy("word").agg(F.min(F.struct("n", "gram")).alias("low")).select("word", F.col("low.gram").alias("gram"))
     # one anchor a word and distinct grams a name: no pair comes twice
     return postings.join(anchors, "gram").join(texts, "account_id").where(F.contains("text", "word")).select("word", "account_id")
 
@@ -78,7 +79,7 @@ def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "a
     kind = F.when(F.coalesce("exact", F.lit(False)), names.EXACT).when(F.col("matched") == F.col("n_words"), names.ALL).otherwise(names.SOME)
     typed = pairs.join(exact, ["query_id", "account_id"], "left").select("query_id", F.col("account_id").alias("first_id"), kind.cast("int").alias("name_type"))
     namesakes = texts.join(distinct.withColumnRenamed("account_id", "first_id"), "text").select("first_id", "account_id")
-    return typed.join(namesakes, "first_id").select("query_id", "account_id", "name_type")
+    return spread(typed, "first_id").join(namesakes, "first_id").select("query_id", "account_id", "name_type")
 
 
 def select_exact(queries: DataFrame, accounts: DataFrame, case_sensitive: bool = False) -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from identity_link.functions import names
 from identity_link.operators import graphs
 from identity_link.operators.candidates import select_all_kinds
-from identity_link.operators.relational import hot_join
+from identity_link.operators.relational import hot_join, spread
 
 #: Feature columns in the published order.
 FEATURES = ["name_exact", "name_all", "name_some", "id_exact", "id_all", "id_some", "id_none", "uni_all", "uni_some", "bi_all", "bi_some", "popularity"]
@@ -66,13 +66,13 @@ def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, t
         plan = min(work, key=lambda p: (work[p]["made"], p))
         partitions = int(cands.sparkSession.conf.get("spark.sql.shuffle.partitions"))
         salted = salted or work[plan]["most"] * partitions > work[plan]["made"]
-    join = hot_join if salted else DataFrame.join
+    join = hot_join if salted else (lambda left, right, key: spread(left, key).join(right, key))
     if plan == "profile":
         wanted = directed.join(cands.select("account_id").distinct(), "account_id", "left_semi")
         profile = join(wanted, matches, "neighbour_id").groupBy("account_id", "entity_id").agg(*flags())
         met = cands.select("query_id", "account_id").join(adjacent, "query_id").join(profile, ["account_id", "entity_id"])
     elif plan == "support":
-        near = adjacent.join(matches, "entity_id")
+        near = spread(adjacent, "entity_id").join(matches, "entity_id")
         pairs = join(cands.select("query_id", "account_id"), directed, "account_id")
         met = pairs.join(near, ["query_id", "neighbour_id"]).groupBy("query_id", "account_id", "entity_id").agg(*flags())
     else:
@@ -89,7 +89,7 @@ def relation_work(cands: DataFrame, adjacent: DataFrame, directed: DataFrame, ma
 
     joins = products("profile", directed, matches, "neighbour_id").unionByName(products("support", cands, directed, "account_id"))
     joins = joins.unionByName(products("support", adjacent, matches, "entity_id"))
-    none = cands.sparkSession.createDataFrame([("profile", 0.0), ("support", 0.0)], "plan string, made double")
+    none = cands.sparkSession.range(2).select(F.when(F.col("id") == 0, "profile").otherwise("support").alias("plan"), F.lit(0.0).alias("made"))
     return joins.unionByName(none).groupBy("plan").agg(F.sum("made").alias("made"), F.max("made").alias("most"))
 
 

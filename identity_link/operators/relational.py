@@ -52,6 +52,11 @@ def salted_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16, ho
     return a.join(b, [key, "_salt"], how).drop("_salt")
 
 
+def spread(df: DataFrame, *keys: str) -> DataFrame:
+    """Rows dealt by key over all shuffle partitions, for joins that make many rows of few: adaptive planning would judge them by their input and run them in one task."""
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *keys)
+
+
 def hot_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16) -> DataFrame:
     """An inner equi-join that deals the left rows of hot keys over ``parts`` tasks; the right side is repeated for those keys alone.
 
@@ -63,7 +68,7 @@ def hot_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16) -> Da
     hot = F.broadcast(counts.crossJoin(total).where(F.col("_n") * 4 * partitions > F.col("_total")).select(key, F.lit(True).alias("_hot")))
     salt = F.when(F.col("_hot"), F.pmod(F.xxhash64(*left.columns), F.lit(parts))).otherwise(F.lit(0)).cast("int")
     salts = F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(parts - 1))).otherwise(F.array(F.lit(0)))
-    a = left.join(hot, key, "left").withColumn("_salt", salt).drop("_hot")
+    a = spread(left.join(hot, key, "left").withColumn("_salt", salt).drop("_hot"), key, "_salt")
     b = right.join(hot, key, "left").withColumn("_salt", F.explode(salts)).drop("_hot")
     return a.join(b, [key, "_salt"]).drop("_salt")
 

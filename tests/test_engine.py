@@ -118,6 +118,40 @@ def test_one_web_neighbour_counts_once_and_plans_agree(spark):
     assert {(r["is_mutual"], r["entity_id"], r["neighbour_id"]) for r in once.collect()} == {(False, 1, 22), (True, 2, 23)}
 
 
+def test_namesakes_get_the_same_kinds(spark):
+    q = spark.createDataFrame([(0, "ada stone"), (1, "brook")], "query_id long, name string")
+    a = spark.createDataFrame([(5, "x", "Ada Stone"), (3, "x", "ada stone"), (4, "x", "stonewall"), (6, "x", None), (7, "x", ""), (8, "x", "stonewall")], "account_id long, handle string, display_name string")
+    assert rows(candidates.select_all_kinds(q, a)) == [(0, 3, 0), (0, 4, 2), (0, 5, 0), (0, 8, 2)]
+
+
+def test_relation_plan_is_chosen_by_counted_rows(spark):
+    cands = spark.createDataFrame([(0, 10, 0)], "query_id long, account_id long, name_type int")
+    web = graphs.symmetrise(spark.createDataFrame([(0, 1, 1)], "a long, b long, weight long"))
+    directed = graphs.classify_direction(spark.createDataFrame([(10, n) for n in range(20, 60)], "src long, dst long"))
+    types = spark.createDataFrame([(1, n, 1) for n in range(20, 60)] + [(2, n, 1) for n in range(20, 60)], "query_id long, account_id long, name_type int")
+    adjacent = web.select(F.col("entity_id").alias("query_id"), F.col("neighbour_id").alias("entity_id"))
+    matches = types.select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
+    work = {r["plan"]: (r["made"], r["most"]) for r in features.relation_work(cands, adjacent, directed, matches).collect()}
+    assert work == {"profile": (80.0, 2.0), "support": (80.0, 40.0)}
+    got = [rows(features.relation_counts(cands, web, directed, types, plan, salted)) for plan in ("auto", "profile", "support") for salted in (False, True)]
+    assert all(g == [(0, 10, 1, 1, 0, 0)] for g in got)
+    assert rows(features.relation_counts(cands.limit(0), web, directed, types)) == []
+
+
+def test_hot_join_equals_the_plain_join(spark):
+    left = spark.range(400).select(F.when(F.col("id") < 300, 7).otherwise(F.col("id") % 40).alias("k"), F.col("id").alias("x")).unionByName(spark.createDataFrame([(None, 1)], "k long, x long"))
+    right = spark.createDataFrame([(7, 1), (7, 2), (3, 3), (99, 4), (None, 5)], "k long, y long")
+    got = relational.hot_join(left, right, "k", 4)
+    assert rows(got.select("k", "x", "y")) == rows(left.join(right, "k").select("k", "x", "y"))
+
+
+def test_sampled_truth_leaves_verified_pairs_out(spark):
+    truth = spark.createDataFrame([(0, 9, "V"), (1, 8, "E"), (2, None, "E"), (3, 7, "E"), (4, 6, "E")], "query_id long, account_id long, split string")
+    web = graphs.symmetrise(spark.createDataFrame([(0, 1, 1), (1, 2, 1), (2, 3, 1), (0, 4, 1)], "a long, b long, weight long"))
+    seeds = spark.createDataFrame([(1,)], "entity_id long")
+    assert sorted(map(tuple, graphs.sampled_truth(truth, web, seeds).select("query_id", "account_id", "split", "hops").collect())) == [(2, None, "E", 1), (3, 7, "E", 2), (4, 6, "E", 2)]
+
+
 def test_ranking_metrics_by_hand(spark):
     truth = spark.createDataFrame([(0, 1), (1, 1), (2, 1), (3, 1), (4, None)], "query_id long, account_id long")
     ranked = spark.createDataFrame([(0, 1, 1), (1, 9, 1), (1, 8, 2), (1, 1, 3), (3, 9, 1), (3, 1, 2), (4, 5, 1)], "query_id long, account_id long, rank int")
