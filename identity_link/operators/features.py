@@ -42,7 +42,7 @@ def id_type_features(cands: DataFrame, queries: DataFrame, accounts: DataFrame,
     return kinds.select("query_id", "account_id", *(c.alias(k) for k, c in _flags(F.col("id_type"), FEATURES[3:7], encoding, 3).items()))
 
 
-def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, plan: str = "auto", salted: bool = False) -> DataFrame:
+def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, plan: str = "profile", salted: bool = False) -> DataFrame:
     """(query_id, account_id and four counts of common neighbours: one-way and mutual, all-word and some-word matches).
 
     A web neighbour counts once for a feature, whatever number of the account's neighbours match it. ``type_pairs`` holds
@@ -51,7 +51,7 @@ def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, t
     Plan ``profile`` first gathers, for each account, the entities that its neighbours match: queries share that work, and one
     aggregate of flags stands for four distinct counts. Plan ``support`` starts from each query's web neighbours and their matches.
     ``auto`` counts the rows that either would make, takes the smaller, and turns ``salted`` on where one hub would make more than a task's
-    even share of them: its edges are then dealt over several tasks.
+    even share of them: its edges are then dealt over several tasks. Counting reads the inputs once more, so it is for stored ones.
     """
     matches = type_pairs.select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
     every = F.col("name_type") <= names.SOME
@@ -109,7 +109,7 @@ def neighbour_witnesses(cands: DataFrame, web_adj: DataFrame, directed: DataFram
     return met.select("query_id", "account_id", "is_mutual", "entity_id", "neighbour_id", "name_type")
 
 
-def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "auto") -> DataFrame:
+def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "profile") -> DataFrame:
     """query_id, account_id, name_type, indegree and the twelve features; 0 where there is no evidence.
 
     ``type_pairs`` default to all queries against all accounts, before any exclusion.

@@ -66,7 +66,7 @@ class _Steps:
         return graphs.popularity(self.w.accounts, self.w.follows)
 
     def features(self) -> DataFrame:
-        return features.assemble(self.kept(), self.w.queries, self.w.accounts, self.w.web_adj, self.w.follows, self.pairs())
+        return features.assemble(self.kept(), self.w.queries, self.w.accounts, self.w.web_adj, self.w.follows, self.pairs(), plan="auto")
 
     def stored_features(self) -> DataFrame:
         """For what iterates over them: written once, read many times."""
@@ -256,7 +256,7 @@ def id_type_features(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
-    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "auto")
 
 
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
@@ -280,7 +280,7 @@ def neighbour_contrast_t2(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Over candidates of all kinds."""
     s = _Steps(spark, sf_dir)
     kept = s.kept()
-    counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs())
+    counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "auto")
     return _rounded(features.neighbour_contrast(counts, kept, s.e_truth()), *features.RELATIONS)
 
 

@@ -135,7 +135,7 @@ def test_relation_plan_is_chosen_by_counted_rows(spark):
     assert work == {"profile": (80.0, 2.0), "support": (80.0, 40.0)}
     got = [rows(features.relation_counts(cands, web, directed, types, plan, salted)) for plan in ("auto", "profile", "support") for salted in (False, True)]
     assert all(g == [(0, 10, 1, 1, 0, 0)] for g in got)
-    assert rows(features.relation_counts(cands.limit(0), web, directed, types)) == []
+    assert rows(features.relation_counts(cands.limit(0), web, directed, types, "auto")) == []
 
 
 def test_hot_join_equals_the_plain_join(spark):
