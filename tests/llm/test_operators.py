@@ -464,6 +464,25 @@ def test_exact_dedup(spark, odd, nothing):
     assert exact_dedup.deduplicate(nothing).count() == exact_dedup.kept_rows(nothing).count() == 0
 
 
+@pytest.mark.parametrize("ids", [[3], [None], [None, 8, 3]])
+def test_exact_dedup_splits_a_hot_text_whose_rows_share_an_id(spark, ids):
+    rows = [(ids[i % len(ids)], "hot text" if i % 3 else "hot  text", i) for i in range(900)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, part long").repartition(5)
+    salts = exact_dedup._salted(df, "doc_id", "text", F.lit(None)).groupBy("salt").count().collect()
+    assert len(salts) > 1 and max(r["count"] for r in salts) < 450
+    got = exact_dedup.deduplicate(df).collect()
+    low = min((i for i in ids if i is not None), default=None)
+    assert len(got) == 900 and {(x["keep_id"], x["group_size"]) for x in got} == {(low, 900)}
+    assert [x["doc_id"] for x in got if x["kept"]] == [low]
+    assert [x["doc_id"] for x in exact_dedup.kept_rows(df).collect()] == [low]
+
+
+def test_exact_dedup_leaves_unhashable_and_clashing_columns_out_of_the_salt(spark):
+    df = spark.createDataFrame([(1, "a", {"k": 1}, "x"), (2, " a", {}, "y"), (2, "a ", None, None)], "doc_id long, text string, tags map<string,int>, `odd``name` string")
+    got = exact_dedup.deduplicate(df.select("*", F.lit(1).alias("twin"), F.lit(2).alias("Twin"))).collect()
+    assert sorted((x["doc_id"], x["keep_id"], x["group_size"], x["kept"]) for x in got) == [(1, 1, 1, True), (2, 2, 1, True), (2, 2, 1, True)]
+
+
 def test_exact_dedup_runs_no_python(spark):
     plan = queries.op8_exact_dedup(spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert not regex.search("Python|Arrow|Pandas", plan)
