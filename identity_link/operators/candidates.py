@@ -7,12 +7,15 @@ all words serves the three types, since they nest.
 
 from __future__ import annotations
 
+from dataclasses import dataclass, replace
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.functions import names
 from identity_link.operators.relational import spread
+from identity_link.sources.tables import shared_folder, stored
 
 GRAM = 3
 #: Up to so many distinct words the vocabulary is compared directly; above that by anchors.
@@ -65,11 +68,34 @@ def substring_join(words: DataFrame, accounts: DataFrame, strategy: str = "ancho
     return postings.join(anchors, "gram").join(texts, "account_id").where(F.contains("text", "word")).select("word", "account_id")
 
 
-def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "anchor_gram", case_sensitive: bool = False) -> DataFrame:
-    """(query_id, account_id, name_type) for every pair of type E (0), A (1) or S (2); one substring join.
+@dataclass(frozen=True)
+class NamePairs:
+    """Pairs of queries and distinct names. Types depend on the name alone, so pairs of accounts are made only where they are needed.
 
-    Types depend on the name alone, so each distinct name is compared once: its lowest account stands for it until the end.
+    ``pairs``: query_id, first_id, name_type. ``names``: first_id (a name's lowest account), text. ``namesakes``: first_id, account_id.
     """
+
+    pairs: DataFrame
+    names: DataFrame
+    namesakes: DataFrame
+
+    def rows(self) -> DataFrame:
+        """(query_id, account_id, name_type) for every account of a name."""
+        return spread(self.pairs, "first_id").join(self.namesakes, "first_id").select("query_id", "account_id", "name_type")
+
+    def stored(self) -> NamePairs:
+        shared_folder(self.pairs.sparkSession)
+        return NamePairs(self.pairs.checkpoint(), self.names.checkpoint(), stored(self.namesakes))
+
+    def without_foreign(self, entities: DataFrame, web_adj: DataFrame, scope: str) -> NamePairs:
+        """``exclude_foreign_names`` over names instead of accounts."""
+        bearers = self.names.select(F.col("first_id").alias("account_id"), F.col("text").alias("display_name"))
+        kept = exclude_foreign_names(self.pairs.withColumnRenamed("first_id", "account_id"), bearers, entities, web_adj, scope)
+        return replace(self, pairs=kept.withColumnRenamed("account_id", "first_id"))
+
+
+def select_names(queries: DataFrame, accounts: DataFrame, strategy: str = "anchor_gram", case_sensitive: bool = False) -> NamePairs:
+    """Every pair of a query and a distinct name of type E (0), A (1) or S (2); one substring join."""
     words = query_words(queries, case_sensitive)
     texts = accounts.select("account_id", names.normalise(F.col("display_name"), case_sensitive).alias("text")).where(F.col("text").isNotNull())
     distinct = texts.groupBy("text").agg(F.min("account_id").alias("account_id"))
@@ -78,8 +104,13 @@ def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "a
     exact = words.select("query_id", F.col("query_name").alias("text")).distinct().join(distinct, "text").select("query_id", "account_id", F.lit(True).alias("exact"))
     kind = F.when(F.coalesce("exact", F.lit(False)), names.EXACT).when(F.col("matched") == F.col("n_words"), names.ALL).otherwise(names.SOME)
     typed = pairs.join(exact, ["query_id", "account_id"], "left").select("query_id", F.col("account_id").alias("first_id"), kind.cast("int").alias("name_type"))
-    namesakes = texts.join(distinct.withColumnRenamed("account_id", "first_id"), "text").select("first_id", "account_id")
-    return spread(typed, "first_id").join(namesakes, "first_id").select("query_id", "account_id", "name_type")
+    named = distinct.select(F.col("account_id").alias("first_id"), "text")
+    return NamePairs(typed, named, texts.join(named, "text").select("first_id", "account_id"))
+
+
+def select_all_kinds(queries: DataFrame, accounts: DataFrame, strategy: str = "anchor_gram", case_sensitive: bool = False) -> DataFrame:
+    """(query_id, account_id, name_type) for every pair of type E (0), A (1) or S (2); each distinct name is compared once."""
+    return select_names(queries, accounts, strategy, case_sensitive).rows()
 
 
 def select_exact(queries: DataFrame, accounts: DataFrame, case_sensitive: bool = False) -> DataFrame:

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 
 from identity_link.functions import names
 from identity_link.operators import graphs
-from identity_link.operators.candidates import select_all_kinds
-from identity_link.operators.relational import hot_join, spread
+from identity_link.operators.candidates import NamePairs, select_all_kinds
+from identity_link.operators.relational import few, hot_join, spread
 
 #: Feature columns in the published order.
 FEATURES = ["name_exact", "name_all", "name_some", "id_exact", "id_all", "id_some", "id_none", "uni_all", "uni_some", "bi_all", "bi_some", "popularity"]
@@ -42,42 +42,72 @@ def id_type_features(cands: DataFrame, queries: DataFrame, accounts: DataFrame,
     return kinds.select("query_id", "account_id", *(c.alias(k) for k, c in _flags(F.col("id_type"), FEATURES[3:7], encoding, 3).items()))
 
 
-def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame, plan: str = "profile", salted: bool = False) -> DataFrame:
+def _packed(df: DataFrame, key: str, entity: str, masks: dict[str, Column | None]) -> DataFrame:
+    """(key, word, and for each mask the set of its entities): 64 neighbouring ids are the bits of one number. Ids that are no integers stay by themselves."""
+    whole = df.schema[entity].dataType.typeName() in ("byte", "short", "integer", "long")
+    word = F.shiftright(F.col(entity).cast("long"), 6) if whole else F.col(entity)
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col(entity).bitwiseAND(F.lit(63)).cast("int")) if whole else F.lit(1).cast("long")
+    sets = (F.bit_or(bit if c is None else F.when(c, bit).otherwise(F.lit(0).cast("long"))).alias(k) for k, c in masks.items())
+    return df.where(F.col(entity).isNotNull()).groupBy(key, word.alias("word")).agg(*sets)
+
+
+def relation_counts(cands: DataFrame, web_adj: DataFrame, directed: DataFrame, type_pairs: DataFrame | NamePairs, plan: str = "profile", salted: bool = False, every: bool = False) -> DataFrame:
     """(query_id, account_id and four counts of common neighbours: one-way and mutual, all-word and some-word matches).
 
     A web neighbour counts once for a feature, whatever number of the account's neighbours match it. ``type_pairs`` holds
-    (query_id, account_id, name_type) for the names of all entities. Pairs without evidence have no row.
-
-    Plan ``profile`` first gathers, for each account, the entities that its neighbours match: queries share that work, and one
-    aggregate of flags stands for four distinct counts. Plan ``support`` starts from each query's web neighbours and their matches.
-    ``auto`` counts the rows that either would make, takes the smaller, and turns ``salted`` on where one hub would make more than a task's
-    even share of them: its edges are then dealt over several tasks. Counting reads the inputs once more, so it is for stored ones.
+    (query_id, account_id, name_type) for the names of all entities, or the same by name. Pairs without evidence have no row, or with ``every``
+    zeros; then the other columns of ``cands`` are returned, too.
+
+    Plan ``profile`` first gathers, for each account, the entities that its neighbours match, as sets of bits: queries share that work, and
+    a count is the size of an intersection. Plan ``support`` starts from each query's web neighbours and their matches.
+    ``auto`` counts the rows that either would make without sets, takes the smaller, and turns ``salted`` on where one hub would make more than a task's
+    even share of them: its edges are then dealt over several tasks. Counting reads the inputs once more, so it is for stored ones; pairs by name
+    are always gathered, since their sets are small.
     """
-    matches = type_pairs.select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
-    every = F.col("name_type") <= names.SOME
-    strict = F.col("name_type") <= names.ALL
-
-    def flags() -> list[Column]:
-        return [F.bool_or(side & level).alias(label) for label, side, level in zip(RELATIONS, (F.col("is_uni"),) * 2 + (F.col("is_mutual"),) * 2, (strict, every) * 2, strict=True)]
-
+    key = ["query_id", "account_id"]
+    by_name = isinstance(type_pairs, NamePairs)
+    pairs = type_pairs.pairs.withColumnRenamed("first_id", "account_id") if by_name else type_pairs
+    matches = pairs.select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
+    some, strict = F.col("name_type") <= names.SOME, F.col("name_type") <= names.ALL
+    sides = (F.col("is_uni"),) * 2 + (F.col("is_mutual"),) * 2
     adjacent = web_adj.select(F.col("entity_id").alias("query_id"), F.col("neighbour_id").alias("entity_id"))
-    if plan == "auto":
+    if plan == "auto" and by_name:
+        plan = "profile"
+    elif plan == "auto":
         work = {r["plan"]: r for r in relation_work(cands, adjacent, directed, matches).collect()}  # two rows
         plan = min(work, key=lambda p: (work[p]["made"], p))
         partitions = int(cands.sparkSession.conf.get("spark.sql.shuffle.partitions"))
         salted = salted or work[plan]["most"] * partitions > work[plan]["made"]
-    join = hot_join if salted else (lambda left, right, key: spread(left, key).join(right, key))
+    join = hot_join if salted else (lambda left, right, on: spread(left, on).join(right, on))
     if plan == "profile":
-        wanted = directed.join(cands.select("account_id").distinct(), "account_id", "left_semi")
-        profile = join(wanted, matches, "neighbour_id").groupBy("account_id", "entity_id").agg(*flags())
-        met = cands.select("query_id", "account_id").join(adjacent, "query_id").join(profile, ["account_id", "entity_id"])
-    elif plan == "support":
-        near = spread(adjacent, "entity_id").join(matches, "entity_id")
-        pairs = join(cands.select("query_id", "account_id"), directed, "account_id")
-        met = pairs.join(near, ["query_id", "neighbour_id"]).groupBy("query_id", "account_id", "entity_id").agg(*flags())
-    else:
+        # the sets of a name; few names are broadcast to the edges, whatever number of accounts bears them
+        sets = _packed(matches, "neighbour_id", "entity_id", {"strict": strict, "some": some, "seen": None}).withColumnRenamed("neighbour_id", "first_id")
+        if by_name:
+            # only the neighbour's name goes on; edges lie with the account before they are multiplied by its words
+            bearers = type_pairs.namesakes.withColumnRenamed("account_id", "neighbour_id")
+            named = hot_join(directed, bearers, "neighbour_id") if salted else directed.join(bearers, "neighbour_id")
+            met = spread(named.select("account_id", "first_id", "is_uni", "is_mutual"), "account_id").join(few(sets), "first_id")
+        else:
+            wanted = directed.join(cands.select("account_id").distinct(), "account_id", "left_semi")
+            met = join(wanted, sets.withColumnRenamed("first_id", "neighbour_id"), "neighbour_id")
+        levels, none = (F.col("strict"), F.col("some")) * 2, F.lit(0).cast("long")
+        profile = met.groupBy("account_id", "word").agg(F.bit_or("seen").alias("seen"), *(F.bit_or(F.when(side, level).otherwise(none)).alias(label) for label, side, level in zip(RELATIONS, sides, levels, strict=True)))
+        how = "left" if every else "inner"
+        near = few(_packed(adjacent, "query_id", "entity_id", {"near": None}))
+        own = cands if every else cands.select(*key)
+        shared = spread(own, "account_id").join(profile, "account_id", how).join(near, ["query_id", "word"], how)
+        sums = {c: F.coalesce(F.sum(F.bit_count(F.col("near").bitwiseAND(F.col(c))).cast("long")), none).alias(c) for c in [*RELATIONS, "seen"]}
+        counts = shared.groupBy(*own.columns).agg(*sums.values())
+        return counts.drop("seen") if every else counts.where(F.col("seen") > 0).drop("seen")
+    if plan != "support":
         raise ValueError(plan)
-    return met.groupBy("query_id", "account_id").agg(*(F.count_if(label).alias(label) for label in RELATIONS))
+    if by_name:
+        matches = type_pairs.rows().select(F.col("query_id").alias("entity_id"), F.col("account_id").alias("neighbour_id"), "name_type")
+    near = spread(adjacent, "entity_id").join(matches, "entity_id")
+    flags = [F.bool_or(side & level).alias(label) for label, side, level in zip(RELATIONS, sides, (strict, some) * 2, strict=True)]
+    met = join(cands.select(*key), directed, "account_id").join(near, ["query_id", "neighbour_id"]).groupBy(*key, "entity_id").agg(*flags)
+    counts = met.groupBy(*key).agg(*(F.count_if(label).alias(label) for label in RELATIONS))
+    return cands.join(counts, key, "left").withColumns({c: F.coalesce(c, F.lit(0)) for c in RELATIONS}) if every else counts
 
 
 def relation_work(cands: DataFrame, adjacent: DataFrame, directed: DataFrame, matches: DataFrame) -> DataFrame:
@@ -109,19 +139,21 @@ def neighbour_witnesses(cands: DataFrame, web_adj: DataFrame, directed: DataFram
     return met.select("query_id", "account_id", "is_mutual", "entity_id", "neighbour_id", "name_type")
 
 
-def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "profile") -> DataFrame:
+def assemble(cands: DataFrame, queries: DataFrame, accounts: DataFrame, web_adj: DataFrame, follows: DataFrame, type_pairs: DataFrame | NamePairs | None = None, encoding: str = "strictest", id_exact: str = "squash", direction: str = "exclusive", plan: str = "profile") -> DataFrame:
     """query_id, account_id, name_type, indegree and the twelve features; 0 where there is no evidence.
 
-    ``type_pairs`` default to all queries against all accounts, before any exclusion.
+    ``type_pairs`` default to all queries against all accounts, before any exclusion. All steps after the selection lie with the account.
     """
     type_pairs = type_pairs if type_pairs is not None else select_all_kinds(queries, accounts)
     directed = graphs.classify_direction(follows, direction)
-    key = ["query_id", "account_id"]
-    counts = relation_counts(cands, web_adj, directed, type_pairs, plan)
-    out = cands.join(id_types(cands, queries, accounts, id_exact), key).join(counts, key, "left").join(graphs.popularity(accounts, follows), "account_id")
+    q = queries.select("query_id", names.normalise(F.col("name")).alias("query_name")).withColumn("words", names.word_set(F.col("query_name")))
+    a = accounts.select("account_id", names.normalise(F.col("handle")).alias("handle")).join(graphs.popularity(accounts, follows), "account_id")
+    id_type = names.id_type(F.col("query_name"), F.col("words"), F.col("handle"), id_exact).cast("int").alias("id_type")
+    typed = spread(cands, "account_id").join(a, "account_id").join(few(q), "query_id").select("query_id", "account_id", "name_type", id_type, "indegree")
+    out = relation_counts(typed, web_adj, directed, type_pairs, plan, every=True)
     columns = _flags(F.col("name_type"), FEATURES[:3], encoding, 3) | _flags(F.col("id_type"), FEATURES[3:7], encoding, 3)
-    columns |= {c: names.damp(F.coalesce(c, F.lit(0))) for c in RELATIONS} | {"popularity": names.damp(F.col("indegree"))}
-    return out.select(*key, "name_type", "indegree", *(columns[c].alias(c) for c in FEATURES))
+    columns |= {c: names.damp(F.col(c)) for c in RELATIONS} | {"popularity": names.damp(F.col("indegree"))}
+    return out.select("query_id", "account_id", "name_type", "indegree", *(columns[c].alias(c) for c in FEATURES))
 
 
 def neighbour_contrast(counts: DataFrame, cands: DataFrame, truth: DataFrame) -> DataFrame:

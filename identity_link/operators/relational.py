@@ -57,6 +57,13 @@ def spread(df: DataFrame, *keys: str) -> DataFrame:
     return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *keys)
 
 
+def few(df: DataFrame, most: int = 100_000) -> DataFrame:
+    """Written once, and broadcast in joins if it has at most so many rows; a larger table is joined as usual."""
+    shared_folder(df.sparkSession)
+    df = df.checkpoint()
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 def hot_join(left: DataFrame, right: DataFrame, key: str, parts: int = 16) -> DataFrame:
     """An inner equi-join that deals the left rows of hot keys over ``parts`` tasks; the right side is repeated for those keys alone.
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 import functools
 import uuid
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,7 +17,7 @@ from identity_link.plans import evaluation
 from identity_link.plans.oracle_world import FROZEN, with_world
 from identity_link.sources import text_world
 from identity_link.sources.catalogue import Catalogue
-from identity_link.sources.tables import load_table, shared_folder
+from identity_link.sources.tables import load_table, shared_folder, stored
 from identity_link.streaming import follow
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -49,29 +50,29 @@ class _Steps:
         self._kept: dict[str, DataFrame] = {}
 
     @functools.cached_property
-    def _pairs(self) -> DataFrame:
-        _checkpoints(self.w.spark)
-        return candidates.select_all_kinds(self.w.queries, self.w.accounts).checkpoint()
+    def names(self) -> candidates.NamePairs:
+        """Written once: the substring join is behind candidates and relation features alike."""
+        return candidates.select_names(self.w.queries, self.w.accounts).stored()
 
     def pairs(self) -> DataFrame:
-        """Written once: the substring join is behind candidates and relation features alike."""
-        return self._pairs
+        return self.names.rows()
 
     def kept(self, scope: str = "corpus") -> DataFrame:
+        """Names are left out, and written, before they are multiplied by the accounts that bear them."""
         if scope not in self._kept:
-            self._kept[scope] = candidates.exclude_foreign_names(self.pairs(), self.w.accounts, self.w.entities, self.w.web_adj, scope).checkpoint()
+            kept = self.names.without_foreign(self.w.entities, self.w.web_adj, scope)
+            self._kept[scope] = replace(kept, pairs=kept.pairs.checkpoint()).rows()
         return self._kept[scope]
 
     def popularity(self) -> DataFrame:
         return graphs.popularity(self.w.accounts, self.w.follows)
 
     def features(self) -> DataFrame:
-        return features.assemble(self.kept(), self.w.queries, self.w.accounts, self.w.web_adj, self.w.follows, self.pairs(), plan="auto")
+        return features.assemble(self.kept(), self.w.queries, self.w.accounts, self.w.web_adj, self.w.follows, self.names, plan="auto")
 
     def stored_features(self) -> DataFrame:
         """For what iterates over them: written once, read many times."""
-        _checkpoints(self.w.spark)
-        return self.features().checkpoint()
+        return stored(self.features())
 
     def frozen(self) -> DataFrame:
         return ranking.score(self.features(), WEIGHTS)
@@ -256,20 +257,20 @@ def id_type_features(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
-    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "auto")
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.names, "auto")
 
 
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features_by_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = _Steps(spark, sf_dir)
-    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "profile")
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.names, "profile")
 
 
 @_query("SELECT query_id, account_id, uni_all, uni_some, bi_all, bi_some FROM relations")
 def relation_features_by_support(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same counts by the other plan, hubs dealt over several tasks."""
     s = _Steps(spark, sf_dir)
-    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "support", salted=True)
+    return features.relation_counts(s.kept(), s.w.web_adj, graphs.classify_direction(s.w.follows), s.names, "support", salted=True)
 
 
 @_query("""SELECT k.account_id = t.account_id AS is_match, count(*) AS pairs, round(avg(coalesce(uni_all, 0)), 6) AS uni_all, round(avg(coalesce(uni_some, 0)), 6) AS uni_some,
@@ -280,7 +281,7 @@ def neighbour_contrast_t2(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Over candidates of all kinds."""
     s = _Steps(spark, sf_dir)
     kept = s.kept()
-    counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.pairs(), "auto")
+    counts = features.relation_counts(kept, s.w.web_adj, graphs.classify_direction(s.w.follows), s.names, "auto")
     return _rounded(features.neighbour_contrast(counts, kept, s.e_truth()), *features.RELATIONS)
 
 
