@@ -7,12 +7,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from identity_link.operators.candidates import training_top
 from identity_link.operators.features import FEATURES
+from identity_link.operators.relational import few
 from identity_link.sources.tables import shared_folder
 
 #: Training pairs held in memory at most; more stay in a table.
@@ -52,8 +53,41 @@ def cut_training(features: DataFrame, truth: DataFrame, k: int | None = 20, keep
     if k is None:
         return rows
     w = W.partitionBy("query_id").orderBy(F.desc("indegree"), "account_id")
-    kept = rows.withColumn("nth", F.row_number().over(w)).where((F.col("nth") <= k) | F.col("is_match") if keep_positive else F.col("nth") <= k)
-    return kept.drop("nth")
+    # a plain bound on the number is kept by each task before the exchange, too; the true ones come beside it
+    top = rows.withColumn("nth", F.row_number().over(w)).where(F.col("nth") <= k).drop("nth")
+    return top.where(~F.col("is_match")).unionByName(rows.where("is_match")) if keep_positive else top
+
+
+def alike(features: DataFrame, truth: DataFrame, columns: list[str] = FEATURES) -> DataFrame:
+    """Candidates of a query that are equal in all features, as one row: query_id, name_type, indegree, the features, is_match, n, n_below and low_id.
+
+    The true candidate has a row of its own. ``n_below``: how many ids are below that of the true one, so that ties stay decidable; ``low_id``: the lowest id.
+    """
+    known = few(truth.where(F.col("account_id").isNotNull()).select("query_id", F.col("account_id").alias("true_id")))
+    is_match = F.coalesce(F.col("account_id") == F.col("true_id"), F.lit(False)).alias("is_match")
+    below = F.count_if(F.col("account_id") < F.col("true_id")).alias("n_below")
+    rows = features.join(known, "query_id", "left")
+    return rows.groupBy("query_id", "name_type", "indegree", *columns, is_match).agg(F.count(F.lit(1)).alias("n"), below, F.min("account_id").alias("low_id"))
+
+
+def class_pairs(classes: DataFrame, truth: DataFrame, columns: list[str] = FEATURES) -> DataFrame:
+    """``ranking_pairs`` of all candidates over rows of ``alike``: equal pairs once, with their number ``n``."""
+    rows = classes.join(truth.where(F.col("account_id").isNotNull()).select("query_id"), "query_id")
+    pos = rows.where("is_match").select("query_id", *(F.col(c).alias(f"pos_{c}") for c in columns))
+    return pos.join(rows.where(~F.col("is_match")), "query_id").select("query_id", "n", *((F.col(f"pos_{c}") - F.col(c)).alias(c) for c in columns))
+
+
+def rank_of_match(classes: DataFrame, order: list[str] | None = None) -> DataFrame:
+    """(query_id, account_id, rank) of each query's true candidate: one more than the candidates before it, by ``order`` from high to low, then by ids."""
+    order = order or ["score", "indegree"]
+    own = classes.where("is_match").select("query_id", F.col("low_id").alias("account_id"), F.struct(*order).alias("own"))
+    key = F.struct(*order)
+    before = F.when(key > F.col("own"), F.col("n")).when(key == F.col("own"), F.col("n_below")).otherwise(F.lit(0))
+    return own.join(classes, "query_id").groupBy("query_id", "account_id").agg((F.sum(before) + 1).alias("rank"))
+
+
+def scored(classes: DataFrame, weights: dict[str, float], digits: int = 9) -> DataFrame:
+    return classes.withColumn("score", _score(weights, digits))
 
 
 def ranking_pairs(training: DataFrame, columns: list[str] = FEATURES) -> DataFrame:
@@ -86,31 +120,31 @@ def dual_ascent(x: np.ndarray, c: float, sweeps: int = 2000, tolerance: float =
 
 
 class _Held:
-    """Pair differences in memory."""
+    """Pair differences in memory, each with the number of pairs it stands for."""
 
-    def __init__(self, x: np.ndarray):
-        self.x = x
+    def __init__(self, x: np.ndarray, m: np.ndarray):
+        self.x, self.m = x, m
 
     def sums(self, w: np.ndarray, width: float) -> np.ndarray:
-        return _sums(self.x, w, width)
+        return _sums(self.x, self.m, w, width)
 
     def values(self, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
-        return _values(self.x, w, step, sizes, width)
+        return _values(self.x, self.m, w, step, sizes, width)
 
 
 class _Spread:
-    """Pair differences in a table: each question is one pass that returns a few sums."""
+    """Pair differences in a table, with their number in ``_m``: each question is one pass that returns a few sums."""
 
     def __init__(self, pairs: DataFrame, columns: list[str]):
-        self.pairs, self.columns = pairs.select(*columns), columns
+        self.pairs, self.columns = pairs.select(*columns, "_m"), columns
 
-    def _ask(self, part: Callable[[np.ndarray], np.ndarray], n: int) -> np.ndarray:
+    def _ask(self, part: Callable[[np.ndarray, np.ndarray], np.ndarray], n: int) -> np.ndarray:
         columns = self.columns
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             total = np.zeros(n)
             for batch in batches:
-                total += part(np.column_stack([batch[k].to_numpy(zero_copy_only=False) for k in columns]))
+                total += part(np.column_stack([batch[k].to_numpy(zero_copy_only=False) for k in columns]), batch["_m"].to_numpy(zero_copy_only=False))
             yield pa.RecordBatch.from_arrays([pa.array(range(n), pa.int32()), pa.array(total)], names=["k", "v"])
 
         got = self.pairs.mapInArrow(run, "k int, v double").groupBy("k").agg(F.sum("v").alias("v")).collect()
@@ -120,27 +154,28 @@ class _Spread:
         return out
 
     def sums(self, w: np.ndarray, width: float) -> np.ndarray:
-        return self._ask(lambda x: _sums(x, w, width), 3 + len(w) + len(w) ** 2)
+        return self._ask(lambda x, m: _sums(x, m, w, width), 3 + len(w) + len(w) ** 2)
 
     def values(self, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
-        return self._ask(lambda x: _values(x, w, step, sizes, width), len(sizes))
+        return self._ask(lambda x, m: _values(x, m, w, step, sizes, width), len(sizes))
 
 
 def _rounded_hinge(z: np.ndarray, width: float) -> np.ndarray:
     return np.where(z < width, np.maximum(z, 0) ** 2 / (2 * width), z - width / 2)
 
 
-def _sums(x: np.ndarray, w: np.ndarray, width: float) -> np.ndarray:
+def _sums(x: np.ndarray, m: np.ndarray, w: np.ndarray, width: float) -> np.ndarray:
     """Rounded hinge, hinge, multipliers (all before c), multipliers times rows, products of the rows in the rounded part."""
     z = 1 - x @ w
-    a = np.clip(z / width, 0, 1)
-    bent = x[(z > 0) & (z < width)]
-    return np.concatenate([[_rounded_hinge(z, width).sum(), np.maximum(z, 0).sum(), a.sum()], x.T @ a, (bent.T @ bent).ravel()])
+    a = m * np.clip(z / width, 0, 1)
+    inside = (z > 0) & (z < width)
+    bent = x[inside]
+    return np.concatenate([[m @ _rounded_hinge(z, width), m @ np.maximum(z, 0), a.sum()], x.T @ a, (bent.T @ (bent * m[inside, None])).ravel()])
 
 
-def _values(x: np.ndarray, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
+def _values(x: np.ndarray, m: np.ndarray, w: np.ndarray, step: np.ndarray, sizes: np.ndarray, width: float) -> np.ndarray:
     z, down = 1 - x @ w, x @ step
-    return np.array([_rounded_hinge(z - t * down, width).sum() for t in sizes])
+    return np.array([m @ _rounded_hinge(z - t * down, width) for t in sizes])
 
 
 def _newton(rows: _Held | _Spread, d: int, c: float, tolerance: float, widths: int) -> tuple[np.ndarray, tuple[np.ndarray, float]]:
@@ -185,7 +220,7 @@ def smoothed_newton(x: np.ndarray, c: float, tolerance: float = 1e-6, widths: in
 
     At each width the multipliers c min(1, z / width) are feasible for the dual; the best primal and dual solutions met give the gap.
     """
-    w, (v, width) = _newton(_Held(x), x.shape[1], c, tolerance, widths)
+    w, (v, width) = _newton(_Held(x, np.ones(len(x))), x.shape[1], c, tolerance, widths)
     return w, c * np.clip((1 - x @ v) / width, 0, 1)
 
 
@@ -198,29 +233,41 @@ def duality_gap(w: np.ndarray, a: np.ndarray, x: np.ndarray, c: float) -> float:
     return objective(w, x, c) - (float(a.sum()) - float((x.T @ a) @ (x.T @ a)) / 2)
 
 
-def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns: list[str] = FEATURES, most_collected: int = MOST_COLLECTED) -> RankModel:
-    """Ranking SVM on pair differences.
+def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns: list[str] = FEATURES, most_collected: int = MOST_COLLECTED, weight: str | None = None) -> RankModel:
+    """Ranking SVM on pair differences; ``weight`` is a column with the number of pairs that a row stands for.
 
-    ``newton``: Newton steps down to a small duality gap. Up to ``most_collected`` pairs are held in memory; more stay in a checkpointed table,
+    ``newton``: Newton steps down to a small duality gap, over distinct differences with their numbers. Up to ``most_collected`` of them are held in memory; more stay in a checkpointed table,
     over which the same steps with the same stop run as sums. ``dual`` goes by single coordinates and refuses more pairs than that.
     ``mllib`` is another distributed solver: pairs are mirrored for two classes, without intercept, with a regularisation that makes the objectives equal.
     """
-    pairs = pairs.select(*columns)
-    if solver in ("newton", "dual"):
+    if solver == "newton":
+        number = F.lit(1.0) if weight is None else F.col(weight).cast("double")
+        pairs = pairs.groupBy(*columns).agg(F.sum(number).alias("_m"))
+        # asked twice if there are too many: the sums are made once
+        shared_folder(pairs.sparkSession)
+        pairs = pairs.checkpoint()
         rows = pairs.limit(most_collected + 1).toArrow()
         if rows.num_rows > most_collected:
-            if solver == "dual":
-                raise ValueError(f"more than {most_collected} pairs: use newton or mllib")
-            shared_folder(pairs.sparkSession)
-            w, _ = _newton(_Spread(pairs.checkpoint(), columns), len(columns), c, 1e-6, 60)
+            w, _ = _newton(_Spread(pairs, columns), len(columns), c, 1e-6, 60)
         else:
-            x = np.column_stack([rows[k].to_numpy() for k in columns]) if rows.num_rows else np.zeros((0, len(columns)))
-            x = x[np.lexsort(x.T[::-1])]  # the result must not depend on the order of arrival
-            w, _ = (smoothed_newton if solver == "newton" else dual_ascent)(x, c)
+            x, m = np.zeros((0, len(columns))), np.zeros(0)
+            if rows.num_rows:
+                x, m = np.column_stack([rows[k].to_numpy() for k in columns]), rows["_m"].to_numpy()
+            order = np.lexsort(x.T[::-1])  # the result must not depend on the order of arrival
+            w, _ = _newton(_Held(x[order], m[order]), len(columns), c, 1e-6, 60)
+    elif weight is not None:
+        raise ValueError(f"{solver} takes single pairs")
+    elif solver == "dual":
+        rows = pairs.select(*columns).limit(most_collected + 1).toArrow()
+        if rows.num_rows > most_collected:
+            raise ValueError(f"more than {most_collected} pairs: use newton or mllib")
+        x = np.column_stack([rows[k].to_numpy() for k in columns]) if rows.num_rows else np.zeros((0, len(columns)))
+        w, _ = dual_ascent(x[np.lexsort(x.T[::-1])], c)
     elif solver == "mllib":
         from pyspark.ml.classification import LinearSVC
         from pyspark.ml.functions import array_to_vector
 
+        pairs = pairs.select(*columns)
         n = pairs.count()
         plus = pairs.select(array_to_vector(F.array(*columns)).alias("features"), F.lit(1.0).alias("label"))
         minus = pairs.select(array_to_vector(F.array(*(-F.col(k) for k in columns))).alias("features"), F.lit(0.0).alias("label"))
@@ -231,15 +278,18 @@ def fit_ranker(pairs: DataFrame, c: float = 1.0, solver: str = "newton", columns
     return RankModel(dict(zip(columns, map(float, w), strict=True)), c, solver)
 
 
+def _score(weights: dict[str, float], digits: int) -> Column:
+    return F.round(sum((F.lit(float(w)) * F.col(c) for c, w in weights.items()), F.lit(0.0)), digits)
+
+
 def score(features: DataFrame, weights: dict[str, float], digits: int = 9) -> DataFrame:
     """(query_id, account_id, name_type, indegree, score, rank): a weighted sum of columns; ties by followers, then ids.
 
     Scores are rounded, so that ties don't depend on the order of a sum.
     """
-    total = sum((F.lit(float(w)) * F.col(c) for c, w in weights.items()), F.lit(0.0))
     w = W.partitionBy("query_id").orderBy(F.desc("score"), F.desc("indegree"), "account_id")
-    scored = features.select("query_id", "account_id", "name_type", "indegree", F.round(total, digits).alias("score"))
-    return scored.withColumn("rank", F.row_number().over(w))
+    rows = features.select("query_id", "account_id", "name_type", "indegree", _score(weights, digits).alias("score"))
+    return rows.withColumn("rank", F.row_number().over(w))
 
 
 def rank_learned(features: DataFrame, truth_train: DataFrame, c: float = 1.0, k: int | None = 20, solver: str = "newton", columns: list[str] = FEATURES) -> tuple[DataFrame, RankModel]:
@@ -261,4 +311,4 @@ def sweep_c(features: DataFrame, truth_train: DataFrame, values: list[float], k:
         pairs.unpersist()
 
 
-__all__ = ["RankModel", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_all_kinds", "rank_by_popularity", "rank_learned", "ranking_pairs", "score", "smoothed_newton", "sweep_c", "training_top"]
+__all__ = ["RankModel", "alike", "class_pairs", "cross_train", "cut_training", "dual_ascent", "duality_gap", "fit_ranker", "naive_full_name", "objective", "rank_all_kinds", "rank_by_popularity", "rank_learned", "rank_of_match", "ranking_pairs", "score", "scored", "smoothed_newton", "sweep_c", "training_top"]

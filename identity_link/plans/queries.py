@@ -74,6 +74,10 @@ class _Steps:
         """For what iterates over them: written once, read many times."""
         return stored(self.features())
 
+    def classes(self, rows: DataFrame) -> DataFrame:
+        _checkpoints(self.w.spark)
+        return ranking.alike(rows, self.w.truth).checkpoint()
+
     def frozen(self) -> DataFrame:
         return ranking.score(self.features(), WEIGHTS)
 
@@ -406,10 +410,13 @@ def table5(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Strongest baseline and learned ranker (with and without the training cut), trained and tested on the two truth sets both ways."""
     s = _Steps(spark, sf_dir)
     rows = s.stored_features()
-    base = ranking.rank_by_popularity(rows.select("query_id", "account_id", "name_type"), rows.select("account_id", "indegree").distinct(), 1)
-    out = None
-    for train, test, name in ((s.v_truth(), s.e_truth(), "V_to_E"), (s.e_truth(), s.v_truth(), "E_to_V")):
-        for method, ranked in (("all_pop", base), ("learned", ranking.rank_learned(rows, train)[0]), ("learned_uncut", ranking.rank_learned(rows, train, k=None)[0])):
+    classes, out = s.classes(rows), None
+    ways = {"V_to_E": (s.v_truth(), s.e_truth()), "E_to_V": (s.e_truth(), s.v_truth())}
+    base = ranking.rank_of_match(classes.where(F.col("name_type") <= 1), ["indegree"])
+    for name, (train, test) in ways.items():
+        cut, uncut = ranking.fit_ranker(ranking.ranking_pairs(ranking.cut_training(rows, train))), ranking.fit_ranker(ranking.class_pairs(classes, train), weight="n")
+        learned = ((method, ranking.rank_of_match(ranking.scored(classes, m.weights))) for method, m in (("learned", cut), ("learned_uncut", uncut)))
+        for method, ranked in (("all_pop", base), *learned):
             part = evaluation.ranking_metrics(ranked, test).withColumns({"direction": F.lit(name), "method": F.lit(method)})
             out = part if out is None else out.unionByName(part)
     return out.withColumn("gap_to_ceiling", F.col("r_at_all") - F.col("r_at_5"))
