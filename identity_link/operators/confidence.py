@@ -33,6 +33,23 @@ def confidence_features(scores: DataFrame) -> DataFrame:
     return own.select("query_id", "top_account_id", *kinds, "top1", "mean_score", "sd_score", gap.alias("gap"), ecc.alias("eccentricity"))
 
 
+def confidence_of_classes(scores: DataFrame) -> DataFrame:
+    """``confidence_features`` from rows that stand for ``n`` candidates of equal features (``ranking.alike``, with ``score``)."""
+    top = F.max(F.struct("score", "indegree", (-F.col("low_id")).alias("low"), "name_type")).alias("top")
+    own = scores.groupBy("query_id").agg(top, F.sum("n").alias("total"), (F.sum(F.col("score") * F.col("n")) / F.sum("n")).alias("mean_score"))
+    best = F.col("score") == F.col("top.score")
+    off = F.col("score") - F.col("mean_score")
+    own = scores.join(own, "query_id").groupBy("query_id").agg(
+        F.first("top").alias("top"), F.first("mean_score").alias("mean_score"), F.sqrt(F.sum(off * off * F.col("n")) / F.first("total")).alias("sd_score"),
+        F.sum(F.when(best, F.col("n"))).alias("n_best"), F.max(F.when(~best, F.col("score"))).alias("next"),
+    )
+    # with several best ones the second is as good as the first
+    gap = F.when(F.col("n_best") > 1, F.lit(0.0)).otherwise(F.coalesce(F.col("top.score") - F.col("next"), F.lit(0.0)))
+    ecc = F.when(F.col("sd_score") > 1e-9, gap / F.col("sd_score")).otherwise(F.lit(0.0))
+    kinds = [(F.col("top.name_type") == i).cast("double").alias(c) for i, c in enumerate(CONFIDENCE[:3])]
+    return own.select("query_id", (-F.col("top.low")).alias("top_account_id"), *kinds, F.col("top.score").alias("top1"), "mean_score", "sd_score", gap.alias("gap"), ecc.alias("eccentricity"))
+
+
 @dataclass(frozen=True)
 class Classifier:
     weights: dict[str, float]

@@ -508,22 +508,30 @@ def decision_metrics_always(spark: SparkSession, sf_dir: str) -> DataFrame:
     return by_fold.agg(*(F.round(F.avg(c), 6).alias(c) for c in ("f1", "precision", "recall", "accuracy")))
 
 
-def _learned_features(s: _Steps, k: int | None = 20) -> tuple[DataFrame, DataFrame]:
-    ranked, _ = ranking.rank_learned(s.stored_features(), s.v_truth(), k=k)
-    return conf.confidence_features(ranked).checkpoint(), s.e_truth()
+def _learned_features(s: _Steps, cuts: tuple[int | None, ...] = (20,)) -> list[DataFrame]:
+    """The confidence features behind the ranker trained on V, for each size of the training cut."""
+    rows, found = s.stored_features(), []
+    classes = s.classes(rows)
+    for k in cuts:
+        pairs = ranking.class_pairs(classes, s.v_truth()) if k is None else ranking.ranking_pairs(ranking.cut_training(rows, s.v_truth(), k))
+        model = ranking.fit_ranker(pairs, weight="n" if k is None else None)
+        found.append(conf.confidence_of_classes(ranking.scored(classes, model.weights)).checkpoint())
+    return found
 
 
 @_query()
 def decide_learned(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ranked and decided with learned models: the ranker fitted on V, the decider on E."""
-    found, truth = _learned_features(_Steps(spark, sf_dir))
+    s = _Steps(spark, sf_dir)
+    (found,), truth = _learned_features(s), s.e_truth()
     return conf.decide(found, conf.fit_confidence(found, truth).column(), 0.0)
 
 
 @_query()
 def threshold_spread_learned(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The spread of the tuned thresholds over the folds, on scores of the learned ranker."""
-    found, truth = _learned_features(_Steps(spark, sf_dir))
+    s = _Steps(spark, sf_dir)
+    (found,), truth = _learned_features(s), s.e_truth()
     rows = evaluation.top_rows(found, evaluation.assign_folds(truth)).checkpoint()
     return evaluation.threshold_spread(evaluation.thresholds_by_fold(rows))
 
@@ -531,10 +539,9 @@ def threshold_spread_learned(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def table6(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The four decision schemes, means over five folds, behind the ranker trained with and without the cut."""
-    out = None
-    for cut, k in (("top_20", 20), ("none", None)):
-        found, truth = _learned_features(_Steps(spark, sf_dir), k)
-        part = evaluation.cross_validate(spark, found, truth).withColumn("training_cut", F.lit(cut))
+    s, out = _Steps(spark, sf_dir), None
+    for cut, found in zip(("top_20", "none"), _learned_features(s, (20, None)), strict=True):
+        part = evaluation.cross_validate(spark, found, s.e_truth()).withColumn("training_cut", F.lit(cut))
         out = part if out is None else out.unionByName(part)
     return out
 
