@@ -49,6 +49,12 @@ class _Steps:
         self.w = Catalogue(spark, sf_dir, stored=True, **options)
         self._kept: dict[str, DataFrame] = {}
 
+    def share(self, other: _Steps) -> None:
+        """Takes over what does not depend on the follows."""
+        for name in ("entities", "accounts", "web_edges"):
+            self.w.__dict__[name] = getattr(other.w, name)
+        self.names, self._kept = other.names, other._kept
+
     @functools.cached_property
     def names(self) -> candidates.NamePairs:
         """Written once: the substring join is behind candidates and relation features alike."""
@@ -425,12 +431,16 @@ def table5(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query()
 def feature_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Text only, text and popularity, all features: learned on V, tested on E, each with the full and the unthinned follow graph."""
-    out = None
+    out, first = None, None
     for thin in (True, False):
         s = _Steps(spark, sf_dir, thin=thin)
+        if first:  # thinning is about follows alone
+            s.share(first)
+        first = first or s
         rows = s.stored_features()
+        classes, cut = s.classes(rows), ranking.ranking_pairs(ranking.cut_training(rows, s.v_truth())).checkpoint()
         for name, columns in (("text", features.FEATURES[:7]), ("text_popularity", features.FEATURES[:7] + features.FEATURES[11:]), ("all", features.FEATURES)):
-            ranked, _ = ranking.rank_learned(rows, s.v_truth(), columns=columns)
+            ranked = ranking.rank_of_match(ranking.scored(classes, ranking.fit_ranker(cut, columns=columns).weights))
             part = evaluation.ranking_metrics(ranked, s.e_truth()).withColumns({"features": F.lit(name), "thinned": F.lit(thin)})
             out = part if out is None else out.unionByName(part)
     return out
