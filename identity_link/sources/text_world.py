@@ -5,13 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: A term is a run of so many letters at least.
-TERM_LETTERS = 7
-
 
 def document_terms(documents: DataFrame) -> DataFrame:
-    """(page_id, entity_id): all terms of each document, rare and frequent, as mentions of a co-occurrence graph."""
-    words = F.regexp_extract_all(F.lower("text"), F.lit(rf"\p{{L}}{{{TERM_LETTERS},}}"), F.lit(0))
+    """(page_id, entity_id): all terms of each document, rare and frequent, short and long, as mentions of a co-occurrence graph. A term is a run of letters."""
+    words = F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0))
     return documents.select(F.col("doc_id").alias("page_id"), F.explode(F.array_distinct(words)).alias("entity_id"))
 
 
