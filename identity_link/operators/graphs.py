@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from identity_link.operators import cooccurrence
+
 
 def extract_accounts(pages: DataFrame, spam_hosts: tuple[str, ...] = ()) -> DataFrame:
     """Crawled front pages to page_id, handle (host label), display_name (title), following (link paths), verified (https and no spam host)."""
@@ -24,17 +26,23 @@ def build_follows(raw: DataFrame, src: str = "src", dst: str = "dst") -> DataFra
     return edges.where(F.col("src") != F.col("dst")).distinct()
 
 
-def build_cooccurrence(mentions: DataFrame, min_weight: int = 1, max_page_size: int | None = None) -> DataFrame:
+def build_cooccurrence(mentions: DataFrame, min_weight: int = 1, max_page_size: int | None = None, plan: str = "pairs") -> DataFrame:
     """(a, b, weight) with a < b: on how many pages two entities are both mentioned.
 
     ``max_page_size`` leaves out pages that mention more entities; it is an approximation and off by default.
+    ``plan``: ``pairs`` shuffles each page's pairs, ``blocks`` stores mentions only and counts pairs where two blocks of entities meet, for large pages.
     """
-    pairs = mentions.select("page_id", "entity_id").distinct()
+    pairs = mentions.select("page_id", "entity_id")
+    if plan != "blocks" or max_page_size is not None:  # blocks take repeated mentions
+        pairs = pairs.distinct()
     if max_page_size is not None:
         small = pairs.groupBy("page_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") <= max_page_size)
         pairs = pairs.join(small.select("page_id"), "page_id", "left_semi")
-    x, y = pairs.withColumnRenamed("entity_id", "a"), pairs.withColumnRenamed("entity_id", "b")
-    edges = x.join(y, "page_id").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("weight"))
+    if plan == "blocks":
+        edges = cooccurrence.edges_by_blocks(pairs)
+    else:
+        x, y = pairs.withColumnRenamed("entity_id", "a"), pairs.withColumnRenamed("entity_id", "b")
+        edges = x.join(y, "page_id").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("weight"))
     return edges.where(F.col("weight") >= min_weight) if min_weight > 1 else edges
 
 

@@ -570,8 +570,8 @@ def failure_breakdown_f1(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @_query()
 def doc_cooccurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All terms and all edges: some millions of rows on the smallest tables, so a test holds it against brute force instead of SQL."""
-    return graphs.build_cooccurrence(text_world.document_terms(load_table(spark, sf_dir, "documents", ["doc_id", "text"])))
+    """All terms and all edges: tens of millions of rows on small tables, so a test holds it against brute force instead of SQL."""
+    return graphs.build_cooccurrence(text_world.document_terms(load_table(spark, sf_dir, "documents", ["doc_id", "text"])), plan="blocks")
 
 
 @_query(r"""SELECT page_id, regexp_extract(regexp_extract(url, '^[a-z]+://([^/?#]*)', 1), '^(?:(?:m|www|blog)\.)?([^.]*)', 1) AS handle,
