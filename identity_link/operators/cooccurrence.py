@@ -19,7 +19,7 @@ from pyspark.sql import types as T
 from identity_link.sources.tables import shared_folder, stored
 
 #: Mentions that are packed at a time; mentions of a block, and the least for which a further block is made; blocks that keep small clusters busy.
-PIECE, BLOCK, LEAST_MENTIONS, LEAST_BLOCKS = 1_000_000, 2_000_000, 20_000, 16
+PIECE, BLOCK, LEAST_MENTIONS, LEAST_BLOCKS = 1_000_000, 1_500_000, 20_000, 16
 LEAST_SLOTS = 128
 #: Pairs that are laid out at a time. Entities with a pair for so many of the other block's entities are counted in an array, others by sorting.
 BATCH, DENSE = 1 << 18, 8
@@ -70,10 +70,11 @@ def _pack(numbers: np.ndarray) -> bytes:
 def _unpack(data: bytes) -> np.ndarray:
     width, n = data[0], int.from_bytes(data[1:9], "little")
     planes = np.frombuffer(pa.decompress(memoryview(data)[9:], n * width, "zstd"), np.uint8).reshape(width, n)
-    out = np.zeros((n, 8), np.uint8)
+    kind = np.dtype(np.int32 if width < 4 else np.int64)
+    out = np.zeros((n, kind.itemsize), np.uint8)
     for k in range(width):
         out[:, k] = planes[k]
-    return out.view(np.int64).ravel()
+    return out.view(kind).ravel()
 
 
 def _pack_pages(pages: np.ndarray) -> bytes:
@@ -82,7 +83,7 @@ def _pack_pages(pages: np.ndarray) -> bytes:
 
 
 def _unpack_pages(data: bytes) -> np.ndarray:
-    return np.cumsum(_unpack(data))
+    return np.cumsum(_unpack(data), dtype=np.int64)
 
 
 def _ranked(values: pa.Array) -> tuple[pa.Array, np.ndarray]:
@@ -180,7 +181,7 @@ def _gathered(found: Iterator[Edges], least: int = BATCH // 4) -> Iterator[Edges
 
 def _runs(starts: np.ndarray, widths: np.ndarray) -> np.ndarray:
     """The numbers of all runs, one after another."""
-    ends = np.cumsum(widths)
+    ends = np.cumsum(widths, dtype=np.int64)
     return np.repeat(starts - (ends - widths), widths) + np.arange(ends[-1] if len(ends) else 0)
 
 
@@ -188,9 +189,10 @@ def _counted(left_pages: np.ndarray, counts: np.ndarray, at: np.ndarray, right_p
     """(left entities, right entities, common pages) for all pairs that share a page."""
     place = np.minimum(np.searchsorted(right_pages, left_pages), len(right_pages) - 1)
     met = right_pages[place] == left_pages
-    starts, widths = (np.cumsum(sizes) - sizes)[place][at], np.where(met, sizes[place], 0)[at]
+    # a block's numbers have 32 bits where they fit, which halves what a task holds
+    starts, widths = (np.cumsum(sizes) - sizes).astype(np.int32 if len(terms) < 2**31 else np.int64)[place][at], np.where(met, sizes[place], 0)[at]
     first = np.cumsum(counts) - counts
-    pairs = np.add.reduceat(widths, first)
+    pairs = np.add.reduceat(widths, first, dtype=np.int64)
     for a in np.flatnonzero(pairs * DENSE >= n_right):
         weight = np.zeros(n_right, np.int64)
         own = slice(first[a], first[a] + counts[a])
@@ -220,7 +222,7 @@ def _counted(left_pages: np.ndarray, counts: np.ndarray, at: np.ndarray, right_p
 
 def _parts(starts: np.ndarray, widths: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Runs of an entity with very many pairs, some at a time."""
-    until, lo = np.cumsum(widths), 0
+    until, lo = np.cumsum(widths, dtype=np.int64), 0
     while lo < len(widths):
         hi = max(lo + 1, int(np.searchsorted(until, (until[lo - 1] if lo else 0) + BATCH, side="right")))
         yield starts[lo:hi], widths[lo:hi]
